@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierules.llm import decontam, media, packing, secrets, tokens, toxicity
+from tierules.llm import decontam, media, packing, pii, secrets, tokens, toxicity
 from tierules.llm.common import ship_package, table
 
 
@@ -36,6 +36,17 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", toxicity.held_out("doc_id").alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
 
 
+#: production key of the pseudonyms; a deployment passes its own
+PII_KEY = "tierules-pseudonyms"
+
+
+def op8_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    done = pii.pseudonymize(docs, PII_KEY, found_col="kinds")
+    counts = [F.size(F.filter("kinds", lambda k, name=name: k == name)).cast("long").alias(f"n_{name}") for name in pii.KINDS]
+    return done.select("doc_id", "text", *counts)
+
+
 def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return packing.pack_documents(docs, tokens.tokenizer_path())
@@ -56,6 +67,7 @@ _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_decontamination": op4_decontamination,
     "op5_media_hashes": op5_media_hashes,
     "op7_toxicity": op7_toxicity,
+    "op8_pii_pseudonyms": op8_pii_pseudonyms,
     "op9_best_fit_packing": op9_best_fit_packing,
     "op10_secret_scan": op10_secret_scan,
 }
