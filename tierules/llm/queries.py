@@ -7,10 +7,15 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierules.llm import decontam, media, packing, pii, secrets, tokens, toxicity
+from tierules.llm import decontam, media, packing, pii, secrets, tokens, toxicity, wrappers
 from tierules.llm.common import ship_package, table
 
 
+def op1_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = table(spark, sf_dir, "pages").select("page_id", "url", "html")
+    return wrappers.extract(pages).select("page_id", "url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
 def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     counted = tokens.count_tokens(docs, tokens.tokenizer_path(), limit=1024)
@@ -43,7 +48,11 @@ PII_KEY = "tierules-pseudonyms"
 def op8_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     done = pii.pseudonymize(docs, PII_KEY, found_col="kinds")
-    counts = [F.size(F.filter("kinds", lambda k, name=name: k == name)).cast("long").alias(f"n_{name}") for name in pii.KINDS]
+
+    def count(name: str):
+        return F.size(F.filter("kinds", lambda k: k == F.lit(name))).cast("long").alias(f"n_{name}")
+
+    counts = [count(name) for name in pii.KINDS]
     return done.select("doc_id", "text", *counts)
 
 
@@ -57,12 +66,13 @@ def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = secrets.find_secrets(docs)
 
     def count(kind: str):
-        return F.size(F.filter("base", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+        return F.size(F.filter("base", lambda s: s["kind"] == F.lit(kind))).cast("long").alias(f"n_{kind}")
 
     return found.select("doc_id", count("assign"), count("access"), count("hex"), F.sha2(secrets.joined("base"), 256).alias("base_sha256"), secrets.joined("spans").alias("spans"))
 
 
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_main_text": op1_main_text,
     "op3_token_counts": op3_token_counts,
     "op4_decontamination": op4_decontamination,
     "op5_media_hashes": op5_media_hashes,
