@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierules.llm import decontam, media, neardup, packing, pii, secrets, tokens, toxicity, wrappers
+from tierules.llm import decontam, media, neardup, packing, pii, secrets, tokens, toxicity, warc, wrappers
 from tierules.llm.common import ship_package, table
 
 
@@ -45,6 +45,11 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", toxicity.held_out("doc_id").alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
 
 
+def op6_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    made = warc.derivatives(warc.responses(table(spark, sf_dir, "pages").select("page_id", "url", "html")).select("page_id", "warc"))
+    return made.select("page_id", "record_type", "record_id", "refers_to", "target_uri", "payload_digest", F.octet_length("record").cast("long").alias("n_bytes"), F.sha2("record", 256).alias("record_sha256"))
+
+
 #: production key of the pseudonyms; a deployment passes its own
 PII_KEY = "tierules-pseudonyms"
 
@@ -81,6 +86,7 @@ _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_token_counts": op3_token_counts,
     "op4_decontamination": op4_decontamination,
     "op5_media_hashes": op5_media_hashes,
+    "op6_warc_derivatives": op6_warc_derivatives,
     "op7_toxicity": op7_toxicity,
     "op8_pii_pseudonyms": op8_pii_pseudonyms,
     "op9_best_fit_packing": op9_best_fit_packing,
@@ -97,8 +103,14 @@ def _shipped(f):
     return run
 
 
+def _pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {name: _shipped(f) for name, f in _QUERIES.items()}
+    return {name: _shipped(f) for name, f in (*_QUERIES.items(), ("pipeline", _pipeline))}
 
 
 def oracle_sql() -> dict[str, str]:
