@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierules.llm import decontam, media, neardup, packing, pii, secrets, tokens, toxicity, warc, wrappers
+from tierules.llm import decontam, media, neardup, packing, pii, secret_scan, tokens, toxicity, warc, wrappers
 from tierules.llm.common import ship_package, table
 
 
@@ -72,12 +72,12 @@ def op9_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op10_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    found = secrets.find_secrets(docs)
+    found = secret_scan.find_secrets(docs)
 
     def count(kind: str):
         return F.size(F.filter("base", lambda s: s["kind"] == F.lit(kind))).cast("long").alias(f"n_{kind}")
 
-    return found.select("doc_id", count("assign"), count("access"), count("hex"), F.sha2(secrets.joined("base"), 256).alias("base_sha256"), secrets.joined("spans").alias("spans"))
+    return found.select("doc_id", count("assign"), count("access"), count("hex"), F.sha2(secret_scan.joined("base"), 256).alias("base_sha256"), secret_scan.joined("spans").alias("spans"))
 
 
 _QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
