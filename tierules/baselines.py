@@ -12,7 +12,7 @@ from tierules.functions.metrics import CONF, NHP, Metric
 from tierules.model import Network, resolve_min_supp
 from tierules.plans.lattice import masks_by_size
 from tierules.plans.mine import KEY, LEFT, Report, covered, decode, mine, most_general, rank, score_columns
-from tierules.plans.store import materialize
+from tierules.plans.store import materialize, ship_package
 
 
 def by_definition(source: Network | Cuboid, min_supp=50, threshold: float = 0.5, k: int | None = 100, **options) -> DataFrame:
@@ -216,6 +216,7 @@ def subtree(source: Network | Cuboid, min_supp=50, threshold: float = 0.5, k: in
 
     cube = source if isinstance(source, Cuboid) else base(source)
     supp = resolve_min_supp(min_supp, cube.n_edges)
+    ship_package(cube.rows.sparkSession)
     spec, codes = cube.spec, cube.codes
     n = len(spec.node_attrs)
     lw = left_patterns(cube, supp, sides(cube))

@@ -2,12 +2,33 @@
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+_SHIPPED: set[str] = set()
+
+
+def ship_package(spark: SparkSession) -> None:
+    """Make this package importable in Python workers; nothing is sent where PYTHONPATH names the repository."""
+    root = Path(__file__).resolve().parents[2]
+    listed = {os.path.realpath(p) for p in os.environ.get("PYTHONPATH", "").split(os.pathsep) if p}
+    app = spark.sparkContext.applicationId
+    if str(root) in listed or app in _SHIPPED:
+        return
+    _SHIPPED.add(app)
+    target = os.path.join(tempfile.mkdtemp(prefix="tierules-"), "tierules_pkg.zip")
+    with zipfile.ZipFile(target, "w") as z:
+        for f in sorted((root / "tierules").rglob("*.py")):
+            z.write(f, f.relative_to(root))
+    spark.sparkContext.addPyFile(target)
+
+
 def shared_dir(spark: SparkSession) -> str:
     """spark.checkpoint.dir of the session; a folder of our own only where none is set."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
