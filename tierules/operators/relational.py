@@ -38,7 +38,7 @@ def bands_by_ntile(df: DataFrame, by: str, order, n: int) -> DataFrame:
 
 def trailing_sum(df: DataFrame, key: str, ts: str, value: str, seconds: int) -> DataFrame:
     """Sum of value over the last `seconds` of the same key, the row's own included."""
-    line = Window.partitionBy(key).orderBy(F.unix_micros(ts)).rangeBetween(-seconds * 1_000_000, 0)
+    line = Window.partitionBy(key).orderBy(F.unix_micros(F.col(ts).cast("timestamp"))).rangeBetween(-seconds * 1_000_000, 0)
     return df.withColumn("trailing", F.sum(value).over(line))
 
 
@@ -53,7 +53,8 @@ def lost_rows(a: DataFrame, b: DataFrame) -> DataFrame:
 def link_within(df: DataFrame, key: str, ts: str, row_id: str, seconds: int) -> DataFrame:
     """Successive rows of a key that are at most `seconds` apart."""
     line = Window.partitionBy(key).orderBy(ts, row_id)
-    gap = F.unix_micros(F.lead(ts).over(line)) - F.unix_micros(ts)
+    at = F.unix_micros(F.col(ts).cast("timestamp"))
+    gap = F.lead(at).over(line) - at
     return df.select(F.col(row_id).alias("src"), F.lead(row_id).over(line).alias("dst"), gap.alias("gap_us")).where(F.col("gap_us") <= seconds * 1_000_000)
 
 

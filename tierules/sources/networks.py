@@ -91,7 +91,7 @@ def bands(c: Column, cuts, labels=None) -> Column:
 
 def session(spark: SparkSession, sf_dir: str) -> Network:
     """Events; each leads to the same user's next one."""
-    events = _t(spark, sf_dir, "events").select("event_id", "ts", "user_id", "event_type", "value")
+    events = _t(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value")
     nodes = events.select(F.col("event_id").alias("node_id"), F.col("event_type").alias("ETYPE"), bands(F.col("value"), [11.0, 26.0, 46.0, 80.0]).alias("VALBAND"), F.floor(F.hour("ts") / 6).cast("int").cast("string").alias("HOUR"))
     line = Window.partitionBy("user_id").orderBy("ts", "event_id")
     gap = (F.unix_micros(F.lead("ts").over(line)) - F.unix_micros("ts")) / 3_600_000_000

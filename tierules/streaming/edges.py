@@ -22,12 +22,12 @@ def events(spark: SparkSession, path: str, watermark: str = "10 minutes", **opti
 def tumbling_counts(stream: DataFrame, width: str = "1 day", slide: str | None = None) -> DataFrame:
     window = F.window("ts", width, slide) if slide else F.window("ts", width)
     counts = stream.groupBy(window.alias("w"), "event_type").agg(F.count("*").alias("n"))
-    return counts.select(F.col("w.start").alias("window_start"), "event_type", "n")
+    return counts.select(F.col("w.start").cast("timestamp_ntz").alias("window_start"), "event_type", "n")
 
 
 def session_counts(stream: DataFrame, gap: str = "12 hours") -> DataFrame:
     counts = stream.groupBy(F.session_window("ts", gap).alias("w"), "user_id").agg(F.count("*").alias("n"))
-    return counts.select("user_id", F.col("w.start").alias("session_start"), F.col("w.end").alias("session_end"), "n")
+    return counts.select("user_id", F.col("w.start").cast("timestamp_ntz").alias("session_start"), F.col("w.end").cast("timestamp_ntz").alias("session_end"), "n")
 
 
 def dedup(stream: DataFrame, ids=("event_id",)) -> DataFrame:
