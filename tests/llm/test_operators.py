@@ -1,0 +1,302 @@
+"""The corpus operators against brute force, round trips and held-out accuracy, on small awkward tables."""
+
+import gzip
+import random
+import re
+import zlib
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from tierules.llm import decontam, media, neardup, packing, pii, secret_scan, tokens, toxicity, warc, wrappers
+
+AWKWARD = [None, "", " ", "one", "two words", "a  b\n c", "x" * 5000, "<|endoftext|> it's <|endoftext|>", "日本 語。 がっ", "tab\tx\x1c y \x85z", "end ", "  lead"]
+
+
+def frame(spark, texts, extra=True):
+    rows = [(i, t, "x", i) for i, t in enumerate(texts)] + ([(1, texts[1], "x", 1)] if len(texts) > 1 else [])
+    df = spark.createDataFrame(rows, "doc_id long, text string, score string, spans int")
+    return df if extra else df.select("doc_id", "text")
+
+
+def empty(spark):
+    return spark.createDataFrame([], "doc_id long, text string")
+
+
+def invented(rng, n):
+    return " ".join("".join(rng.choice(["ka", "lo", "mi", "tu", "re"]) for _ in range(rng.randint(1, 4))) for _ in range(n))
+
+
+def test_tokens_equal_the_library(spark):
+    path = tokens.tokenizer_path()
+    rng = random.Random(3)
+    texts = AWKWARD + [invented(rng, 30_000)]
+    enc = tokens.ByteBpe(path)
+    want = [e.ids for e in enc.tok.encode_batch([t or "" for t in texts], add_special_tokens=False)]
+    assert [np.frombuffer(b, "<u4").tolist() for b in enc.ids([t or "" for t in texts])] == want
+    got = {r["doc_id"]: r["n_tokens"] for r in tokens.count_tokens(frame(spark, texts), path).collect()}
+    assert got == {i: len(w) for i, w in enumerate(want)}
+    assert tokens.count_tokens(empty(spark), path).collect() == []
+
+
+def test_safe_chunks_lose_nothing():
+    text = "ab cd  ef\n gh " * 50
+    assert "".join(tokens.safe_chunks(text, 20)) == text
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_planner_packs_everything(seed):
+    rng = random.Random(seed)
+    capacity = rng.choice([10, 100, 1024])
+    counts = {rng.randint(1, capacity): rng.randint(1, 30) for _ in range(30)}
+    plan = packing.Planner(counts, capacity)
+    bins = {}
+    for r in plan.plan():
+        for k in range(r.rank_hi - r.rank_lo):
+            bins.setdefault(r.bin_lo + k // r.per_bin, []).append((r.offset + k % r.per_bin * r.length, r.length))
+    placed = {}
+    for items in bins.values():
+        at = 0
+        for offset, length in sorted(items):
+            assert offset == at
+            at += length
+            placed[length] = placed.get(length, 0) + 1
+        assert at <= capacity
+    assert placed == counts and len(bins) == plan.bins >= packing.lower_bound(counts, capacity)
+    assert plan.bins <= 1.25 * packing.lower_bound(counts, capacity) + 1
+
+
+def test_packing_round_trip(spark):
+    path = tokens.tokenizer_path()
+    rng = random.Random(5)
+    texts = AWKWARD + [invented(rng, n) for n in (10, 300, 900, 2500)]
+    rows = packing.pack_documents(frame(spark, texts), path).collect()
+    enc = tokens.ByteBpe(path)
+    ids = [b + np.asarray([2], "<u4").tobytes() for b in enc.ids([t or "" for t in texts])]
+    by_doc, by_seq = {}, {}
+    for r in rows:
+        assert zlib.crc32(ids[r["doc_id"]][4 * r["start"] : 4 * (r["start"] + r["length"])]) == r["ids_crc32"]
+        by_doc.setdefault(r["doc_id"], []).append((r["piece"], r["start"], r["length"]))
+        by_seq.setdefault(r["sequence_id"], []).append((r["offset"], r["length"]))
+    for doc, data in enumerate(ids):
+        want = [(k, s, n) for k, (s, n) in enumerate(packing.piece_bounds(len(data) // 4))]
+        assert sorted(by_doc[doc]) == sorted(want * (2 if doc == 1 else 1))
+    for parts in by_seq.values():
+        at = 0
+        for offset, length in sorted(parts):
+            assert offset == at
+            at += length
+        assert at <= 1024
+    assert packing.pack_documents(empty(spark), path).collect() == []
+
+
+def brute_components(texts):
+    sets = []
+    for t in texts:
+        w = re.findall(r"[^\x20\x09-\x0D]+", (t or "").translate({c: c + 32 for c in range(65, 91)}))
+        sets.append({tuple(w[k : k + 5]) for k in range(len(w) - 4)} if len(w) >= 5 else ({tuple(w)} if w else set()))
+    label = list(range(len(texts)))
+    changed = True
+    while changed:
+        changed = False
+        for i in range(len(sets)):
+            for j in range(i):
+                both = len(sets[i] & sets[j])
+                if both and 100 * both >= 75 * len(sets[i] | sets[j]) and label[i] != label[j]:
+                    low = min(label[i], label[j])
+                    label = [low if x in (label[i], label[j]) else x for x in label]
+                    changed = True
+    return sets, label
+
+
+def test_near_duplicates_equal_brute_force(spark):
+    rng = random.Random(11)
+    base_words = invented(rng, 150).split()
+    texts = list(AWKWARD) + ["Two  WORDS", "one"]
+    for _ in range(60):  # a long list: copies with 0 to 8 changed or lost words
+        w = list(base_words)
+        for _ in range(rng.randint(0, 8)):
+            k = rng.randrange(len(w))
+            if rng.random() < 0.5:
+                w[k] = invented(rng, 1)
+            else:
+                del w[k]
+        texts.append(" ".join(w))
+    passage = invented(rng, 60)
+    texts += [invented(rng, rng.choice([5, 40, 100])) + " " + passage for _ in range(40)]
+    texts += [invented(rng, 80) for _ in range(30)]
+    sets, label = brute_components(texts)
+    rows = neardup.find(frame(spark, texts)).collect()
+    assert len(rows) == len(texts) + 1
+    for r in rows:
+        i = r["doc_id"]
+        assert (r["n_shingles"], r["component_id"], r["kept"]) == (len(sets[i]), label[i], label[i] == i), texts[i]
+    kept = neardup.deduplicate(frame(spark, texts)).collect()
+    assert sorted(r["doc_id"] for r in kept) == sorted({i for i in range(len(texts)) if label[i] == i})
+    assert neardup.find(empty(spark)).collect() == []
+
+
+def test_contamination_equals_brute_force(spark):
+    rng = random.Random(2)
+    items = [("a", invented(rng, 30)), ("b", "Short item here"), ("c", None), ("d", "..."), ("b2", "short ITEM, here")]
+    texts = AWKWARD + [invented(rng, 20) + " " + " ".join(items[0][1].split()[4:24]).upper() + "! " + invented(rng, 5), "x short item-here y", invented(rng, 40)]
+    bench = spark.createDataFrame(items, "item_id string, text string")
+
+    def words(t):
+        return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", (t or "").translate({c: c + 32 for c in range(65, 91)}))
+
+    windows = {}
+    for name, t in items:
+        w = words(t)
+        n = min(13, len(w))
+        for k in range(len(w) - n + 1 if n else 0):
+            windows.setdefault(tuple(w[k : k + n]), set()).add(name)
+    for block in (decontam.BLOCK_WINDOWS, 60):
+        for r in decontam.decide(decontam.find_hits(frame(spark, texts), bench, block=block)).collect():
+            w = words(texts[r["doc_id"]])
+            hit, names = set(), set()
+            for seq, found in windows.items():
+                for k in range(len(w) - len(seq) + 1):
+                    if tuple(w[k : k + len(seq)]) == seq:
+                        hit |= set(range(k, k + len(seq)))
+                        names |= found
+            assert (r["n_words"], r["n_hit"], r["items"]) == (len(w), len(hit), sorted(names))
+            assert r["contaminated"] == (len(hit) > 0 and 20 * len(hit) >= len(w))
+    cut = {r["doc_id"]: r["text"] for r in decontam.remove_spans(frame(spark, texts), bench).collect()}
+    assert cut[len(AWKWARD) + 1] == "x  y" and cut[6] == texts[6]
+    assert decontam.find_hits(empty(spark), bench).collect() == []
+    assert decontam.find_hits(frame(spark, texts), bench.limit(0)).where("size(items) > 0").count() == 0
+
+
+def test_png_round_trip_and_damage():
+    rng = np.random.default_rng(0)
+    for shape in ((1, 576), (7, 576), (40, 33)):
+        pixels = rng.integers(0, 256, shape, dtype=np.uint8)
+        for f in (0, 1, 2):
+            assert (media.decode_png(media.encode_png(pixels, row_filter=f)) == pixels).all()
+    data = bytearray(media.encode_png(np.zeros((2, 576), np.uint8)))
+    data[45] ^= 1
+    with pytest.raises(ValueError):
+        media.decode_png(bytes(data))
+    with pytest.raises(ValueError):
+        media.decode_png(bytes(data[:20]))
+
+
+def test_all_row_filters():
+    rng = np.random.default_rng(1)
+    pixels = rng.integers(0, 256, (5, 20), dtype=np.uint8)
+    rows = np.zeros((5, 21), np.uint8)
+    for y in range(5):
+        rows[y, 0] = y
+        for x in range(20):
+            a, b, c = (int(pixels[y, x - 1]) if x else 0), (int(pixels[y - 1, x]) if y else 0), (int(pixels[y - 1, x - 1]) if x and y else 0)
+            p = a + b - c
+            best = min((abs(p - a), 0, a), (abs(p - b), 1, b), (abs(p - c), 2, c))[2]
+            rows[y, x + 1] = (int(pixels[y, x]) - [0, a, b, (a + b) // 2, best][y]) % 256
+    assert (media.unfilter(rows) == pixels).all()
+
+
+def test_media_columns(spark):
+    rows = {r["doc_id"]: r for r in media.read_media(media.store_text(frame(spark, AWKWARD))).collect()}
+    for i, t in enumerate(AWKWARD):
+        raw = (t or "").encode()
+        payload = raw + b"\xff" * (-len(raw) % 576 or (576 if not raw else 0))
+        assert (rows[i]["payload_bytes"], rows[i]["tail_crc32"]) == (len(payload), zlib.crc32(payload[-32:]))
+        assert media.decode_png(bytes(rows[i]["media"])).tobytes() == payload
+    assert rows[0]["feature"] == rows[1]["feature"]
+    bad = spark.createDataFrame([(1, b"no"), (2, None)], "id int, media binary")
+    assert [r["feature"] for r in media.read_media(bad, on_error="null").collect()] == [None, None]
+
+
+def test_warc_derivatives(spark):
+    pages = spark.createDataFrame([(1, "http://a.example/x", "<html lang=en><title>T &amp; t</title><p>One<p>Two  three<script>no</script>"), (2, None, None), (1, "http://a.example/x", "<p>again")], "page_id long, url string, html string")
+    made = warc.derivatives(warc.responses(pages)).collect()
+    assert len(made) == 6
+    first = [r for r in made if r["page_id"] == 1 and r["record_type"] == "conversion"][0]
+    headers, block, _ = warc.parse_record(bytes(first["record"]))
+    assert block == b"One\nTwo three" and warc.first(headers, "WARC-Refers-To") == first["refers_to"] and warc.first(headers, "WARC-Block-Digest") == warc.digest(block)
+    damaged = warc.response("1", "u", "x").replace(b"x\r\n\r\n", b"y\r\n\r\n")
+    assert [d[0] for d in warc.derive(damaged)] == ["metadata"] and b"fault" in warc.derive(damaged)[0][5]
+    assert warc.derive(None) == [] and [d[0] for d in warc.derive(b"junk")] == ["metadata"]
+    two = warc.response("1", "u", "a") + warc.response("2", "v", "b")
+    assert len(list(warc.split_file(gzip.compress(two)))) == 2
+
+
+def test_toxicity_learns_subwords(spark):
+    rng = random.Random(4)
+    bad = ["horridfool", "vilescum", "dumbtrash"]
+    texts, labels = [], []
+    for i in range(400):
+        w = invented(rng, rng.randint(5, 120)).split()
+        if i % 3 == 0:
+            for _ in range(3):
+                w.insert(rng.randrange(len(w)), rng.choice(bad))
+        texts.append(" ".join(w))
+        labels.append(int(i % 3 == 0))
+    model = toxicity.train(texts[:300], labels[:300])
+    got = model.scores(texts[300:]) >= 0.7
+    assert (got == np.array(labels[300:], bool)).mean() > 0.95
+    assert model.scores([invented(rng, 20) + " horidfool vilescumm"])[0] > model.scores([invented(rng, 20)])[0]
+    out = toxicity.score(frame(spark, AWKWARD), model).collect()
+    assert all(0 <= r["score"] <= 1 for r in out) and len(out) == len(AWKWARD) + 1
+    none = toxicity.fit(frame(spark, AWKWARD), spark.createDataFrame([], "doc_id long, quality int, toxic int"))
+    assert none.scores(["x"])[0] < 0.01
+
+
+def test_pseudonyms(spark):
+    texts = [None, "", "call +1 (555) 123-4567 or 4539 1488 0343 6467", "card 4539148803436467.", "ip 55.63.178.142 and 300.1.1.1", "a.b+c.42@mail8.example.com", "1987-06-05 05.06.1987 06/05/1987 2023-02-30", "123-45-6789 000-12-3456", "GB82 WEST 1234 5698 7654 32", "1234567890123456 is no card", "x" * 5000]
+    df = frame(spark, texts)
+    done = pii.pseudonymize(df, "k", found_col="kinds")
+    rows = {r["doc_id"]: r for r in done.collect()}
+    assert rows[0]["text"] is None and rows[1]["text"] == "" and rows[9]["text"] == texts[9] and rows[10]["text"] == texts[10]
+    assert rows[2]["kinds"] == ["phone", "card"] and rows[6]["kinds"] == ["date"] * 3 and rows[7]["kinds"] == ["ssn"] and rows[8]["kinds"] == ["iban"]
+    assert re.search(r"(\d[ \d]+)$", rows[2]["text"])[1].replace(" ", "") == rows[3]["text"][5:-1] != texts[3][5:-1]
+    assert rows[2]["text"].startswith("call +1 (") and "300.1.1.1" in rows[4]["text"] and "000-12-3456" in rows[7]["text"] and "2023-02-30" in rows[6]["text"]
+    again = {r["doc_id"]: r["kinds"] for r in pii.pseudonymize(done.drop("kinds"), "k", found_col="kinds").collect()}
+    assert again == {i: r["kinds"] for i, r in rows.items()}
+    back = {r["doc_id"]: r["text"] for r in pii.pseudonymize(done.drop("kinds"), "k", undo=True).collect()}
+    assert back == dict(enumerate(texts))
+    plan = done._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Pandas" not in plan and "Arrow" not in plan
+
+
+def test_secret_spans(spark):
+    key = "aB3dE5gH7jK9mN1pQ3sT5vX7zA9c"
+    texts = AWKWARD + ['token = "abcdefghijkl" x', "password: token: abcdefghijkl", "AKIA" + "A1" * 8, "deadbeefdeadbeef01", f"key {key} end", "PASSWD=short", "123e4567-e89b-12d3-a456-426614174000"]
+    rows = {r["doc_id"]: r for r in secret_scan.find_secrets(frame(spark, texts)).collect()}
+    at = len(AWKWARD)
+    assert [tuple(s) for s in rows[at]["base"]] == [("assign", 0, 21)]
+    assert rows[at + 1]["base"] == [] and [s["kind"] for s in rows[at + 2]["base"]] == ["access"] and [s["kind"] for s in rows[at + 3]["base"]] == ["hex"]
+    assert rows[at + 4]["base"] == [] and [s["kind"] for s in rows[at + 4]["spans"]] == ["entropy_base64"]
+    assert rows[at + 5]["spans"] == [] and rows[at + 6]["spans"] == []
+    assert secret_scan.redact(frame(spark, texts)).where("doc_id = %d" % (at + 4)).first()["text"] == "key [SECRET] end"
+
+
+def test_incremental_entropy():
+    rng = random.Random(9)
+    s = "".join(rng.choice("abcdef0123456789" if k % 90 < 50 else "aab") for k in range(300))
+
+    def entropy(x):
+        return -sum(x.count(c) / len(x) * np.log2(x.count(c) / len(x)) for c in set(x))
+
+    covered = {k for i in range(len(s) - 31) if entropy(s[i : i + 32]) >= 3.0 - 1e-9 for k in range(i, i + 32)}
+    assert covered == {k for a, b in secret_scan.high_windows(s, 32, 3.0) for k in range(a, b)}
+
+
+PAGE = '<html><head><title>t</title><style>p{}</style></head><body><nav><ul><li><a>Menu</a></li></ul></nav><div class="ad">Buy</div><div id="w"><div class="stamp">Our motto</div><h2>%s &amp; more</h2><p>Text %s<br>goes  on<p>End</div><div class="comments"><p>bah</p></div><footer>f</footer></body></html>'
+
+
+def test_wrapper_induction(spark):
+    rows = [(i, "http://h.example/%d" % i, PAGE % ("Head %d" % i, i)) for i in range(8)] + [(100, None, None), (101, "http://solo.example/", "plain &lt; text"), (102, "x", "<<<>")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").withColumn("host", F.lit("clash"))
+    for limit in (wrappers.BROADCAST_BYTES, -1):
+        got = {r["page_id"]: r["text"] for r in wrappers.extract(df, broadcast_bytes=limit).collect()}
+        assert got[3] == "Head 3 & more\n\nText 3 goes on\n\nEnd" and got[100] == "" and got[101] == "plain < text"
+    assert wrappers.extract(df.limit(0)).collect() == []
+
+
+def test_tree_match_is_the_largest():
+    a = ("r", 0, (("a", 0, ()), ("b", 0, (("c", 0, ()),)), ("a", 0, ())))
+    b = ("r", 0, (("b", 0, (("c", 0, ()),)), ("a", 0, ())))
+    assert wrappers.tree_match(a, b) == {0: 0, 2: 1, 3: 2, 4: 3}

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from tierules.llm import decontam, media, neardup, packing, pii, secret_scan, tokens, toxicity, warc, wrappers
 from tierules.llm.common import ship_package, table
+from tierules.llm.oracles import SQL
 
 
 def op1_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -114,4 +115,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)

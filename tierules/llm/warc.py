@@ -31,7 +31,7 @@ NAMESPACE = uuid.UUID("6f1d0c5e-4b52-5f0e-9a51-2f6c1f6f8a11")
 DATE = "2024-01-01T00:00:00Z"
 
 _BREAK = re.compile(r"</?(?:p|div|h[1-6]|li|ul|ol|dl|dt|dd|br|hr|tr|td|th|table|section|article|aside|header|footer|nav|main|form|blockquote|pre|figure|figcaption|address|title|option)\b[^>]*>", re.I)
-_DROP = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template)\b[^>]*>.*?(?:</\1\s*>|\Z)|<head\b[^>]*>.*?</head\s*>", re.I | re.S)
+_DROP = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|title)\b[^>]*>.*?(?:</\1\s*>|\Z)|<head\b[^>]*>.*?</head\s*>", re.I | re.S)
 _TAG = re.compile(r"<[/!?a-zA-Z][^<>]*>")
 _TITLE = re.compile(r"<title\b[^>]*>(.*?)</title", re.I | re.S)
 _LANG = re.compile(r"<html\b[^>]*\blang\s*=\s*[\"']?([A-Za-z-]+)", re.I)
