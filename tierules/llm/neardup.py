@@ -9,9 +9,11 @@ share a value among the first half plus one. The order puts rare values first: a
 documents have stays out of the lists unless it makes up about half of a document.
 
 Long lists (large groups of near copies) never give all their pairs. First each list links its members to three
-leaders; short lists give all pairs. Verified links form components. Then only values whose lists still hold several
-components go on, and there only members outside of the list's largest component meet the others. Members of one
-component need no further link, so components come out as if every pair had been tested.
+leaders, those with the smallest share of shingles of their own; short lists give all pairs. Verified links form
+components, and members of one component need no further link. What may be missing are links between members of long
+lists in different components. For these the full sets are put in rare-first order, and a pair is tried only where a
+common shingle stands early enough in both for their sizes (an exact prefix filter), and only if one of the two is
+outside of the largest component that holds the shingle. Components come out as if every pair had been tested.
 
 Misses: with k = 64 a pair at the threshold shares fewer than 33 sketch values with a chance under 1e-4 in the worst
 case (one set inside the other), and the estimate rejects it with a chance under 1e-8.
@@ -122,35 +124,73 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return pairs.where(a != b).select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b")).distinct()
 
 
-def _similar_size(n, m):
-    return F.least(n, m) * 100 >= F.greatest(n, m) * 75
+def _sizes_may_link(n, m):
+    """Sets of n and m can reach 0.75 only if the smaller has three quarters of the larger."""
+    return F.least(n, m) * 4 >= F.greatest(n, m) * 3
 
 
-def first_candidates(lists: DataFrame) -> DataFrame:
+def with_lengths(lists: DataFrame) -> DataFrame:
+    return lists.join(lists.groupBy("value").agg(F.count("*").alias("length")).where(F.col("length") > 1), "value")
+
+
+def full_prefixes(docs: DataFrame, lists: DataFrame, representatives: DataFrame, n: int = SHINGLE) -> DataFrame:
+    """(cls, n, own, prefix) for the members of long lists.
+
+    own is the number of shingles that no other member has. prefix holds (shingle, pos) of the shared shingles that
+    stand among the first n - ceil(3n / 4) + 1 by (number of members, shingle); own ones come first of all.
+    """
+
+    def sets(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in parts:
+            classes, texts = part.column(0).to_pylist(), [(t or "").encode() for t in part.column(1).to_pylist()]
+            for first, group in batches(texts):
+                # a doc_id with several texts joins more than once; only the class's own text counts
+                kept = [(c, s) for c, s in zip(classes[first : first + len(group)], shingle_sets(group, n)) if len(s) and fingerprint(s) == c]
+                yield pa.RecordBatch.from_arrays([pa.array([c for c, _ in kept], pa.int64()), pa.array([s for _, s in kept], pa.list_(pa.int64()))], ["cls", "set"])
+
+    members = lists.where(F.col("length") > SHORT_LIST).select("cls").distinct().join(representatives, "cls")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(members, "doc_id").select("cls", "text")
+    known = materialize(texts.mapInArrow(sets, "cls long, set array<long>").groupBy("cls").agg(F.first("set").alias("set")), "sets")
+    spread = known.select("cls", F.explode("set").alias("shingle"))
+    held = spread.groupBy("shingle").agg(F.count("*").alias("holders")).where(F.col("holders") > 1)
+    ordered = spread.join(held, "shingle").groupBy("cls").agg(F.sort_array(F.collect_list(F.struct("holders", "shingle"))).alias("shared"))
+    sized = known.select("cls", F.size("set").alias("n")).join(ordered, "cls", "left").withColumn("own", F.col("n") - F.coalesce(F.size("shared"), F.lit(0)))
+    room = F.expr("cast(n - ceil(n * 3 / 4) + 1 as int)") - F.col("own")
+    prefix = F.when(room > 0, F.transform(F.slice("shared", F.lit(1), room), lambda s, i: F.struct(s["shingle"].alias("shingle"), (F.col("own") + i).alias("pos"))))
+    return materialize(sized.select("cls", "n", "own", prefix.alias("prefix")), "prefixes")
+
+
+def first_candidates(lists: DataFrame, prefixes: DataFrame) -> DataFrame:
     """All pairs of short lists; in long ones each member with three leaders."""
-    salts = [F.xxhash64(F.col("cls"), F.lit(i)) for i in range(LEADERS)]
-    stats = lists.groupBy("value").agg(F.count("*").alias("length"), *[F.min_by(F.struct("cls", "n"), s).alias(f"leader{i}") for i, s in enumerate(salts)])
-    stats = stats.where(F.col("length") > 1)
-    known = lists.join(stats, "value")
-    short = known.where(F.col("length") <= SHORT_LIST).select("value", "cls", "n")
+    short = lists.where(F.col("length") <= SHORT_LIST).select("value", "cls", "n")
     left, right = short.select("value", F.col("cls").alias("x"), F.col("n").alias("nx")), short.select("value", F.col("cls").alias("y"), F.col("n").alias("ny"))
-    pairs = left.join(right, "value").where((F.col("x") < F.col("y")) & _similar_size(F.col("nx"), F.col("ny"))).select("x", "y")
-    led = known.where(F.col("length") > SHORT_LIST).select("cls", "n", F.explode(F.array(*[F.col(f"leader{i}") for i in range(LEADERS)])).alias("leader"))
-    starred = led.where(_similar_size(F.col("n"), F.col("leader.n"))).select(F.col("cls").alias("x"), F.col("leader.cls").alias("y"))
+    pairs = left.join(right, "value").where((F.col("x") < F.col("y")) & _sizes_may_link(F.col("nx"), F.col("ny"))).select("x", "y")
+    # at best all shingles but its own are common: a member with more than a quarter of its own links with nobody
+    long = lists.where(F.col("length") > SHORT_LIST).select("value", "cls").join(prefixes.where(F.col("own") * 4 <= F.col("n")).select("cls", "n", "own"), "cls")
+    orders = [F.struct(F.col("own") / F.col("n"), F.xxhash64(F.col("cls"), F.lit(i))) for i in range(LEADERS)]
+    leaders = long.groupBy("value").agg(*[F.min_by(F.struct("cls", "n"), o).alias(f"leader{i}") for i, o in enumerate(orders)])
+    led = long.join(leaders, "value").select("cls", "n", F.explode(F.array(*[F.col(f"leader{i}") for i in range(LEADERS)])).alias("leader"))
+    starred = led.where(_sizes_may_link(F.col("n"), F.col("leader.n"))).select(F.col("cls").alias("x"), F.col("leader.cls").alias("y"))
     return _ordered(pairs.unionByName(starred))
 
 
-def further_candidates(lists: DataFrame, labels: DataFrame) -> DataFrame:
-    """Pairs across components: in each list, members outside of its largest component against all others."""
-    named = lists.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("label", "cls")).drop("label")
-    sizes = named.groupBy("value", "comp").agg(F.count("*").alias("size"))
+def further_candidates(prefixes: DataFrame, labels: DataFrame) -> DataFrame:
+    """Pairs of long-list members across components that share a shingle inside of both prefixes for their sizes."""
+    named = prefixes.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("comp", F.coalesce("label", "cls"))
+    entries = materialize(named.select("cls", "n", "comp", F.explode("prefix").alias("p")).select(F.col("p.shingle").alias("value"), F.col("p.pos").alias("pos"), "cls", "n", "comp"), "entries")
+    sizes = entries.groupBy("value", "comp").agg(F.count("*").alias("size"))
     largest = sizes.groupBy("value").agg(F.max_by("comp", F.struct("size", "comp")).alias("main"), F.count("*").alias("comps")).where(F.col("comps") > 1)
-    open_lists = materialize(named.join(largest, "value").select("value", "cls", "n", "comp", (F.col("comp") == F.col("main")).alias("inside")), "lists")
-    x = open_lists.where(~F.col("inside")).select("value", F.col("cls").alias("x"), F.col("n").alias("nx"), F.col("comp").alias("cx"))
-    y = open_lists.select("value", F.col("cls").alias("y"), F.col("n").alias("ny"), F.col("comp").alias("cy"), "inside")
+    open_lists = materialize(entries.join(largest, "value").select("value", "cls", "n", "pos", "comp", (F.col("comp") == F.col("main")).alias("inside")), "lists")
+
+    def named_side(k: str) -> DataFrame:
+        return open_lists.select("value", F.col("cls").alias(k), F.col("n").alias(f"n{k}"), F.col("pos").alias(f"p{k}"), F.col("comp").alias(f"c{k}"), F.col("inside").alias(f"in{k}"))
+
+    x, y = named_side("x").where("not inx").drop("inx"), named_side("y")
     # a pair of two outside members would come twice; it is kept once
-    once = F.col("inside") | (F.col("x") < F.col("y"))
-    return _ordered(x.join(y, "value").where((F.col("cx") != F.col("cy")) & once & _similar_size(F.col("nx"), F.col("ny"))).select("x", "y"))
+    once = F.col("iny") | (F.col("x") < F.col("y"))
+    # 7 * common >= 3 * (nx + ny): a common shingle must stand at position n - common or before
+    early = ((F.col("nx") - F.col("px")) * 7 >= (F.col("nx") + F.col("ny")) * 3) & ((F.col("ny") - F.col("py")) * 7 >= (F.col("nx") + F.col("ny")) * 3)
+    return _ordered(x.join(y, "value").where((F.col("cx") != F.col("cy")) & once & early & _sizes_may_link(F.col("nx"), F.col("ny"))).select("x", "y"))
 
 
 def estimate(pairs: DataFrame, classes: DataFrame, least: float = LEAST_ESTIMATE) -> DataFrame:
@@ -236,11 +276,12 @@ def find(docs: DataFrame, n: int = SHINGLE) -> DataFrame:
     live = rows.where(F.col("cls").isNotNull() & F.col("doc_id").isNotNull())
     classes = materialize(live.groupBy("cls").agg(F.min("doc_id").alias("first_doc"), F.min("n_shingles").alias("n_shingles"), F.min("sketch").alias("sketch")), "classes")
     reps = classes.select("cls", F.col("first_doc").alias("doc_id"))
-    lists = materialize(inverted_lists(classes), "lists")
-    tried = materialize(first_candidates(lists), "pairs")
+    lists = materialize(with_lengths(materialize(inverted_lists(classes), "lists")), "lists")
+    prefixes = full_prefixes(docs, lists, reps, n)
+    tried = materialize(first_candidates(lists, prefixes), "pairs")
     links = materialize(verify(materialize(estimate(tried, classes), "pairs"), docs, reps, n), "links")
     labels = components(links)
-    more = further_candidates(lists, labels).join(tried, ["a", "b"], "left_anti")
+    more = further_candidates(prefixes, labels).join(tried, ["a", "b"], "left_anti")
     more = materialize(estimate(more, classes), "pairs")
     if more.limit(1).count():
         found = materialize(verify(more, docs, reps, n), "links")
