@@ -130,7 +130,7 @@ def _probe(spark, sf) -> DataFrame:
 
 _PROBED = f"""{oracles.rules_cte(*ALL_H)}
 SELECT rule, CAST(supp AS BIGINT) AS supp, CAST(supp_lw AS BIGINT) AS supp_lw, CAST(supp_r AS BIGINT) AS supp_r, CAST(heff AS BIGINT) AS heff, {oracles.SCORES['conf']} AS conf, {oracles.SCORES['nhp']} AS nhp, trivial
-FROM scored WHERE wtext = '' AND (
+FROM scored WHERE wtext = '' AND (rule = '(SEGMENT:BUILDING) -> (SEGMENT:AUTOMOBILE)' OR
   (rtext = 'SEGMENT:BUILDING' AND ltext LIKE 'SEGMENT:%' AND ltext NOT LIKE '%,%' AND ltext <> 'SEGMENT:AUTOMOBILE')
   OR (ltext = 'SEGMENT:AUTOMOBILE' AND rtext LIKE 'SEGMENT:%' AND rtext NOT LIKE '%,%' AND rtext <> 'SEGMENT:BUILDING')
   OR (ltext = 'SEGMENT:AUTOMOBILE' AND (rtext LIKE 'REGION:%, SEGMENT:BUILDING' OR rtext LIKE 'BALANCE:%, SEGMENT:BUILDING') AND length(rtext) - length(replace(rtext, ',', '')) = 1))"""

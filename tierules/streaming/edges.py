@@ -16,6 +16,10 @@ def events(spark: SparkSession, path: str, watermark: str = "10 minutes", **opti
     reader = spark.readStream.schema(schema)
     for k, v in options.items():
         reader = reader.option(k, v)
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    if target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(target).isFile():
+        # a file stream watches folders, so a single file is its folder with a filter
+        reader, path = reader.option("pathGlobFilter", target.getName()), target.getParent().toString()
     return reader.parquet(path).withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark)
 
 
