@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -28,7 +29,7 @@ def prefer_listed(listed: Column, free_text: Column) -> Column:
     return F.coalesce(F.when(F.trim(listed) != "", listed), free_text)
 
 
-def text_category(df: DataFrame, key: str, col: str, min_profiles: int = 200, pick: str = "frequent", levels: list[str] | None = None, synonyms: dict[str, str] | None = None, stop_words=(), drop_invalid: bool = False, stem: bool = False) -> DataFrame:
+def text_category(df: DataFrame, key: str, col: str, min_profiles: int = 200, pick: str = "frequent", levels: list[str] | None = None, synonyms: dict[str, str] | None = None, stop_words=(), drop_invalid: bool = False, stemmed: bool = False) -> DataFrame:
     """One category word for each key's free text: words that more than min_profiles keys use.
 
     pick is "frequent" (the word most keys use; ties to the smallest) or "highest" (latest in levels). Keys without
@@ -37,7 +38,7 @@ def text_category(df: DataFrame, key: str, col: str, min_profiles: int = 200, pi
     words = df.select(F.col(key), F.explode(F.array_distinct(F.split(F.regexp_replace(F.lower(F.coalesce(F.col(col), F.lit(""))), "[^a-z]+", " "), " "))).alias("word")).where(F.length("word") > 0)
     if stop_words:
         words = words.where(~F.col("word").isin(*stop_words))
-    if stem:
+    if stemmed:
         words = words.withColumn("word", stem_words(F.col("word"))).distinct()
     if synonyms:
         known = df.sparkSession.createDataFrame(list(synonyms.items()), "word string, meant string")
@@ -52,21 +53,22 @@ def text_category(df: DataFrame, key: str, col: str, min_profiles: int = 200, pi
     return df.select(key).distinct().join(best, key, "inner" if drop_invalid else "left")
 
 
-@F.pandas_udf("string")
-def _stem(words):
+def stem(w: str | None) -> str | None:
+    """w without a common English ending, where three letters with a vowel stay."""
     import re
 
-    def one(w: str) -> str:
-        for end in ("ational", "ization", "fulness", "ousness", "iveness", "ing", "edly", "ed", "ies", "es", "s", "ly"):
-            if w.endswith(end) and len(w) - len(end) >= 3 and re.search("[aeiouy]", w[: -len(end)]):
-                return w[: -len(end)] + ("y" if end == "ies" else "")
-        return w
-
-    return words.map(lambda w: w if w is None else one(w))
+    for end in ("ational", "ization", "fulness", "ousness", "iveness", "ing", "edly", "ed", "ies", "es", "s", "ly") if w else ():
+        if w.endswith(end) and len(w) - len(end) >= 3 and re.search("[aeiouy]", w[: -len(end)]):
+            return w[: -len(end)] + ("y" if end == "ies" else "")
+    return w
 
 
 def stem_words(word: Column) -> Column:
-    return _stem(word)
+    @F.pandas_udf("string")
+    def run(words: pd.Series) -> pd.Series:
+        return words.map(stem)
+
+    return run(word)
 
 
 def induce(net: Network, keep: DataFrame) -> tuple[Network, DataFrame]:
