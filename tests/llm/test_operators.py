@@ -67,6 +67,40 @@ def test_planner_packs_everything(seed):
     assert plan.bins <= 1.25 * packing.lower_bound(counts, capacity) + 1
 
 
+def test_reduction_goes_on_behind_an_undominated_length():
+    # 9 has no dominating set beside 1, 1, 2 of capacity 12; the exact pairs below it are fixed all the same
+    plan = packing.Planner({9: 1, 8: 5, 4: 5, 2: 1, 1: 2}, 12)
+    plan.reduce()
+    assert plan.reduced_items >= 10 and {(r.length, r.rank_hi) for r in plan.runs} >= {(8, 5), (4, 5)}
+    three = packing.Planner({51: 2, 26: 2, 23: 2}, 100)
+    three.reduce()
+    assert (three.reduced_items, three.bins, three.left) == (6, 2, {})
+    none = packing.Planner({50: 1, 26: 1, 25: 2}, 101)
+    assert none._dominating(50) == (26, 25) and packing.Planner({50: 1, 30: 1, 15: 1, 25: 2}, 100)._dominating(50) is None
+
+
+@pytest.mark.parametrize("seed", range(40))
+def test_reduction_keeps_the_least_number_of_bins(seed):
+    rng = random.Random(seed)
+    capacity = rng.choice([10, 20, 33])
+    items = [rng.randint(max(1, capacity // rng.choice([3, 5, 10])), capacity) for _ in range(9)]
+
+    def least(left, bins):
+        if not left:
+            return len(bins)
+        best, tried = len(items), set()
+        for k, room in enumerate(bins):
+            if room >= left[0] and room not in tried:
+                tried.add(room)
+                best = min(best, least(left[1:], bins[:k] + [room - left[0]] + bins[k + 1 :]))
+        return min(best, least(left[1:], [*bins, capacity - left[0]]))
+
+    plan = packing.Planner({s: items.count(s) for s in items}, capacity)
+    plan.reduce()
+    rest = sorted((s for s, c in plan.left.items() for _ in range(c)), reverse=True)
+    assert plan.bins + least(rest, []) == least(sorted(items, reverse=True), [])
+
+
 def test_packing_round_trip(spark):
     path = tokens.tokenizer_path()
     rng = random.Random(5)

@@ -5,10 +5,12 @@ entries however many documents there are. The planner works on that histogram on
 runs: "the next items of this length go into bins b0.. with q items a bin at this offset". A second pass ranks
 the pieces inside their length and looks up the run of each.
 
-Reduction (Martello and Toth): the longest remaining length j is matched with the longest companion k that fits.
-{j, k} dominates every other way to fill j's bin if no pair of other lengths fits beside j and beats k, that is
-if j and k fill the bin exactly or if the two shortest other items do not fit beside j, or fit but are no longer
-than k together at their best. Such sets are fixed for as many copies as there are. What remains goes by best fit,
+Reduction (Martello and Toth): a set of items that fills a bin with j dominates another one if the other's items can
+be dealt to its items so that each takes the place of what it is dealt. Lengths are gone through from the longest
+one. With k the longest companion that fits, {j, k} dominates all bins of j if they fill one exactly or if no items,
+however many, take more than k and fit beside j. Where a bin of j has room for two others at most, {j, k, l} with
+the longest l that still fits is tried as well. Such sets are fixed for as many copies as there are; a length without
+one stays in the instance and the next is tried, until nothing more can be fixed. What remains goes by best fit,
 longest first.
 
 Defined results: a null text is the empty text and becomes a piece of one end token. Repeated rows become
@@ -59,6 +61,7 @@ class Planner:
         self.runs: list[Run] = []
         self.bins = 0
         self.reduced_bins = 0
+        self.reduced_items = 0
 
     def _take(self, length: int, n: int, bin_lo: int, per_bin: int, offset: int) -> None:
         lo = self.used[length]
@@ -73,55 +76,77 @@ class Planner:
         return self.bins - n
 
     def reduce(self) -> None:
-        """Fix dominating sets of one or two items, longest first, until the longest one has none."""
-        while self.left:
-            lengths = sorted(self.left)
-            j = lengths[-1]
-            room = self.capacity - j
-            fitting = [s for s in lengths if s <= room]
-            if not fitting:
-                n = self.left[j]
-                self._take(j, n, self._open(n), 1, 0)
-                continue
-            k = fitting[-1]
-            n = self.left[j] if k != j else self.left[j] // 2
-            n = min(n, self.left[k]) if k != j else n
-            if n == 0 or not (k == room or self._no_better_pair(fitting, room, k)):
-                break
-            first = self._open(n)
-            if k == j:
-                self._take(j, 2 * n, first, 2, 0)
-            else:
-                self._take(j, n, first, 1, 0)
-                self._take(k, n, first, 1, j)
+        """Fix dominating sets of up to three items, longest first; a length without one stays and the next is tried.
+
+        What is fixed leaves less beside the others, so the lengths are gone through until none is fixed any more.
+        """
+        fixed = True
+        while fixed:
+            fixed = False
+            for j in sorted(self.left, reverse=True):
+                while self.left.get(j) and (mates := self._dominating(j)) is not None:
+                    self._fix((j, *mates))
+                    fixed = True
         self.reduced_bins = self.bins
+        self.reduced_items = sum(self.used.values())
+
+    def _fix(self, items: tuple[int, ...]) -> None:
+        """As many bins with these items as there are; a set that dominates still does when fewer items are left."""
+        each = {s: items.count(s) for s in items}
+        n = min(self.left[s] // c for s, c in each.items())
+        first, at = self._open(n), 0
+        for s, c in each.items():
+            self._take(s, n * c, first, c, at)
+            at += s * c
+
+    def _dominating(self, j: int) -> tuple[int, ...] | None:
+        """The items that with j dominate every other bin of j, None where none or one or two do."""
+        room = self.capacity - j
+        beside = {s: c - (s == j) for s, c in self.left.items() if s <= room and c > (s == j)}
+        if not beside:
+            return ()
+        k = max(beside)
+        if k == room or not self._reaches(beside, k, room):
+            return (k,)
+        beside[k] -= 1
+        second = max((s for s, c in beside.items() if c and s <= room - k), default=None)
+        beside[k] += 1
+        if second is None or self._shortest(beside, 3) <= room:
+            return None
+        # bins of j hold two others at most: k takes the place of the longer one, the second that of the shorter one
+        lengths = sorted(s for s in beside if s > second)
+        for at, s in enumerate(lengths):
+            for t in lengths[at if beside[s] > 1 else at + 1 :]:
+                if s + t > room:
+                    break
+                if s + t > k:
+                    return None
+        return (k, second)
 
-    def _no_better_pair(self, fitting: list[int], room: int, k: int) -> bool:
-        """Whether each pair of items that fits into room adds up to k at most.
+    @staticmethod
+    def _shortest(beside: dict[int, int], n: int) -> float:
+        """What the n shortest items take, infinite if there are fewer."""
+        total = 0
+        for s in sorted(beside):
+            c = min(n, beside[s])
+            total, n = total + s * c, n - c
+            if not n:
+                return total
+        return float("inf")
 
-        Then any set that shares a bin with j can give way to k alone only if sets have two items at most, so
-        three of the shortest must not fit either.
-        """
-        shortest = fitting[0]
-        second = shortest if self.left[shortest] > 1 else (fitting[1] if len(fitting) > 1 else None)
-        if second is None or shortest + second > room:
-            return True
-        third = shortest if self.left[shortest] > 2 else next((s for s in fitting if (s > second) or (s == second and self.left[s] > (2 if second == shortest else 1))), None)
-        if third is not None and shortest + second + third <= room:
-            return False
-        hi = len(fitting) - 1
-        best = 0
-        for lo, s in enumerate(fitting):
-            while hi >= 0 and s + fitting[hi] > room:
-                hi -= 1
-            if hi < lo:
-                break
-            t = hi
-            if t == lo and self.left[s] < 2:
-                continue
-            best = max(best, s + fitting[t])
-        # k takes the place of a pair only if it is as long and the pair's items then fit where k was
-        return best <= k
+    @staticmethod
+    def _reaches(beside: dict[int, int], k: int, room: int) -> bool:
+        """Whether some of the items, however many, take more than k and fit into room."""
+        sums, mask = 1, (1 << (room + 1)) - 1
+        for s in sorted(beside, reverse=True):
+            c, step = min(beside[s], room // s), 1
+            while c > 0:
+                step = min(step, c)
+                sums |= (sums << (s * step)) & mask
+                c, step = c - step, step * 2
+            if sums >> (k + 1):
+                return True
+        return False
 
     def best_fit(self) -> None:
         """The rest by best fit, longest first; equal bins are handled together."""
