@@ -295,6 +295,28 @@ def test_pseudonyms(spark):
     assert "Python" not in plan and "Pandas" not in plan and "Arrow" not in plan
 
 
+def test_numbers_behind_a_phone(spark):
+    phone, address = "+1 (826) 555-4081", "190.137.223.16"
+    cases = {
+        phone: ["phone"], f"{phone} {address} x": ["phone", "ipv4"], f"{phone} 2019": ["phone"], f"{phone} 843-555-7672": ["phone"] * 2, f"843-555-7672 {address}": ["phone", "ipv4"],
+        f"843-555-7672 {phone}": ["phone"] * 2, "2019 843-555-7672 2020": ["phone"], f"+49 30 1234 5678 {address}": ["phone", "ipv4"], "+49 30 1234 5678 2019": ["phone"], "+49 30 1234 5678 843 555 7672": ["phone"] * 2,
+        f"030 1234 5678 {address}": ["phone", "ipv4"], f"{phone} 4539 1488 0343 6467": ["phone", "card"], "4539 1488 0343 6467 843-555-7672": ["card", "phone"], f"{phone} 1987-06-05": ["phone", "date"],
+        "300.100.100.100": [], "+44 826 555 4081": ["phone"], "1234 5678 9012 3456 7890 1987-06-05": ["phone", "date"],
+    }
+    df = frame(spark, list(cases), extra=False)
+    done = pii.pseudonymize(df, "k", found_col="kinds")
+    rows = {r["doc_id"]: r for r in done.collect()}
+    assert {t: rows[i]["kinds"] for i, t in enumerate(cases)} == cases
+    first = rows[0]["text"]
+    for i, t in enumerate(cases):
+        if phone in t:
+            assert first in rows[i]["text"] and phone not in rows[i]["text"]
+        assert address not in rows[i]["text"] and "843-555-7672" not in rows[i]["text"]
+    assert rows[2]["text"] == first + " 2019" and rows[6]["text"][:5] == "2019 " and rows[6]["text"][-5:] == " 2020" and rows[8]["text"][-5:] == " 2019"
+    back = {r["doc_id"]: r["text"] for r in pii.pseudonymize(done.drop("kinds"), "k", undo=True).collect()}
+    assert {i: back[i] for i in range(11)} == dict(enumerate(list(cases)[:11]))
+
+
 def test_secret_spans(spark):
     key = "aB3dE5gH7jK9mN1pQ3sT5vX7zA9c"
     texts = AWKWARD + ['token = "abcdefghijkl" x', "password: token: abcdefghijkl", "AKIA" + "A1" * 8, "deadbeefdeadbeef01", f"key {key} end", "PASSWD=short", "123e4567-e89b-12d3-a456-426614174000"]

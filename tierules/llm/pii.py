@@ -15,10 +15,12 @@ Kinds (tested in this order where shapes overlap):
   iban     two letters, two check digits, 11 to 30 letters or digits; checksum mod 97 must be 1 and is made right again
   card     13 to 19 digits, single spaces or dashes allowed, with a right check digit; check digit made right again
   ssn      AAA-GG-SSSS with valid area, group and serial
-  phone    +country (area) number or the like, 8 to 15 digits with at least one separator; country code kept
+  phone    +country (area) number or the like, 8 to 15 digits with at least one separator; country code kept; ends
+           before an address, a date, an ssn or another number of the form 555 555-5555, which itself ends with its digits
   ipv4     four octets up to 255
   date     YYYY-MM-DD, DD.MM.YYYY or MM/DD/YYYY that exist, 1900 to 2099
-Finds that fail validation stay as they are.
+Finds that fail validation are searched for the other shapes; what then still fails stays as it is. Where a number has
+no definite end (+49 30 1234 2019) digits that can belong to it are taken as its own, up to 15.
 
 Defined results: a null text stays null, with zero finds. Empty texts stay empty. Repeated rows give repeated
 results. An empty table gives an empty table. Other columns pass through.
@@ -39,10 +41,38 @@ SHAPES = {
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "date": r"(?<![0-9./-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}\.[0-9]{2}\.[0-9]{4}|[0-9]{2}/[0-9]{2}/[0-9]{4})(?![0-9/-]|\.[0-9])",
     "ipv4": r"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9]|\.[0-9])",
-    "card": r"(?<![0-9])[0-9](?:[ -]?[0-9]){12,18}(?![0-9])",
-    "phone": r"(?<![0-9+(])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\) ?)?[0-9]{2,4}(?:[ .-][0-9]{2,4}){1,4}(?![0-9])",
 }
-_NUMBERS = "(?=[0-9+(])(?:" + "|".join(f"(?:{SHAPES[k]})" for k in ("ssn", "date", "ipv4", "card", "phone")) + ")"
+#: three, three and four digits, +1 before them or not: such a number has a definite end
+_TEN = r"(?<![0-9+(])(?:\+1[ .-]?)?(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}(?![0-9]|[.-][0-9])"
+#: what a number doesn't run into
+_NOT_OTHER = "(?!" + "|".join(SHAPES[k] for k in ("ssn", "date", "ipv4")) + ")"
+_NOT_TEN = f"(?!{_TEN})"
+
+
+def _phone_shapes() -> str:
+    """Groups of 2 to 4 digits, 15 digits at most with country and area, by the number of digits in these."""
+    group = "(?=[0-9]{2,4}(?![0-9]))"
+    first, later = (f"(?:(?:[ .-]{group}{_NOT_OTHER}{other})?[0-9])" for other in ("", _NOT_TEN))
+    out = []
+    for country in (3, 2, 1, 0):
+        for area in (4, 3, 2, 0):
+            least, most = (8 if country else 10) - country - area, 15 - country - area
+            head = (rf"\+[0-9]{{{country}}}[ .-]?" if country else "") + (rf"\([0-9]{{{area}}}\) ?" if area else "")
+            # a number with a country may look like one of ten digits in its middle, but not after its least length
+            out.append(f"{head}{group}[0-9]{first if country else later}{{{max(least, 2) - 1}}}{later}{{0,{most - max(least, 2)}}}(?![0-9])")
+    return "(?<![0-9+(])(?:" + "|".join(out) + ")"
+
+
+SHAPES |= {"card": rf"(?<![0-9])[0-9](?:(?:[ -]{_NOT_OTHER}{_NOT_TEN})?[0-9]){{12,18}}(?![0-9])", "phone": f"(?:{_TEN}|{_phone_shapes()})"}
+_PHONE = r"(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\) ?)?[0-9]{2,4}(?:[ .-][0-9]{2,4})*"
+
+
+def _any_of(*shapes: str) -> str:
+    return "(?=[0-9+(])(?:" + "|".join(f"(?:{p})" for p in shapes) + ")"
+
+
+_NUMBERS = _any_of(SHAPES["ssn"], SHAPES["date"], SHAPES["ipv4"], _TEN, SHAPES["card"], _phone_shapes())
+_NUMBERS_BUT_CARDS = _any_of(SHAPES["ssn"], SHAPES["date"], SHAPES["ipv4"], _TEN, _phone_shapes())
 SCAN_NUMBERS = f"{_NUMBERS}|{SHAPES['iban']}"
 SCAN = f"{SHAPES['email']}|{SCAN_NUMBERS}"
 #: what each number shape contains; texts without it or an @ are not scanned further
@@ -163,7 +193,8 @@ def _long_array(*xs: Column) -> Column:
 
 def kind_of(m: Column) -> Column:
     """The kind of a find, or null where it fails validation."""
-    whole = {k: f"^(?:{p})$" for k, p in SHAPES.items()}
+    # what stands beyond a find is not seen here, so a phone's bounds are not tested again
+    whole = {k: f"^(?:{p})$" for k, p in (SHAPES | {"phone": _PHONE}).items()}
     digits = _digits(m)
     octets = F.split(m, r"\.")
     return (
@@ -274,12 +305,22 @@ def pseudonymize(docs: DataFrame, key: str, text_col: str = "text", out_col: str
     mail, numbers = text.contains("@"), text.rlike(GATE)
     finds = F.when(mail, F.regexp_extract_all(text, F.lit(SCAN), F.lit(0))).when(numbers, F.regexp_extract_all(text, F.lit(SCAN_NUMBERS), F.lit(0)))
     pieces = F.when(mail, F.split(text, SCAN, -1)).otherwise(F.split(text, SCAN_NUMBERS, -1))
-    with_finds = docs.withColumn(held, F.transform(finds, lambda m: F.struct(m.alias("m"), kind_of(m).alias("kind"))))
+    def tokens(piece: Column, m: Column) -> Column:
+        """A piece and the find behind it, or what the other shapes make of a find that fails."""
+        plain = F.lit(None).cast("string")
+
+        def inside(k: Column) -> Column:
+            shapes = F.when(m.rlike(f"^(?:{SHAPES['card']})$"), F.lit(_NUMBERS_BUT_CARDS)).otherwise(F.lit(_NUMBERS))
+            inner = F.zip_with(F.split(m, shapes, -1), F.regexp_extract_all(m, shapes, F.lit(0)), lambda p, x: F.array(F.struct(p.alias("m"), plain.alias("kind")), F.struct(x.alias("m"), kind_of(x).alias("kind"))))
+            return F.when(k.isNotNull() | m.isNull(), F.array(F.struct(m.alias("m"), k.alias("kind")))).otherwise(F.flatten(inner))
+
+        return F.concat(F.array(F.struct(piece.alias("m"), plain.alias("kind"))), let(kind_of(m), inside))
+
+    with_finds = docs.withColumn(held, F.when(F.size(finds) > 0, F.flatten(F.zip_with(pieces, finds, tokens))))
     hits = F.col(held)
     some = F.coalesce(F.exists(hits, lambda h: h["kind"].isNotNull()), F.lit(False))
     replaced = F.transform(hits, lambda h: pseudonym(h["m"], h["kind"], secret, undo))
-    woven = F.array_join(F.zip_with(pieces, replaced, lambda p, r: F.concat(p, F.coalesce(r, F.lit("")))), "")
-    out = with_finds.withColumn(names[0], F.when(some, woven).otherwise(text))
+    out = with_finds.withColumn(names[0], F.when(some, F.array_join(replaced, "")).otherwise(text))
     if found_col:
         out = out.withColumn(found_col, F.coalesce(F.filter(F.transform(hits, lambda h: h["kind"]), lambda k: k.isNotNull()), F.array().cast("array<string>")))
     return out.drop(held)
