@@ -6,15 +6,15 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def asof_attribute(left: DataFrame, history: DataFrame, key: str, ts: str, value: str) -> DataFrame:
-    """left with the latest value of history at or before ts, per key.
+def asof_attribute(left: DataFrame, history: DataFrame, key: str, ts: str, value: str, strictly: bool = False) -> DataFrame:
+    """left with the latest value of history at or before ts, per key; strictly=True leaves out history at ts itself.
 
     Both tables go through one sort per key; the value is carried forward, so no pair is ever formed.
     """
     a = left.withColumn("_is_left", F.lit(True)).withColumn("_value", F.lit(None).cast(history.schema[value].dataType))
     b = history.select(key, ts, F.col(value).alias("_value"))
     both = a.unionByName(b.withColumn("_is_left", F.lit(False)), allowMissingColumns=True)
-    line = Window.partitionBy(key).orderBy(ts, F.col("_is_left")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    line = Window.partitionBy(key).orderBy(ts, F.col("_is_left") != F.lit(strictly)).rowsBetween(Window.unboundedPreceding, Window.currentRow)
     return both.withColumn(value, F.last("_value", ignorenulls=True).over(line)).where("_is_left").drop("_is_left", "_value")
 
 
@@ -69,6 +69,12 @@ def _asof(spark, sf):
     return asof_attribute(asked.select("k", "ts"), known, "k", "ts", "price").select("k", "ts", "price")
 
 
+def _asof_earlier(spark, sf):
+    orders = _t(spark, sf, "orders").select("o_orderkey", F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts"), "o_totalprice")
+    known = orders.groupBy("k", "ts").agg(F.max("o_totalprice").alias("price"))
+    return asof_attribute(orders.drop("o_totalprice"), known, "k", "ts", "price", strictly=True)
+
+
 def _bands(spark, sf):
     cuts = spark.createDataFrame([(0.0, 1000.0, "low"), (1000.0, 1500.0, "mid"), (1500.0, 1e9, "high")], "lo double, hi double, label string")
     return band_join(_t(spark, sf, "part").select("p_retailprice"), "p_retailprice", cuts).groupBy("label").agg(F.count("*").alias("n"))
@@ -84,6 +90,9 @@ QUERIES = {
     "op_asof_attribute": (_asof, """
 SELECT k, ts, max(price) AS price FROM (
   SELECT DISTINCT a.o_custkey AS k, a.o_orderdate AS ts, b.o_totalprice AS price FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND b.o_orderdate = a.o_orderdate WHERE a.o_orderkey % 7 = 0) GROUP BY k, ts"""),
+    "op_asof_earlier": (_asof_earlier, """
+SELECT a.o_orderkey, a.o_custkey AS k, a.o_orderdate AS ts, b.price FROM orders a
+ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate > b.ts"""),
     "op_range_band": (_bands, "SELECT CASE WHEN p_retailprice < 0 THEN NULL WHEN p_retailprice < 1000 THEN 'low' WHEN p_retailprice < 1500 THEN 'mid' ELSE 'high' END AS label, count(*) AS n FROM part GROUP BY 1"),
     "op_rollup_geo": (lambda spark, sf: rollup_counts(_places(spark, sf), "r_name", "n_name"), "SELECT r_name, n_name, count(*) AS n, CAST(GROUPING(r_name) * 2 + GROUPING(n_name) AS BIGINT) AS level FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)"),
     "op_cube_flags": (lambda spark, sf: cube_counts(_t(spark, sf, "lineitem"), "l_returnflag", "l_linestatus"), "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag) * 2 + GROUPING(l_linestatus) AS BIGINT) AS level FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)"),
