@@ -352,6 +352,13 @@ def test_wrapper_induction(spark):
     assert wrappers.extract(df.limit(0)).collect() == []
 
 
+def test_template_beside_another_layout(spark):
+    rules = '<div id="w"><div class="stamp">Our motto</div><div class="rules"><p>Rule one</p><p>Rule two</p></div><h2>Head %d</h2><p>Text %d</p></div>'
+    rows = [(i, "http://h.example/%d" % i, rules % (i, i)) for i in range(8)] + [(8, "http://h.example/error", '<table><tr><td>Not found</td></tr></table>')]
+    got = {r["page_id"]: r["text"] for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {i: f"Head {i}\n\nText {i}" for i in range(8)} | {8: "Not found"}
+
+
 def test_tree_match_is_the_largest():
     a = ("r", 0, (("a", 0, ()), ("b", 0, (("c", 0, ()),)), ("a", 0, ())))
     b = ("r", 0, (("b", 0, (("c", 0, ()),)), ("a", 0, ())))

@@ -2,8 +2,9 @@
 
 A page becomes a tree of elements; runs of like siblings (paragraphs, list items) count as one repeated node, so
 trees stay small. Each distinct tree of a host is aligned with the host's most frequent one by simple tree matching
-(the largest order-keeping match of equal-tag nodes). A text slot whose text is the same on every page of the host,
-seen on five pages or more, is template; slots that vary are content. The article is the subtree named so by the
+(the largest order-keeping match of equal-tag nodes). A text slot whose text is the same on every page that has it,
+seen on five pages or more and a quarter of the host's, is template; slots that vary are content. The text of a
+repeated node is all of its texts in order. The article is the subtree named so by the
 markup, else the smallest subtree of the template that holds most of the varying text.
 
 Only slot digests are grouped, never pages: per host, tree and slot the smallest and largest text digest, which
@@ -35,6 +36,8 @@ from pyspark.sql import functions as F
 from tierules.llm.common import materialize
 
 LEAST_PAGES = 5
+#: of the host's pages, so that copies of one page beside many others are not template
+LEAST_SHARE = 0.25
 BROADCAST_BYTES = 32 << 20
 
 # HTML element classes.
@@ -262,11 +265,11 @@ def as_tree(text: str) -> Tree:
 
 
 def slot_digests(page: Page, order: list[tuple[Node, ...]]) -> list[str | None]:
-    """Per tree node the digest of the text directly in it; None without text, "" where one page has several texts."""
+    """Per tree node the digest of the texts directly in it, in order; None without text."""
     out = []
     for nodes in order:
         blocks = [b for n in nodes for b in n.blocks]
-        out.append(None if not blocks else xxhash.xxh3_64_hexdigest(page.texts[blocks[0]]) if len(blocks) == 1 else "")
+        out.append(None if not blocks else xxhash.xxh3_64_hexdigest("\n".join(page.texts[b] for b in blocks)))
     return out
 
 
@@ -327,7 +330,7 @@ def induce(pages: DataFrame, least_pages: int = LEAST_PAGES) -> DataFrame:
     constant = (
         placed.groupBy("host", "slot")
         .agg(F.min("low").alias("low"), F.max("high").alias("high"), F.sum("pages").alias("pages"), F.max("host_pages").alias("host_pages"))
-        .where((F.col("low") == F.col("high")) & (F.col("low") != "") & (F.col("pages") == F.col("host_pages")) & (F.col("pages") >= least_pages))
+        .where((F.col("low") == F.col("high")) & (F.col("low") != "") & (F.col("pages") >= LEAST_SHARE * F.col("host_pages")) & (F.col("pages") >= least_pages))
         .select("host", "slot")
     )
     return placed.join(constant, ["host", "slot"], "left_semi").groupBy("tree_id").agg(F.collect_set("at").alias("constant"))
