@@ -359,6 +359,13 @@ def test_template_beside_another_layout(spark):
     assert got == {i: f"Head {i}\n\nText {i}" for i in range(8)} | {8: "Not found"}
 
 
+def test_headings_beside_the_container_stay():
+    long = "long " * 200
+    page = f"<body><nav>menu</nav><h1>Title</h1><p>Lead</p><div><p>{long}</p><p>{long}</p></div><p>End</p></body>"
+    assert wrappers.main_text(page) == "\n\n".join(["Title", "Lead", long.strip(), long.strip(), "End"])
+    assert wrappers.main_text(f"<body><h1>Site</h1><article><p>{long}</p></article></body>") == long.strip()
+
+
 def test_tree_match_is_the_largest():
     a = ("r", 0, (("a", 0, ()), ("b", 0, (("c", 0, ()),)), ("a", 0, ())))
     b = ("r", 0, (("b", 0, (("c", 0, ()),)), ("a", 0, ())))

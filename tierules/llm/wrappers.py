@@ -5,7 +5,7 @@ trees stay small. Each distinct tree of a host is aligned with the host's most f
 (the largest order-keeping match of equal-tag nodes). A text slot whose text is the same on every page that has it,
 seen on five pages or more and a quarter of the host's, is template; slots that vary are content. The text of a
 repeated node is all of its texts in order. The article is the subtree named so by the
-markup, else the smallest subtree of the template that holds most of the varying text.
+markup; on pages without one it is all that the template and element rules leave.
 
 Only slot digests are grouped, never pages: per host, tree and slot the smallest and largest text digest, which
 combine before the shuffle. Pages are read twice and not shuffled while the templates fit the broadcast bound; beyond
@@ -347,13 +347,12 @@ def main_text(source: str | None, host: str = "", templates: dict[str, frozenset
     template = {id(n) for k in constant or () for n in order[k]}
     content = [b for b in range(len(page.texts)) if not page.bad[b] and id(page.owners[b]) not in template]
     region = article_region(page, content)
-    return "\n\n".join(page.texts[b] for b in content if id(page.owners[b]) in region)
+    return "\n\n".join(page.texts[b] for b in content if region is None or id(page.owners[b]) in region)
 
 
-def article_region(page: Page, content: list[int]) -> set[int]:
-    """Nodes of the article: all elements named so, else the smallest subtree with most of the content's letters."""
+def article_region(page: Page, content: list[int]) -> set[int] | None:
+    """Nodes of the article: all elements named so; None, the whole page, where none of them has content."""
     named: set[int] = set()
-    chosen = set(content)
 
     def below(n: Node, out: set[int]) -> set[int]:
         todo = [n]
@@ -370,22 +369,7 @@ def article_region(page: Page, content: list[int]) -> set[int]:
             below(n, named)
         elif not n.bad:
             todo += n.children
-    if any(id(page.owners[b]) in named for b in content):
-        return named
-    sizes: dict[int, int] = {}
-
-    def size(n: Node) -> int:
-        own = sum(len(page.texts[b]) for b in n.blocks if b in chosen)
-        sizes[id(n)] = own + sum(size(c) for c in n.children)
-        return sizes[id(n)]
-
-    total = size(page.root)
-    at = page.root
-    while True:
-        deeper = next((c for c in at.children if c.children and sizes[id(c)] >= 0.9 * total), None)
-        if deeper is None:
-            return below(at, set())
-        at = deeper
+    return named if any(id(page.owners[b]) in named for b in content) else None
 
 
 def extract(pages: DataFrame, least_pages: int = LEAST_PAGES, broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
