@@ -3,11 +3,12 @@
 Fixed shapes: assignments to a credential name, access key ids and long hexadecimal runs. Beside them, every
 candidate string (a run of letters, digits and + / _ - =) is read with a sliding window. The window's character
 counts change by one in and one out per step, so its entropy is updated, not recomputed. Each character class
-(hexadecimal, base 64) has a window length and a threshold of its own; overlapping windows above it join to one
-span. The allow list suppresses candidates that are known to be harmless: identifiers in the usual 8-4-4-4-12
+(hexadecimal, base 64, one case of letters with digits) has a window length and a threshold of its own; overlapping
+windows above it join to one span. Base 64 is for candidates with a digit and letters of both cases; of the others
+the runs of one case and digits are read, and what has no digit, or both cases without a digit, has no class. The allow list suppresses candidates that are known to be harmless: identifiers in the usual 8-4-4-4-12
 form, runs of one case of letters without digits, plain numbers, paths and words joined by dashes or underscores.
 
-Spans are code points, end exclusive. Entropy spans that overlap a fixed-shape span are left to that one.
+Spans are code points, end exclusive. Of an entropy span that overlaps fixed-shape spans the parts outside of these are kept.
 
 Defined results: a null or empty text has no spans. Repeated rows give repeated results. Texts are never cut.
 """
@@ -23,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-KINDS = ("assign", "access", "hex", "entropy_hex", "entropy_base64")
+KINDS = ("assign", "access", "hex", "entropy_hex", "entropy_base64", "entropy_single")
 
 # The shapes and their least lengths.
 ASSIGN = re.compile(r"""(?i:(password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.A)
@@ -33,7 +34,9 @@ ASSIGN_LEAST, ACCESS_LEAST = 12, 18
 
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
 #: class: (window, bits a character)
-ENTROPY = {"entropy_hex": (32, 3.0), "entropy_base64": (24, 4.0)}
+ENTROPY = {"entropy_hex": (32, 3.0), "entropy_base64": (24, 4.0), "entropy_single": (24, 3.6)}
+#: letters of one case and digits, at least one of each (base 32, base 36)
+SINGLE = re.compile(r"(?<![A-Za-z0-9])(?=[A-Z]*[0-9]|[a-z]*[0-9])(?=[0-9]*[A-Za-z])(?:[A-Z0-9]{20,}|[a-z0-9]{20,})(?![A-Za-z0-9])")
 ALLOW = (
     re.compile(r"[0-9A-Fa-f]{8}-[0-9A-Fa-f]{4}-[0-9A-Fa-f]{4}-[0-9A-Fa-f]{4}-[0-9A-Fa-f]{12}"),
     re.compile(r"[+=_/-]*[0-9]+(?:[+=_/-]+[0-9]*)*"),
@@ -89,8 +92,11 @@ def entropy_spans(text: str) -> Iterator[tuple[str, int, int]]:
                 continue
         else:
             kind = "entropy_base64"
-            # keys mix digits with both cases of letters
+            # keys mix digits with both cases of letters, or are whole runs of one case and digits
             if not (any(c.isdigit() for c in s) and any(c.islower() for c in s) and any(c.isupper() for c in s)):
+                for run in SINGLE.finditer(s):
+                    for a, b in high_windows(run.group(), *ENTROPY["entropy_single"]):
+                        yield "entropy_single", m.start() + run.start() + a, m.start() + run.start() + b
                 continue
         for a, b in high_windows(s, *ENTROPY[kind]):
             yield kind, m.start() + a, m.start() + b
@@ -104,13 +110,23 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return found
 
 
+def outside(span: tuple[str, int, int], base: list[tuple[str, int, int]], text: str) -> Iterator[tuple[str, int, int]]:
+    """What the base spans, sorted by start, leave of a span; a rest without a letter or digit is none."""
+    kind, at, end = span
+    for _, a, b in [*base, ("", end, end)]:
+        a = min(a, end)
+        if a > at and any(c.isalnum() for c in text[at:a]):
+            yield kind, at, a
+        at = max(at, b)
+
+
 def scan_text(text: str | None) -> tuple[list[tuple[str, int, int]], list[tuple[str, int, int]]]:
     """(fixed-shape spans, all spans), each by start, then kind in the order of KINDS."""
     if not text:
         return [], []
     order = KINDS.index
     base = sorted(base_spans(text), key=lambda s: (s[1], order(s[0]), s[2]))
-    more = [s for s in entropy_spans(text) if not any(s[1] < b and a < s[2] for _, a, b in base)]
+    more = [rest for s in entropy_spans(text) for rest in outside(s, base, text)]
     return base, sorted(base + more, key=lambda s: (s[1], order(s[0]), s[2]))
 
 
