@@ -6,6 +6,8 @@ import os
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
@@ -33,12 +35,15 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The cluster's shared folder (spark.checkpoint.dir); a folder of our own only where none is set."""
+    """The cluster's shared folder (spark.checkpoint.dir); a temporary one only where a single machine runs all."""
     configured = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if configured:
         return configured.rstrip("/")
     current = spark.sparkContext.getCheckpointDir()
     if not current:
+        master = spark.sparkContext.master
+        if not (master == "local" or master.startswith("local[")):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="tierules-ckpt-"))
         current = spark.sparkContext.getCheckpointDir()
     return current.rstrip("/")
@@ -46,24 +51,47 @@ def shared_dir(spark: SparkSession) -> str:
 
 def materialize(df: DataFrame, name: str = "step") -> DataFrame:
     """Write df as Parquet to the shared folder and read it back: cuts lineage and survives lost executors."""
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/tierules-{name}-{uuid.uuid4().hex}"
-    schema = df.schema
-    df.write.parquet(path)
-    return spark.read.schema(schema).parquet(path)
-
-
-def remove(df_or_path, spark: SparkSession | None = None) -> None:
-    """Delete an intermediate table made by materialize() once nothing reads it any more."""
-    if isinstance(df_or_path, DataFrame):
-        spark = df_or_path.sparkSession
-        paths = {os.path.dirname(f) for f in df_or_path.inputFiles()}
-    else:
-        paths = {df_or_path}
-    jvm = spark.sparkContext._jvm
-    for p in paths:
-        target = jvm.org.apache.hadoop.fs.Path(p)
-        target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+    return Tables(df.sparkSession).keep(df, name)
+
+
+class Tables:
+    """Intermediate tables in the shared folder, deleted as soon as their last reader is done."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark = spark
+        self.paths: dict[int, tuple[DataFrame, str]] = {}
+
+    def keep(self, df: DataFrame, name: str) -> DataFrame:
+        path = f"{shared_dir(self.spark)}/tierules-{name}-{uuid.uuid4().hex}"
+        schema = df.schema
+        df.write.parquet(path)
+        out = self.spark.read.schema(schema).parquet(path)
+        self.paths[id(out)] = out, path
+        return out
+
+    def drop(self, *tables: DataFrame) -> None:
+        """Delete tables made by keep(); only for tables that no later action reads."""
+        jvm, conf = self.spark.sparkContext._jvm, self.spark.sparkContext._jsc.hadoopConfiguration()
+        for df in tables:
+            _, path = self.paths.pop(id(df))
+            target = jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(conf).delete(target, True)
+
+    def drop_all_but(self, *tables: DataFrame) -> None:
+        held = {id(t) for t in tables}
+        self.drop(*[df for k, (df, _) in list(self.paths.items()) if k not in held])
+
+
+@contextmanager
+def arrow_rows(spark: SparkSession, rows: int) -> Iterator[None]:
+    """At most so many rows an Arrow batch in the actions that run inside; whole texts and sets make rows large."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    was = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, was)
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

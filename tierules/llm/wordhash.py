@@ -7,9 +7,12 @@ finalised hashes of its words in order. Both come from running sums, so a window
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 _ONE = np.uint64(1)
 _BASE = np.uint64(0x9E3779B97F4A7C15)
@@ -42,7 +45,7 @@ _POWERS: dict[int, np.ndarray] = {}
 def powers(base: int, n: int) -> np.ndarray:
     known = _POWERS.get(base)
     if known is None or len(known) < n:
-        known = _POWERS[base] = _powers(base, max(n, 1 << 20))
+        known = _POWERS[base] = _powers(base, max(n, 1 << 18))
         if len(known) > 1 << 23:
             del _POWERS[base]
     return known[:n]
@@ -107,7 +110,26 @@ def words(texts: list[bytes], is_word: np.ndarray) -> Words:
     return Words(mix(h + (ends - starts).astype(np.uint64)), starts, ends, np.searchsorted(starts, begin), data)
 
 
-def batches(texts: list[bytes], most: int = 2 << 20):
+#: bytes of text a group; the running sums over a group take about 30 times that
+GROUP_BYTES = 1 << 19
+
+
+def byte_groups(column: pa.Array, most: int = GROUP_BYTES) -> Iterator[tuple[int, list[bytes]]]:
+    """(position of the first text, texts as UTF-8) of a string column in groups of about `most` bytes; null is empty.
+
+    Only one group at a time is taken out of the Arrow buffer.
+    """
+    lengths = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    ends = np.cumsum(lengths)
+    first = 0
+    while first < len(ends):
+        begun = ends[first] - lengths[first]
+        n = max(1, int(np.searchsorted(ends, begun + most, "right")) - first)
+        yield first, [t or b"" for t in column.slice(first, n).cast(pa.binary()).to_pylist()]
+        first += n
+
+
+def batches(texts: list[bytes], most: int = GROUP_BYTES):
     """(position of the first text, texts) in groups of about `most` bytes; a longer text is a group of its own."""
     held, size, first = [], 0, 0
     for k, t in enumerate(texts):
