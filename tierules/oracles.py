@@ -77,11 +77,11 @@ def rules_cte(net: str, node_attrs, edge_attrs, homophily) -> str:
     trivial = " AND ".join((f'(NOT g.r_{x}_in OR (g.l_{x}_in AND g."l_{x}" = g."r_{x}"))' if x in h else f"NOT g.r_{x}_in") for x in node_attrs)
     htext = _side_text("h", h, "l", lambda x: conflict[x])
     return f"""{_wide(net, node_attrs, edge_attrs)},
-cube AS (SELECT {grouped}, {flags}, count(*) AS c FROM wide GROUP BY CUBE ({grouped})),
-cells AS (SELECT g.*, {_side_text('l', node_attrs)} AS ltext, {_side_text('w', edge_attrs)} AS wtext, {_side_text('r', node_attrs)} AS rtext, {htext} AS htext, {beta} AS n_beta, {trivial} AS trivial
+cube AS MATERIALIZED (SELECT {grouped}, {flags}, count(*) AS c FROM wide GROUP BY CUBE ({grouped})),
+cells AS MATERIALIZED (SELECT g.*, {_side_text('l', node_attrs)} AS ltext, {_side_text('w', edge_attrs)} AS wtext, {_side_text('r', node_attrs)} AS rtext, {htext} AS htext, {beta} AS n_beta, {trivial} AS trivial
   FROM cube g WHERE {valid}),
 total AS (SELECT count(*) AS n FROM wide),
-scored AS (
+scored AS MATERIALIZED (
   SELECT x.*, x.c AS supp, lw.c AS supp_lw, r.c AS supp_r, CASE WHEN x.n_beta = 0 THEN 0 ELSE coalesce(hh.c, 0) END AS heff,
     '(' || x.ltext || ')' || CASE WHEN x.wtext = '' THEN ' -> ' ELSE ' -[' || x.wtext || ']-> ' END || '(' || x.rtext || ')' AS rule
   FROM cells x
