@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tierules.llm.common import materialize
-from tierules.llm.tokens import encoder
+from tierules.llm.tokens import by_ranks, encoder
 
 CAPACITY = 1024
 END_ID = 2
@@ -213,10 +213,10 @@ PIECE_SCHEMA = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 def token_pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
     """One row per piece with the CRC-32 of its ids; the ids themselves stay in the worker."""
-    end = np.asarray([end_id], "<u4").tobytes()
+    end, ranked = np.asarray([end_id], "<u4").tobytes(), by_ranks(path)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(path)
+        enc = encoder(path, ranked)
         for batch in batches:
             doc_ids, rows = batch.column(0).to_pylist(), []
             for doc, ids in zip(doc_ids, enc.ids([t or "" for t in batch.column(1).to_pylist()])):
