@@ -3,10 +3,12 @@
 The normalised windows of the benchmark (13 words, or a whole shorter item) form a sorted hash set that is
 broadcast in blocks of bounded size. An Arrow function hashes the word windows of each document, looks them up,
 verifies each hit against the words of the window and reports the hit positions. A benchmark of more windows than
-fit into one block is scanned block by block and the sparse hits are merged per document.
+fit into one block is scanned block by block and the sparse hits are merged per document; one item is never cut, so a
+block holds at least one item.
 
 Defined results: a null text has no words. An item without words has no window. Documents with no words are clean.
-Repeated rows give repeated results; repeated items count by item_id. Empty tables give zero hits.
+An item without id makes words hit but is no item of the list. Repeated rows give repeated results; repeated items
+count by item_id. Empty tables give zero hits.
 """
 
 from __future__ import annotations
@@ -14,6 +16,7 @@ from __future__ import annotations
 from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -48,7 +51,7 @@ class Index:
             ws = item_words(text)
             n = min(window, len(ws))
             for k in range(len(ws) - n + 1 if n else 0):
-                found[n][b" ".join(ws[k : k + n])].add(str(item_id))
+                found[n][b" ".join(ws[k : k + n])].update(() if item_id is None else (str(item_id),))
         by_length = {}
         for n, sequences in found.items():
             hashed: dict[int, list[tuple[bytes, tuple[str, ...]]]] = defaultdict(list)
@@ -92,7 +95,7 @@ def merge_hits(hits: list[tuple[int, int, tuple[str, ...]]]) -> tuple[list[tuple
 
 
 SCHEMA = "n_words long, spans array<struct<first:long,end:long>>, items array<string>"
-HITS = "struct<n_words:long,spans:array<struct<first:long,end:long>>,items:array<string>>"
+SPANS = "array<struct<first:bigint,end:bigint>>"
 
 
 def _benchmark_blocks(benchmark: DataFrame, block: int) -> Iterator[list[tuple[str, str | None]]]:
@@ -109,31 +112,54 @@ def _benchmark_blocks(benchmark: DataFrame, block: int) -> Iterator[list[tuple[s
 def find_hits(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block: int = BLOCK_WINDOWS, text_col: str = "text") -> DataFrame:
     """docs with n_words, the covered word spans and the items that occur (columns of SCHEMA).
 
-    Columns of docs with these names give way. Beyond one block, each block is a pass of its own over a table in
-    the shared folder, so no worker ever holds more than one block.
+    Columns of docs with these names give way. Beyond one block, rows are numbered in a table in the shared folder and
+    each block is a pass over its texts alone, which writes only the rows that are hit; so no worker ever holds more
+    than one block, and hits are merged by row number.
     """
     spark = docs.sparkSession
     plain = docs.drop("n_words", "spans", "items")
     kept = [c for c in plain.columns if c != "_hits"]
-    found = plain.select(*kept, F.lit(None).cast(HITS).alias("_hits"))
-    for k, items in enumerate(_benchmark_blocks(benchmark, block)):
-        if k:
-            found = materialize(found, "hits")
-        index = spark.sparkContext.broadcast(Index.build(items, window))
-        found = found.select(*kept, _scanner(index)(F.coalesce(F.col(text_col), F.lit("")), "_hits.spans", "_hits.items").alias("_hits"))
-    return found.select(*kept, "_hits.*")
+    indexes = (spark.sparkContext.broadcast(Index.build(items, window)) for items in _benchmark_blocks(benchmark, block))
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    first = next(indexes)
+    second = next(indexes, None)
+    if second is None:
+        return plain.select(*kept, _scanner(first)(text).alias("_hits")).select(*kept, "_hits.*")
+    row = "_row"
+    while row in kept:
+        row += "_"
+    numbered = materialize(plain.select(*kept, F.monotonically_increasing_id().alias(row)), "numbered")
+    scanned = materialize(numbered.select(row, _scanner(first)(text).alias("_hits")).select(row, "_hits.*"), "hits")
+    hits = scanned.where(F.size("spans") > 0).select(row, "spans", "items")
+    for index in chain([second], indexes):
+        found = numbered.select(row, _scanner(index)(text).alias("_hits")).select(row, "_hits.spans", "_hits.items")
+        hits = hits.unionByName(materialize(found.where(F.size("spans") > 0), "hits"))
+        index.unpersist()
+    merged = hits.groupBy(row).agg(F.array_sort(F.flatten(F.collect_list("spans"))).alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+    spans, items = _joined_spans(F.coalesce("spans", F.array().cast(SPANS))), F.coalesce("items", F.array().cast("array<string>"))
+    words_of = scanned.select(row, "n_words")
+    return numbered.join(words_of, row).join(merged, row, "left").select(*kept, "n_words", spans.alias("spans"), items.alias("items"))
+
+
+def _joined_spans(spans):
+    """Sorted spans with those that overlap or touch as one."""
+
+    def add(done, s):
+        last = F.try_element_at(done, F.lit(-1))
+        longer = F.struct(last["first"].alias("first"), F.greatest(last["end"], s["end"]).alias("end"))
+        joined = F.concat(F.slice(done, F.lit(1), F.greatest(F.size(done) - 1, F.lit(0))), F.array(longer))
+        return F.when((F.size(done) > 0) & (s["first"] <= last["end"]), joined).otherwise(F.concat(done, F.array(s)))
+
+    return F.aggregate(spans, F.array().cast(SPANS), add)
 
 
 def _scanner(index):
     @F.pandas_udf(SCHEMA)
-    def scan(parts: Iterator[tuple[pd.Series, pd.Series, pd.Series]]) -> Iterator[pd.DataFrame]:
-        for series, spans, items in parts:
+    def scan(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for series in parts:
             rows = []
-            for first, group in batches([t.encode() for t in series]):
-                for k, (n, hits) in enumerate(index.value.scan(group)):
-                    before, ids = spans.iat[first + k], items.iat[first + k]
-                    if before is not None and len(before):
-                        hits += [(s["first"], s["end"] - s["first"], tuple(ids)) for s in before]
+            for _, group in batches([t.encode() for t in series]):
+                for n, hits in index.value.scan(group):
                     merged, names = merge_hits(hits)
                     rows.append((n, [{"first": a, "end": b} for a, b in merged], names))
             yield pd.DataFrame(rows, columns=["n_words", "spans", "items"])
