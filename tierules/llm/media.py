@@ -1,7 +1,8 @@
 """Media columns: bytes as 8-bit grey PNG images in binary columns, and cosine-transform hashes of images.
 
 Writer and reader are our own: a signature, checked chunks (length, type, data, CRC-32), one zlib stream of
-filtered rows. The reader tests every checksum and undoes all five row filters with numpy. The hash shrinks the
+filtered rows, each row under the one of three filters that suits it best. The reader tests every checksum and undoes
+all five row filters with numpy, many rows at a time. The hash shrinks the
 image to 32 x 32 by block means, takes the 8 x 8 lowest frequencies of its cosine transform and notes which exceed
 their median.
 
@@ -33,17 +34,33 @@ def chunk(kind: bytes, data: bytes) -> bytes:
     return struct.pack(">I", len(data)) + kind + data + struct.pack(">I", zlib.crc32(kind + data))
 
 
-def encode_png(pixels: np.ndarray, level: int = 6, row_filter: int = 0) -> bytes:
-    """An 8-bit grey image; row_filter is 0 (none), 1 (left) or 2 (up)."""
+def _filtered(pixels: np.ndarray, f: int) -> np.ndarray:
+    """Every row under filter f: 0 none, 1 left, 2 up, 3 average, 4 predictor; one byte a pixel."""
+    if f == 0:
+        return pixels
+    h, w = pixels.shape
+    left, up, corner = (np.zeros((h, w), np.int16) for _ in range(3))
+    left[:, 1:], up[1:], corner[1:, 1:] = pixels[:, :-1], pixels[:-1], pixels[:-1, :-1]
+    guess = left if f == 1 else up if f == 2 else (left + up) >> 1 if f == 3 else _predictor(left, up, corner)
+    return (pixels - guess).astype(np.uint8)
+
+
+def _predictor(left: np.ndarray, up: np.ndarray, corner: np.ndarray) -> np.ndarray:
+    pa, pb, pc = abs(up - corner), abs(left - corner), abs(left + up - 2 * corner)
+    return np.where((pa <= pb) & (pa <= pc), left, np.where(pb <= pc, up, corner))
+
+
+def encode_png(pixels: np.ndarray, level: int = 6, row_filters: tuple[int, ...] = (0, 1, 2)) -> bytes:
+    """An 8-bit grey image; each row takes the filter that leaves the smallest sum of absolute signed bytes."""
     h, w = pixels.shape
-    body = pixels
-    if row_filter == 1:
-        body = np.diff(pixels, axis=1, prepend=np.zeros((h, 1), np.uint8))
-    elif row_filter == 2:
-        body = np.diff(pixels, axis=0, prepend=np.zeros((1, w), np.uint8))
     rows = np.empty((h, w + 1), np.uint8)
-    rows[:, 0] = row_filter
-    rows[:, 1:] = body
+    least = np.full(h, np.iinfo(np.int64).max)
+    for f in row_filters:
+        body = _filtered(pixels, f)
+        cost = np.abs(body.view(np.int8).astype(np.int16)).sum(axis=1, dtype=np.int64)
+        better = cost < least
+        rows[better, 0], rows[better, 1:] = f, body[better]
+        least[better] = cost[better]
     return SIGNATURE + chunk(b"IHDR", struct.pack(">IIBBBBB", w, h, 8, 0, 0, 0, 0)) + chunk(b"IDAT", zlib.compress(rows.tobytes(), level)) + chunk(b"IEND", b"")
 
 
@@ -70,46 +87,44 @@ def chunks(data: bytes) -> Iterator[tuple[bytes, bytes]]:
 
 
 def unfilter(rows: np.ndarray, step: int = 1) -> np.ndarray:
-    """Undo the row filters of h x (1 + w) filtered bytes with `step` bytes a pixel."""
+    """Undo the row filters of h x (1 + w) filtered bytes with `step` bytes a pixel.
+
+    Rows of one kind in a row are undone together: running sums for left and up, a diagonal front for the others.
+    """
     kinds, body = rows[:, 0], rows[:, 1:]
     h, w = body.shape
     if (kinds > 4).any():
         raise ValueError("unknown row filter")
-    if not kinds.any():
-        return body.copy()
     out = np.zeros((h, w), np.uint8)
-    above = np.zeros(w, np.uint8)
-    for y in range(h):
-        f = kinds[y]
-        if f == 0:
-            line = body[y]
-        elif f == 1:
-            line = np.cumsum(body[y].reshape(-1, step), axis=0, dtype=np.uint8).reshape(-1)
-        elif f == 2:
-            line = body[y] + above
+    groups = np.where(kinds > 2, 3, kinds)
+    edges = np.append(np.flatnonzero(np.diff(groups, prepend=-1)), h)
+    for lo, hi in zip(edges[:-1].tolist(), edges[1:].tolist()):
+        part, above = body[lo:hi], out[lo - 1] if lo else np.zeros(w, np.uint8)
+        if groups[lo] == 0:
+            out[lo:hi] = part
+        elif groups[lo] == 1:
+            out[lo:hi] = np.cumsum(part.reshape(hi - lo, -1, step), axis=1, dtype=np.uint8).reshape(hi - lo, w)
+        elif groups[lo] == 2:
+            out[lo:hi] = np.cumsum(part, axis=0, dtype=np.uint8) + above
         else:
-            line = _by_pixel(body[y], above, step, int(f))
-        out[y] = line
-        above = out[y]
+            out[lo:hi] = _by_front(part, above, kinds[lo:hi], step)
     return out
 
 
-def _by_pixel(line: np.ndarray, above: np.ndarray, step: int, f: int) -> np.ndarray:
-    """Average and predictor rows: each pixel needs the one left of it, so pixels go in order, channels together."""
-    src, up = line.reshape(-1, step).astype(np.int16), above.reshape(-1, step).astype(np.int16)
-    out = np.zeros_like(src)
-    left = corner = np.zeros(step, np.int16)
-    for x in range(len(src)):
-        b = up[x]
-        if f == 3:
-            guess = (left + b) >> 1
-        else:
-            pa, pb, pc = abs(b - corner), abs(left - corner), abs(left + b - 2 * corner)
-            guess = np.where((pa <= pb) & (pa <= pc), left, np.where(pb <= pc, b, corner))
-        left = (src[x] + guess) & 255
-        corner = b
-        out[x] = left
-    return out.reshape(-1).astype(np.uint8)
+def _by_front(part: np.ndarray, above: np.ndarray, kinds: np.ndarray, step: int) -> np.ndarray:
+    """Average and predictor rows: a pixel needs those left of it and above, so pixels go diagonal by diagonal."""
+    h, w = part.shape[0], part.shape[1] // step
+    done = np.zeros((h + 1, w + 1, step), np.int16)
+    done[0, 1:] = above.reshape(w, step)
+    src = part.reshape(h, w, step).astype(np.int16)
+    mean = (kinds == 3)[:, None]
+    for d in range(h + w - 1):
+        y = np.arange(max(0, d - w + 1), min(h, d + 1))
+        x = d - y
+        left, up, corner = done[y + 1, x], done[y, x + 1], done[y, x]
+        guess = np.where(mean[y], (left + up) >> 1, _predictor(left, up, corner))
+        done[y + 1, x + 1] = (src[y, x] + guess) & 255
+    return done[1:, 1:].reshape(h, w * step).astype(np.uint8)
 
 
 def decode_png(data: bytes) -> np.ndarray:
