@@ -3,9 +3,12 @@
 A response record is read from its bytes, its block and payload digests are tested, and two records come out that
 refer to it: `metadata` (the source's headers that matter, sizes, detected title and language) and `conversion` (the
 page's text). Both keep the target URI and date of the source, carry WARC-Refers-To with its record id, the source's
-digests, and ids and digests of their own. Record ids are name-based, so a second run gives the same records.
+digests, and ids and digests of their own. Record ids are name-based (a response's from page id, url and payload
+digest), so a second run gives the same records and pages that differ never share one.
 
-Readers and writers: a WARC file is a sequence of records, each of them alone in a gzip member or plain.
+Readers and writers: a WARC file is a sequence of records, each of them alone in a gzip member or plain. Files are
+written by Spark's text writer, so they are committed like any other output and may lie in any store. Readers work
+through a file member by member and hold one record at a time beside the stored bytes.
 
 Defined results: a null record or one that is no response gives nothing. A damaged record (cut off, bad header,
 digest that doesn't match) gives one metadata record that names the fault, and no conversion. Null url, html and ids
@@ -20,15 +23,20 @@ import hashlib
 import html as entities
 import re
 import uuid
+import zlib
 from collections.abc import Iterator
+from itertools import islice
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 VERSION = "WARC/1.1"
 NAMESPACE = uuid.UUID("6f1d0c5e-4b52-5f0e-9a51-2f6c1f6f8a11")
 DATE = "2024-01-01T00:00:00Z"
+READ_BYTES, HEADER_BYTES = 1 << 20, 1 << 16
+EMPTY_MEMBER = gzip.compress(b"", mtime=0)
 
 _BREAK = re.compile(r"</?(?:p|div|h[1-6]|li|ul|ol|dl|dt|dd|br|hr|tr|td|th|table|section|article|aside|header|footer|nav|main|form|blockquote|pre|figure|figcaption|address|title|option)\b[^>]*>", re.I)
 _DROP = re.compile(r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|title)\b[^>]*>.*?(?:</\1\s*>|\Z)|<head\b[^>]*>.*?</head\s*>", re.I | re.S)
@@ -101,7 +109,7 @@ def response(name: str, url: str | None, page: str | None, date: str = DATE) ->
     block = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(payload) + payload
     return build_record(
         [
-            ("WARC-Type", "response"), ("WARC-Record-ID", record_id("response", name, url or "")), ("WARC-Date", date), ("WARC-Target-URI", url or ""),
+            ("WARC-Type", "response"), ("WARC-Record-ID", record_id("response", name, url or "", digest(payload))), ("WARC-Date", date), ("WARC-Target-URI", url or ""),
             ("WARC-Payload-Digest", digest(payload)), ("WARC-Block-Digest", digest(block)), ("Content-Type", "application/http; msgtype=response"),
         ],
         block,
@@ -182,38 +190,87 @@ def derivatives(records: DataFrame, col: str = "warc") -> DataFrame:
 
 
 def split_file(data: bytes) -> Iterator[bytes]:
-    """The records of a WARC file, plain or with a gzip member per record."""
-    if data[:2] == b"\x1f\x8b":
-        data = gzip.decompress(data)
-    at = 0
-    while at < len(data):
-        _, _, after = parse_record(data, at)
-        yield data[at:after]
-        at = after
-
-
-def read_warc(spark: SparkSession, path: str) -> DataFrame:
+    """The records of a WARC file, plain or compressed, in one gzip member or many; one record is held at a time."""
+    if data[:2] != b"\x1f\x8b":
+        at = 0
+        while at < len(data):
+            _, _, after = parse_record(data, at)
+            yield data[at:after]
+            at = after
+        return
+    held = bytearray()
+    for part in inflated(data):
+        held += part
+        while (size := whole_record(held)) is not None:
+            yield bytes(held[:size])
+            del held[:size]
+    if held.strip():
+        yield bytes(held)
+
+
+def inflated(data: bytes) -> Iterator[bytes]:
+    """The content of all gzip members of data, about READ_BYTES at a time."""
+    view = rest = memoryview(data)
+    while len(rest):
+        member, fed = zlib.decompressobj(wbits=31), b""
+        while not member.eof:
+            if not len(fed) and not len(rest):
+                yield member.flush()
+                if not member.eof:
+                    raise ValueError("a gzip member is cut off")
+                break
+            if not len(fed):
+                fed, rest = rest[:READ_BYTES], rest[READ_BYTES:]
+            yield member.decompress(fed, READ_BYTES)
+            fed = member.unconsumed_tail
+        rest = view[len(view) - len(rest) - len(member.unused_data) :]
+
+
+def whole_record(held: bytearray) -> int | None:
+    """Bytes of the record that held begins with, None while it isn't complete."""
+    end = held.find(b"\r\n\r\n", 0, HEADER_BYTES)
+    if end < 0:
+        return None
+    length = re.search(rb"\r\ncontent-length:[ \t]*([0-9]+)", bytes(held[:end]), re.I)
+    size = end + 4 + (int(length[1]) if length else 0) + 4
+    return size if len(held) >= size else None
+
+
+def read_warc(spark: SparkSession, path: str, batch: int = 256) -> DataFrame:
     """(path, warc): a row per record of all files under path."""
 
-    @F.pandas_udf("array<binary>")
-    def cut(contents: pd.Series) -> pd.Series:
-        return pd.Series([list(split_file(c)) for c in contents], dtype=object)
+    def cut(parts: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in parts:
+            for k in range(part.num_rows):
+                name, records = part.column(0).slice(k, 1).to_pylist()[0], split_file(part.column(1)[k].as_py())
+                while group := list(islice(records, batch)):
+                    yield pa.RecordBatch.from_arrays([pa.array([name] * len(group), pa.string()), pa.array(group, pa.binary())], ["path", "warc"])
 
-    files = spark.read.format("binaryFile").load(path).select("path", "content")
-    return files.select("path", F.explode(cut("content")).alias("warc"))
+    return spark.read.format("binaryFile").load(path).select("path", "content").mapInArrow(cut, "path string, warc binary")
 
 
-def write_warc(records: DataFrame, path: str, col: str = "record", key: str = "record_id", parts: int = 64) -> DataFrame:
-    """Each record as a gzip member, in `parts` groups of rows under path; returns what was written.
+def write_warc(records: DataFrame, path: str, col: str = "record", parts: int | None = None) -> None:
+    """.warc.gz files under path: a gzip member a record, and behind each an empty member, which readers pass over.
 
-    A group is a Parquet row per record, (part, place, member): joining a part's members in order of place is a
-    .warc.gz file, and no task holds more than a batch of records.
+    The empty member is the line end of Spark's text writer, so no task holds more than a batch of records. Null
+    records are left out; `parts`, if given, is the number of files.
     """
 
     @F.pandas_udf("binary")
     def member(data: pd.Series) -> pd.Series:
         return pd.Series([gzip.compress(x, mtime=0) for x in data], dtype=object)
 
-    rows = records.where(F.col(col).isNotNull()).select(F.pmod(F.xxhash64(key), F.lit(parts)).cast("int").alias("part"), F.col(key).alias("place"), member(F.col(col)).alias("member"))
-    rows.write.partitionBy("part").parquet(path)
-    return records.sparkSession.read.parquet(path)
+    rows = records.where(F.col(col).isNotNull()).select(member(F.col(col)).cast("string").alias("value"))
+    rows = rows if parts is None else rows.repartition(parts)
+    rows.write.option("encoding", "ISO-8859-1").option("lineSep", EMPTY_MEMBER.decode("latin-1")).text(path)
+
+
+def read_written(spark: SparkSession, path: str) -> DataFrame:
+    """(warc) of files made by write_warc(); Spark splits them at the empty members, so large files are read in parallel."""
+
+    @F.pandas_udf("binary")
+    def plain(data: pd.Series) -> pd.Series:
+        return pd.Series([gzip.decompress(x) for x in data], dtype=object)
+
+    lines = spark.read.option("encoding", "ISO-8859-1").option("lineSep", EMPTY_MEMBER.decode("latin-1")).text(path)
+    return lines.select(plain(F.col("value").cast("binary")).alias("warc"))
