@@ -11,7 +11,7 @@ A trained model is linear all the way from n-gram to logit, so scoring needs one
 a MB) is what goes to the workers. A document's score is the softmax of its most toxic window, over its whole text.
 
 Training takes a bounded, documented sample of labelled rows (`most_positive`, `most_negative`; the rows with the
-smallest hashes of doc_id). Only the text is an input of a score.
+smallest hashes of doc_id; `most_bytes` of text in all). Only the text is an input of a score.
 
 Defined results: null and empty texts have no words and get the score of the bias alone. Without any labelled rows
 every score is 0. Repeated rows score alike; labels that disagree on a doc_id all count. An empty table gives an
@@ -25,7 +25,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierules.llm.wordhash import Words, batches, byte_class, mix, words
@@ -38,7 +38,8 @@ DIM = 6
 THRESHOLD = 0.7
 LEAST_WORDS = 6
 FLOOR = 1e-6
-MOST_POSITIVE, MOST_NEGATIVE = 1500, 3000
+VOCABULARY_STEP = 1 << 13
+MOST_POSITIVE, MOST_NEGATIVE, MOST_BYTES = 1500, 3000, 32 << 20
 
 #: letters: a-z and every byte of a longer UTF-8 sequence
 LETTERS = byte_class(bytes([*range(0x00, 0x61), *range(0x7B, 0x80)]))
@@ -118,6 +119,18 @@ def window_max(values: np.ndarray, first: np.ndarray, window: int) -> tuple[np.n
     return best, where
 
 
+def gathered_sums(rows: np.ndarray, index: np.ndarray, starts: np.ndarray, most: int = 1 << 18) -> np.ndarray:
+    """Sums of rows[index] from each start to the next one, with about `most` gathered rows at a time."""
+    out = np.empty((len(starts), rows.shape[1]), rows.dtype)
+    ends = np.append(starts, len(index))
+    a = 0
+    while a < len(starts):
+        b = max(a + 1, int(np.searchsorted(ends, ends[a] + most, "right")) - 1)
+        out[a:b] = np.add.reduceat(rows[index[ends[a] : ends[b]]], starts[a:b] - ends[a], axis=0)
+        a = b
+    return out
+
+
 def train(texts: list[str], labels: list[int], windows: tuple[int, ...] = WINDOWS, epochs: int = 30, seed: int = 7) -> Model:
     """Fit on whole texts with one label each."""
     y_doc = np.asarray(labels, np.int64)
@@ -129,7 +142,7 @@ def train(texts: list[str], labels: list[int], windows: tuple[int, ...] = WINDOW
     seen: dict[int, int] = {}
     spelled: list[bytes] = []
     parts, sizes = [], []
-    for _, group in batches(texts, 1 << 20):
+    for _, group in batches(texts):
         w = letters(group)
         hashes, one, back = np.unique(w.hashes, return_index=True, return_inverse=True)
         raw = w.data.tobytes()
@@ -144,19 +157,31 @@ def train(texts: list[str], labels: list[int], windows: tuple[int, ...] = WINDOW
     word_of, n = np.concatenate(parts), np.concatenate(sizes)
     first = np.append(0, np.cumsum(n))
     del seen, parts
-    vocabulary = words([b" ".join(spelled)], LETTERS)
     if not len(spelled):
         return Model(np.zeros(BUCKETS, np.float32), 0.0)
-    owner, bucket = [], []
-    for b, _, count in grams(vocabulary):
-        owner.append(np.repeat(np.arange(len(spelled), dtype=np.int32), count))
-        bucket.append(b.astype(np.int32))
-    owner, bucket = np.concatenate(owner), np.concatenate(bucket)
-    order = np.argsort(owner, kind="stable")
-    owner, bucket = owner[order], bucket[order]
+    # the grams' buckets word by word; some thousand words at a time to bound memory
+    times = np.bincount(word_of, minlength=len(spelled))
+    steps = [slice(k, min(k + VOCABULARY_STEP, len(spelled))) for k in range(0, len(spelled), VOCABULARY_STEP)]
+    buckets, per_word, seen_grams = [], [], np.zeros(BUCKETS)
+    for step in steps:
+        some = spelled[step]
+        of_word, of_gram = [], []
+        for b, _, count in grams(words([b" ".join(some)], LETTERS)):
+            of_word.append(np.repeat(np.arange(len(some)), count))
+            of_gram.append(b)
+        of_word, of_gram = np.concatenate(of_word), np.concatenate(of_gram)
+        seen_grams += np.bincount(of_gram, weights=times[step][of_word], minlength=BUCKETS)
+        buckets.append(of_gram[np.argsort(of_word, kind="stable")].astype(np.int32))
+        per_word.append(np.bincount(of_word, minlength=len(some)))
+    bucket, gram_first = np.concatenate(buckets), np.append(0, np.cumsum(np.concatenate(per_word)))
+    del spelled, buckets, of_word, of_gram
     # grams of fewer than LEAST_WORDS occurrences in the sample can't be told from chance; they stay at zero
-    known = np.bincount(bucket, weights=np.bincount(word_of, minlength=len(spelled))[owner], minlength=BUCKETS) >= LEAST_WORDS
-    gram_first = np.searchsorted(owner, np.arange(len(spelled) + 1))
+    known = seen_grams >= LEAST_WORDS
+
+    def by_word(flat: np.ndarray) -> np.ndarray:
+        """The mean of flat over the grams of each word."""
+        parts = [np.add.reduceat(flat[bucket[gram_first[s.start] : gram_first[s.stop]]], gram_first[s] - gram_first[s.start]) for s in steps]
+        return np.concatenate(parts) / np.diff(gram_first)
 
     # grams that training never meets stay at zero and so say nothing
     embed = np.zeros((BUCKETS, DIM), np.float32)
@@ -195,10 +220,11 @@ def train(texts: list[str], labels: list[int], windows: tuple[int, ...] = WINDOW
         token_first = np.searchsorted(token[by_token], np.arange(len(used)))
         by_gram = np.argsort(grams_used, kind="stable")
         live, live_first = np.unique(grams_used[by_gram], return_index=True)
-        word_of_gram = np.repeat(np.arange(len(used)), counts)[by_gram]
+        word_of_gram = np.repeat(np.arange(len(used), dtype=np.int32), counts)[by_gram]
+        del pick, by_gram
         weight = np.where(y == 1, 0.5 / max((y == 1).sum(), 1), 0.5 / max((y == 0).sum(), 1)).astype(np.float32)
         for _ in range(epochs):
-            vec = np.add.reduceat(embed[grams_used], word_first, axis=0) / counts[:, None].astype(np.float32)
+            vec = gathered_sums(embed, grams_used, word_first) / counts[:, None].astype(np.float32)
             doc = np.add.reduceat(vec[token], inst_first[:-1], axis=0) / size[:, None].astype(np.float32)
             z = doc @ head + bias
             z -= z.max(axis=1, keepdims=True)
@@ -209,7 +235,7 @@ def train(texts: list[str], labels: list[int], windows: tuple[int, ...] = WINDOW
             g_head, g_bias = doc.T @ p, p.sum(axis=0)
             g_doc = (p @ head.T) / size[:, None].astype(np.float32)
             g_vec = np.add.reduceat(g_doc[inst_of[by_token]], token_first, axis=0) / counts[:, None].astype(np.float32)
-            g_embed = np.add.reduceat(g_vec[word_of_gram], live_first, axis=0)
+            g_embed = gathered_sums(g_vec, word_of_gram, live_first)
             g_embed[~known[live]] = 0
             step += 1
             pace = 0.05 * (1 - 0.9 * step / (len(windows) * epochs))
@@ -219,8 +245,7 @@ def train(texts: list[str], labels: list[int], windows: tuple[int, ...] = WINDOW
                 part[rows] -= pace * (m[rows] / (1 - 0.9**step)) / (np.sqrt(v[rows] / (1 - 0.99**step)) + FLOOR)
         toward = head[:, 1] - head[:, 0]
         flat = (embed @ toward).astype(np.float64)
-        by_word = np.add.reduceat(flat[bucket], gram_first[:-1]) / np.diff(gram_first)
-        best, where = window_max(by_word[word_of], first, windows[min(r + 1, len(windows) - 1)])
+        best, where = window_max(by_word(flat)[word_of], first, windows[min(r + 1, len(windows) - 1)])
     model = Model((embed @ toward).astype(np.float32), 0.0, windows[-1])
     return _calibrate(model, best[usable], y_doc[usable])
 
@@ -246,16 +271,25 @@ def held_out(doc_id):
     return F.coalesce(F.crc32(F.col(doc_id).cast("string")) % 3 == 1, F.lit(False))
 
 
-def training_sample(docs: DataFrame, labels: DataFrame, most_positive: int = MOST_POSITIVE, most_negative: int = MOST_NEGATIVE) -> tuple[list[str], list[int]]:
-    """Whole texts and labels of a bounded sample; only its ids and then its rows come to the driver."""
+def training_sample(
+    docs: DataFrame, labels: DataFrame, most_positive: int = MOST_POSITIVE, most_negative: int = MOST_NEGATIVE, most_bytes: int = MOST_BYTES
+) -> tuple[list[str], list[int]]:
+    """Whole texts and labels of a sample bounded in rows and bytes; only its ids and then its rows come to the driver.
+
+    Rows go in by the hash of doc_id, those of more than a hundredth of most_bytes last, while the bytes last.
+    """
     marked = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~held_out("doc_id")).select(F.col("doc_id").alias("label_id"), F.col("toxic").cast("int").alias("label"))
     ids = None
     for label, most in ((1, most_positive), (0, most_negative)):
         part = marked.where(F.col("label") == label).orderBy(F.xxhash64("label_id"), "label_id").limit(most)
         ids = part if ids is None else ids.unionByName(part)
-    chosen = docs.select("doc_id", F.col("text").alias("sample_text")).join(F.broadcast(ids), F.col("doc_id") == F.col("label_id"))
-    # a doc_id that repeats without bound still gives a bounded sample
-    rows = chosen.where(F.col("sample_text").isNotNull()).orderBy("doc_id", F.xxhash64("sample_text")).limit(most_positive + most_negative).select("sample_text", "label").collect()
+    chosen = docs.select("doc_id", F.col("text").alias("sample_text")).join(F.broadcast(ids), F.col("doc_id") == F.col("label_id")).where(F.col("sample_text").isNotNull())
+    size = F.octet_length("sample_text")
+    order = (size > most_bytes // 100, F.xxhash64("doc_id"), F.xxhash64("sample_text"))
+    # a doc_id that repeats without bound still gives a bounded sample; the window has at most its rows
+    sized = chosen.select("label", "sample_text", size.alias("size"), F.struct(*order).alias("place")).orderBy("place").limit(most_positive + most_negative)
+    taken = sized.withColumn("sum", F.sum("size").over(Window.partitionBy(F.lit(0)).orderBy("place").rowsBetween(Window.unboundedPreceding, 0)))
+    rows = taken.where(F.col("sum") <= most_bytes).select("sample_text", "label").collect()
     return [r["sample_text"] for r in rows], [r["label"] for r in rows]
 
 
@@ -272,7 +306,7 @@ def score(docs: DataFrame, model: Model, text_col: str = "text", out: str = "sco
         for texts in parts:
             got = np.zeros(len(texts))
             values = texts.tolist()
-            for first, group in batches(values, 1 << 20):
+            for first, group in batches(values):
                 got[first : first + len(group)] = sent.value.scores(group)
             yield pd.Series(got)
 
