@@ -19,7 +19,9 @@ Kinds (tested in this order where shapes overlap):
            before an address, a date, an ssn or another number of the form 555 555-5555, which itself ends with its digits
   ipv4     four octets up to 255
   date     YYYY-MM-DD, DD.MM.YYYY or MM/DD/YYYY that exist, 1900 to 2099
-Finds that fail validation are searched for the other shapes; what then still fails stays as it is. Where a number has
+All shapes are of bounded length (an address has at most 64 characters before its @ and 126 labels behind it), so a
+scan takes time in proportion to its text. Finds that fail validation are searched for the other shapes; what then
+still fails stays as it is. Where a number has
 no definite end (+49 30 1234 2019) digits that can belong to it are taken as its own, up to 15.
 
 Defined results: a null text stays null, with zero finds. Empty texts stay empty. Repeated rows give repeated
@@ -28,15 +30,18 @@ results. An empty table gives an empty table. Other columns pass through.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 ROUNDS = 10
+#: the session setting that holds a deployment's key
+KEY_SETTING = "spark.tierules.pseudonym.key"
 KINDS = ("email", "iban", "card", "ssn", "phone", "ipv4", "date")
 
 # The shapes.
 SHAPES = {
-    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)*\.[A-Za-z]{2,}",
+    # as long as addresses may be: 64 before the @, labels of 63, 126 of them
+    "email": r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}+@(?:[A-Za-z0-9-]{1,63}+\.){1,126}[A-Za-z]{2,63}",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]){11,30}(?![A-Za-z0-9])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
     "date": r"(?<![0-9./-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{2}\.[0-9]{2}\.[0-9]{4}|[0-9]{2}/[0-9]{2}/[0-9]{4})(?![0-9/-]|\.[0-9])",
@@ -76,13 +81,18 @@ _NUMBERS_BUT_CARDS = _any_of(SHAPES["ssn"], SHAPES["date"], SHAPES["ipv4"], _TEN
 SCAN_NUMBERS = f"{_NUMBERS}|{SHAPES['iban']}"
 SCAN = f"{SHAPES['email']}|{SCAN_NUMBERS}"
 #: what each number shape contains; texts without it or an @ are not scanned further
-GATE = r"[0-9(][0-9 ()./-]{4}[0-9 ()./-]*[0-9]|[A-Z]{2}[0-9]{2}"
+GATE = r"[0-9](?:[ ()./-]{0,3}[0-9]){7}|[0-9]\.[0-9]{1,3}\.[0-9]|[A-Z]{2}[0-9]{2}"
 
 FIRST_DAY = "1900-01-01"
 DAYS = 73049  # 1900-01-01 to 2099-12-31
 DAY_RADIX = (17, 4297)  # their product is DAYS
 
 
+def session_key(spark: SparkSession) -> str:
+    """The key that the session names; without one, a public stand-in that links equal values but protects nothing."""
+    return spark.conf.get(KEY_SETTING, "public stand-in")
+
+
 def _chars(s: Column) -> Column:
     return F.filter(F.split(s, ""), lambda c: c != "")
 
