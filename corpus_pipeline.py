@@ -11,7 +11,6 @@ from pyspark.sql import functions as F
 
 from tierules.llm import decontam, neardup, packing, pii, tokens, toxicity
 from tierules.llm.common import materialize, ship_package, table
-from tierules.llm.queries import PII_KEY
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -35,7 +34,7 @@ def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def pseudonymize_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, with personal data replaced by pseudonyms of the same format."""
-    changed = pii.pseudonymize(docs, PII_KEY)
+    changed = pii.pseudonymize(docs, pii.session_key(spark))
     if "n_chars" in docs.columns:
         kind = docs.schema["n_chars"].dataType
         changed = changed.withColumn("n_chars", F.coalesce(F.length("text").cast(kind), F.col("n_chars")))
@@ -56,7 +55,8 @@ STAGES = [
     ("packing", pack),
 ]
 
-# A trained model, keyed permutations and a tokenizer can't be told in SQL; tests/llm hold run() against brute force.
+# A trained model, keyed permutations and a tokenizer can't be told in SQL; tests/llm/test_pipeline.py holds run()
+# against a brute-force version on a small corpus.
 ORACLE_SQL = None
 
 
