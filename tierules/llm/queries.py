@@ -51,13 +51,9 @@ def op6_warc_derivatives(spark: SparkSession, sf_dir: str) -> DataFrame:
     return made.select("page_id", "record_type", "record_id", "refers_to", "target_uri", "payload_digest", F.octet_length("record").cast("long").alias("n_bytes"), F.sha2("record", 256).alias("record_sha256"))
 
 
-#: production key of the pseudonyms; a deployment passes its own
-PII_KEY = "tierules-pseudonyms"
-
-
 def op8_pii_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    done = pii.pseudonymize(docs, PII_KEY, found_col="kinds")
+    done = pii.pseudonymize(docs, pii.session_key(spark), found_col="kinds")
 
     def count(name: str):
         return F.size(F.filter("kinds", lambda k: k == F.lit(name))).cast("long").alias(f"n_{name}")
