@@ -39,9 +39,10 @@ ENTROPY = {"entropy_hex": (32, 3.0), "entropy_base64": (24, 4.0), "entropy_singl
 SINGLE = re.compile(r"(?<![A-Za-z0-9])(?=[A-Z]*[0-9]|[a-z]*[0-9])(?=[0-9]*[A-Za-z])(?:[A-Z0-9]{20,}|[a-z0-9]{20,})(?![A-Za-z0-9])")
 ALLOW = (
     re.compile(r"[0-9A-Fa-f]{8}-[0-9A-Fa-f]{4}-[0-9A-Fa-f]{4}-[0-9A-Fa-f]{4}-[0-9A-Fa-f]{12}"),
-    re.compile(r"[+=_/-]*[0-9]+(?:[+=_/-]+[0-9]*)*"),
-    re.compile(r"(?:/?[A-Za-z]?[a-z]+(?:[-_/=+]+|$))+"),
-    re.compile(r"(?:[A-Z]+(?:[-_/=+]+|$))+"),
+    re.compile(r"[+=_/-]*+[0-9][0-9+=_/-]*"),
+    # each part can match in one way only, so a long slug takes one pass
+    re.compile(r"/?(?:[A-Z]?[a-z]++(?:[-_/=+]++|$))++"),
+    re.compile(r"(?:[A-Z]++(?:[-_/=+]++|$))++"),
 )
 _HEX_ONLY = re.compile(r"[0-9A-Fa-f]+")
 
