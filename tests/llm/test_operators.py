@@ -1,8 +1,10 @@
 """The corpus operators against brute force, round trips and held-out accuracy, on small awkward tables."""
 
 import gzip
+import hashlib
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -171,10 +173,35 @@ def test_near_duplicates_equal_brute_force(spark):
     assert neardup.find(empty(spark)).collect() == []
 
 
+def test_rows_without_id_and_repeated_ids_are_judged_by_their_texts(spark):
+    rng = random.Random(8)
+    a, b, c = (invented(rng, 60) for _ in range(3))
+    rows = [(7, a, 0), (7, b, 1), (None, c, 2), (None, c, 3), (None, a + " more", 4), (9, "", 5), (9, "", 6), (None, "", 7), (None, None, 8), (3, b + " end", 9)]
+    left = {r["number"] for r in neardup.deduplicate(spark.createDataFrame(rows, "doc_id long, text string, number int")).collect()}
+    assert left - {2, 3, 5, 6} == {0, 7, 8, 9} and len(left & {2, 3}) == 1 and len(left & {5, 6}) == 1
+    found = neardup.find(spark.createDataFrame(rows, "doc_id long, text string, number int")).collect()
+    assert len(found) == len(rows) and all((r["component_id"], r["kept"]) == (None, False) for r in found if r["doc_id"] is None)
+
+
+def test_members_of_long_lists_in_other_components_link(spark):
+    # documents that mix long common passages: many share rare values without being near copies of each other
+    rng = random.Random(21)
+    passages = [invented(rng, 40) for _ in range(6)]
+    texts = []
+    for i in range(150):
+        picked = rng.sample(passages, 4)
+        if rng.random() < 0.5:
+            picked = sorted(picked)
+        texts.append(" ".join([*picked, invented(rng, rng.randint(0, 25))]))
+    sets, label = brute_components(texts)
+    got = {r["doc_id"]: r["component_id"] for r in neardup.find(frame(spark, texts, extra=False)).collect()}
+    assert {i: got[i] for i in range(len(texts))} == dict(enumerate(label)) and 1 < len(set(label)) < len(texts)
+
+
 def test_contamination_equals_brute_force(spark):
     rng = random.Random(2)
-    items = [("a", invented(rng, 30)), ("b", "Short item here"), ("c", None), ("d", "..."), ("b2", "short ITEM, here")]
-    texts = AWKWARD + [invented(rng, 20) + " " + " ".join(items[0][1].split()[4:24]).upper() + "! " + invented(rng, 5), "x short item-here y", invented(rng, 40)]
+    items = [("a", invented(rng, 30)), ("b", "Short item here"), ("c", None), ("d", "..."), ("b2", "short ITEM, here"), (None, "no name here"), ("e", invented(rng, 13))]
+    texts = AWKWARD + [invented(rng, 20) + " " + " ".join(items[0][1].split()[4:24]).upper() + "! " + invented(rng, 5), "x short item-here y", invented(rng, 40), "a no name here b", items[6][1] + " " + " ".join(items[0][1].split()[2:17])]
     bench = spark.createDataFrame(items, "item_id string, text string")
 
     def words(t):
@@ -185,8 +212,8 @@ def test_contamination_equals_brute_force(spark):
         w = words(t)
         n = min(13, len(w))
         for k in range(len(w) - n + 1 if n else 0):
-            windows.setdefault(tuple(w[k : k + n]), set()).add(name)
-    for block in (decontam.BLOCK_WINDOWS, 60):
+            windows.setdefault(tuple(w[k : k + n]), set()).update({name} - {None})
+    for block in (decontam.BLOCK_WINDOWS, 60, 20):
         for r in decontam.decide(decontam.find_hits(frame(spark, texts), bench, block=block)).collect():
             w = words(texts[r["doc_id"]])
             hit, names = set(), set()
@@ -207,8 +234,8 @@ def test_png_round_trip_and_damage():
     rng = np.random.default_rng(0)
     for shape in ((1, 576), (7, 576), (40, 33)):
         pixels = rng.integers(0, 256, shape, dtype=np.uint8)
-        for f in (0, 1, 2):
-            assert (media.decode_png(media.encode_png(pixels, row_filter=f)) == pixels).all()
+        for kinds in ((0,), (1,), (2,), (3,), (4,), (0, 1, 2), (0, 1, 2, 3, 4)):
+            assert (media.decode_png(media.encode_png(pixels, row_filters=kinds)) == pixels).all()
     data = bytearray(media.encode_png(np.zeros((2, 576), np.uint8)))
     data[45] ^= 1
     with pytest.raises(ValueError):
@@ -232,15 +259,37 @@ def test_all_row_filters():
 
 
 def test_media_columns(spark):
-    rows = {r["doc_id"]: r for r in media.read_media(media.store_text(frame(spark, AWKWARD))).collect()}
-    for i, t in enumerate(AWKWARD):
+    texts = AWKWARD + ["plain words " * 500, "ab" * 90_000]
+    rows = {r["doc_id"]: r for r in media.read_media(media.store_text(frame(spark, texts))).collect()}
+    for i, t in enumerate(texts):
         raw = (t or "").encode()
         payload = raw + b"\xff" * (-len(raw) % 576 or (576 if not raw else 0))
-        assert (rows[i]["payload_bytes"], rows[i]["tail_crc32"]) == (len(payload), zlib.crc32(payload[-32:]))
-        assert media.decode_png(bytes(rows[i]["media"])).tobytes() == payload
+        r, stored = rows[i], bytes(rows[i]["media"])
+        assert (r["payload_bytes"], r["tail_crc32"], r["payload_sha256"]) == (len(payload), zlib.crc32(payload[-32:]), hashlib.sha256(payload).hexdigest())
+        assert (r["media_bytes"], r["media_sha256"]) == (len(stored), hashlib.sha256(stored).hexdigest())
+        assert media.decode_png(stored).tobytes() == payload
+        assert r["feature"] == cosine_hash_by_sums(np.frombuffer(payload, np.uint8).reshape(-1, 576))
+    kinds = {k for r in rows.values() for k in np.frombuffer(zlib.decompress(b"".join(c for n, c in media.chunks(bytes(r["media"])) if n == b"IDAT")), np.uint8)[::577]}
+    assert kinds & {1, 2, 3, 4}
     assert rows[0]["feature"] == rows[1]["feature"]
     bad = spark.createDataFrame([(1, b"no"), (2, None)], "id int, media binary")
     assert [r["feature"] for r in media.read_media(bad, on_error="null").collect()] == [None, None]
+    assert media.read_media(media.store_text(empty(spark))).collect() == []
+
+
+def cosine_hash_by_sums(pixels):
+    """The hash from its definition: block means, cosine sums, median of all frequencies but the mean."""
+    h, w = pixels.shape
+
+    def span(k, n):
+        return (k * n // 32, (k + 1) * n // 32) if n >= 32 else (k * n // 32, k * n // 32 + 1)
+
+    small = [[float(pixels[slice(*span(y, h)), slice(*span(x, w))].mean()) for x in range(32)] for y in range(32)]
+    wave = [[np.cos(np.pi * (2 * n + 1) * k / 64) for n in range(32)] for k in range(8)]
+    rows = [[sum(small[y][x] * wave[v][x] for x in range(32)) for v in range(8)] for y in range(32)]
+    low = [round(sum(rows[y][v] * wave[u][y] for y in range(32)), 6) for u in range(8) for v in range(8)]
+    middle = float(np.median(low[1:]))
+    return f"{int(''.join('1' if x > middle else '0' for x in low), 2):016x}"
 
 
 def test_warc_derivatives(spark):
@@ -257,6 +306,29 @@ def test_warc_derivatives(spark):
     assert len(list(warc.split_file(gzip.compress(two)))) == 2
 
 
+def test_warc_ids_tell_pages_apart():
+    ids = {warc.first(warc.parse_record(warc.response("1", "u", x))[0], "WARC-Record-ID") for x in ("a", "b", "a", None)}
+    assert len(ids) == 3
+
+
+def test_warc_files_round_trip(spark, tmp_path):
+    rng = random.Random(12)
+    pages = [(i, f"http://a.example/{i}", bytes(rng.choices(range(32, 127), k=rng.choice([0, 10, 3000]))).decode()) for i in range(40)] + [(40, "é", "日本 " * 1000), (41, None, None)]
+    made = warc.derivatives(warc.responses(spark.createDataFrame(pages, "page_id long, url string, html string")))
+    want = sorted(bytes(r["record"]) for r in made.collect())
+    warc.write_warc(made, f"{tmp_path}/out", parts=3)
+    files = sorted((tmp_path / "out").glob("part-*"))
+    assert len(files) == 3 and sorted(r for f in files for r in warc.split_file(f.read_bytes())) == want
+    assert all(gzip.decompress(f.read_bytes()).startswith(b"WARC/1.1") for f in files)
+    assert sorted(bytes(r["warc"]) for r in warc.read_written(spark, f"{tmp_path}/out").collect()) == want
+    assert sorted(bytes(r["warc"]) for r in warc.read_warc(spark, f"{tmp_path}/out", batch=7).collect()) == want
+    whole = gzip.compress(b"".join(want))
+    assert list(warc.split_file(whole)) == want
+    with pytest.raises(ValueError):
+        list(warc.split_file(whole[:-20]))
+    assert warc.derivatives(warc.responses(spark.createDataFrame([], "page_id long, url string, html string"))).collect() == []
+
+
 def test_toxicity_learns_subwords(spark):
     rng = random.Random(4)
     bad = ["horridfool", "vilescum", "dumbtrash"]
@@ -380,6 +452,136 @@ def test_headings_beside_the_container_stay():
     assert wrappers.main_text(f"<body><h1>Site</h1><article><p>{long}</p></article></body>") == long.strip()
 
 
+def test_only_alignment_tells_template_from_content(spark):
+    # no article, no class words; a menu of which one line varies; now and then another box between
+    page = "<body><div><div>Company of things</div><div>Since 1899</div></div>%s<div><h2>Head %d</h2><p>Text %d is here</p></div><ul><li>First entry of all<li>Second entry of all<li>You are at %d</ul></body>"
+    rows = [(i, f"http://h.example/{i}", page % ("<table><tr><td>Box %d</td></tr></table>" % i if i % 3 == 0 else "", i, i, i)) for i in range(12)]
+    # copies of one page are no template, nor is a page that is alone
+    rows += [(100 + i, "http://copies.example/", "<div><p>Same text</p></div>") for i in range(9)] + [(200, "http://alone.example/", "<div>Alone</div>")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    assert wrappers.induce(df.withColumn("host", wrappers.host_column())).count() >= 1
+    got = {r["page_id"]: r["text"] for r in wrappers.extract(df).collect()}
+    want = {i: "\n\n".join([*([f"Box {i}"] if i % 3 == 0 else []), f"Head {i}", f"Text {i} is here", f"You are at {i}"]) for i in range(12)}
+    assert got == want | {100 + i: "Same text" for i in range(9)} | {200: "Alone"}
+
+
+def test_induced_templates_equal_brute_force(spark):
+    # all pages of a host share one tree, so slots can be told by their place alone
+    rng = random.Random(6)
+    rows, counted = [], {}
+    for host in ("a", "b"):
+        for i in range(20):
+            texts = [f"t{k}" if rng.random() < (0.95, 0.85, 0.6, 0.0)[k] else f"own {i} {k}" for k in range(4)]
+            rows.append((len(rows), f"http://{host}.example/", "".join(f"<h{k + 1}>{t}</h{k + 1}>" for k, t in enumerate(texts)), host, texts))
+    for host in ("a", "b"):
+        different = {tuple(r[4]) for r in rows if r[3] == host}
+        counted[host] = {(k, t) for k in range(4) for t in {p[k] for p in different} if sum(p[k] == t for p in different) >= max(5, 0.8 * len(different))}
+    df = spark.createDataFrame([r[:3] for r in rows], "page_id long, url string, html string")
+    got = {r["page_id"]: r["text"] for r in wrappers.extract(df).collect()}
+    for i, _, _, host, texts in rows:
+        assert got[i] == "\n\n".join([t for k, t in enumerate(texts) if (k, t) not in counted[host]] or texts)
+    assert any(counted.values())
+
+
+def test_article_keeps_its_blocks_and_markup_never_leaks():
+    page = '<body><header>Site</header><article><header><h1>T</h1></header><div class="share-price table">a</div><p class="price-notice">b</p><div id=user-comment-policy>c</div><math>x+y</math><p>d <b class="ad">AD</b> e</p><div class="cookie-notice">no</div><section class="reader-comments"><p>no</p></section><b><div>f</b> g</div>h</article></body>'
+    assert wrappers.main_text(page) == "T\n\na\n\nb\n\nc\n\nx+y\n\nd e\n\nf g\n\nh"
+    assert wrappers.main_text("<p title=it's>Hello <i data-x=a'b\"c>world</i></p><p title='a > b' class=\"x\">two") == "Hello world\n\ntwo"
+    assert wrappers.main_text("<p>a<!-- <p>no</p> -->b</></p><!doctype x>1 < 2 &lt; 3<!-- open <p>gone") == "ab\n\n1 < 2 < 3"
+
+
+LONG_PAGES = {
+    "deep": "<div>" * 200_000 + "x", "closed": "<div>x" * 100_000 + "</div>" * 100_000, "quotes": '<a ="' * 200_000, "less": "<" * 1_000_000, "bang": "<!" * 500_000, "slash": "</" * 500_000,
+    "wide": "".join(f"<div class=c{chr(97 + i % 26)}{chr(97 + i // 26 % 26)}{chr(97 + i // 676 % 26)}>t{i}</div>" for i in range(30_000)),
+    "blanks": "<a" + " " * 1_000_000, "misnested": "<b>" * 100_000 + "<div>" * 100_000 + "</b>" * 100_000, "scopes": "<p><table><td>" + "<span>" * 100_000 + "<ul>" * 100_000, "equals": "<a " + "= " * 500_000,
+}
+
+
+@pytest.mark.parametrize("name", LONG_PAGES)
+def test_long_pages_take_seconds(name):
+    began = time.time()
+    page = wrappers.parse(LONG_PAGES[name])
+    tree, _ = wrappers.collapse(page.root)
+    assert wrappers.as_tree(wrappers.tree_text(tree)) == tree and len(wrappers.tree_match(tree, tree)) == wrappers.tree_size(tree)
+    if name == "wide":
+        assert wrappers.main_text(LONG_PAGES[name]).count("\n\n") == 29_999
+    assert time.time() - began < 20
+
+
+LONG_SECRETS = {"slug": "ab-" * 300_000 + "ab9", "words": "token-word-" * 90_000 + "9", "dashes": "1" + "-" * 1_000_000 + "a", "capitals": "AB-" * 300_000 + "9a", "names": "token " * 150_000, "assigned": "token=" * 170_000, "base64": "aB3" * 330_000, "hex": "0a" * 500_000, "quotes": "token'" * 160_000, "blanks": "token" + " " * 1_000_000}
+
+
+@pytest.mark.parametrize("name", LONG_SECRETS)
+def test_long_candidates_take_seconds(name):
+    began = time.time()
+    secret_scan.scan_text(LONG_SECRETS[name])
+    assert time.time() - began < 10
+
+
+def test_base_spans_equal_brute_force():
+    rng = random.Random(14)
+    parts = ["password", "Token", "api_key", "apikey", "secret", "PASSWD", "=", ": ", ' "', "'", "AKIA", "A1B2C3", "0123456789abcdef", "zz", " ", "Zz.9-_/+=", "x" * 11, "\n", "é"]
+    for _ in range(3000):
+        t = "".join(rng.choice(parts) for _ in range(rng.randint(1, 14)))
+        found = [("assign", m.start(), m.end()) for m in re.finditer(r"(password|passwd|secret|token|api_?key)[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)", t, re.I | re.A) if len(m[2]) >= 12]
+        found += [("access", m.start(), m.end()) for m in re.finditer(r"AKIA[A-Z0-9]+", t) if len(m[0]) >= 18]
+        found += [("hex", m.start(), m.end()) for m in re.finditer(r"[0-9a-f]+", t) if len(m[0]) >= 16]
+        base, spans = secret_scan.scan_text(t)
+        assert base == sorted(found, key=lambda s: (s[1], secret_scan.KINDS.index(s[0]))) and set(base) <= set(spans)
+
+
+def test_pii_on_long_texts(spark):
+    shapes = ["x@" + "a." * 500_000, "a" * 1_000_000 + "@x.com", "x@a" * 300_000, "1 " * 400_000, "(" * 1_000_000, "+1 " * 300_000, "1234567890" * 100_000, "12-" * 300_000, "1." * 500_000, "AB12 " * 200_000, "123-45-6789 " * 3_000, "a.b@c.d.example.com " * 3_000]
+    df = spark.createDataFrame(list(enumerate(shapes)), "doc_id long, text string")
+    began = time.time()
+    rows = {r["doc_id"]: r for r in pii.pseudonymize(df, "k", found_col="kinds").repartition(4).select("doc_id", F.length("text").alias("n"), F.size("kinds").alias("found")).collect()}
+    assert {k: rows[k]["n"] for k in rows} == {k: len(t) for k, t in enumerate(shapes)}
+    assert rows[10]["found"] == 3_000 and rows[11]["found"] == 3_000 and rows[0]["found"] == 0
+    assert time.time() - began < 240
+    assert pii.pseudonymize(empty(spark), "k", found_col="kinds").collect() == []
+
+
+def test_empty_tables_and_clashing_columns(spark):
+    odd = spark.createDataFrame([(1, "token = abcdefghijkl1 x", 5, 6, "b", "s", 7, "h", b"m", 1.5), (None, None, None, None, None, None, None, None, None, None)], "doc_id long, text string, n_tokens int, over_limit int, base string, spans string, n_words int, items string, media binary, score double")
+    path = tokens.tokenizer_path()
+    counted = tokens.count_tokens(odd, path).collect()
+    assert {r["over_limit"] for r in counted} == {False} and len(counted) == 2
+    assert [len(r["base"]) for r in secret_scan.find_secrets(odd).orderBy("doc_id").collect()] == [0, 1]
+    assert {r["n_words"] for r in decontam.find_hits(odd, spark.createDataFrame([("a", "token abcdefghijkl1")], "item_id string, text string")).collect()} == {0, 3}
+    assert media.read_media(media.store_text(odd)).count() == 2
+    model = toxicity.train(["a b", "c d"], [0, 1])
+    assert toxicity.score(odd, model).where("score between 0 and 1").count() == 2
+    for made in (secret_scan.find_secrets(empty(spark)), tokens.count_tokens(empty(spark), path), toxicity.score(empty(spark), model), secret_scan.redact(empty(spark)), neardup.deduplicate(empty(spark))):
+        assert made.collect() == []
+
+
+def test_tree_match_beats_every_order_keeping_match():
+    rng = random.Random(3)
+
+    def grow(n):
+        if n <= 1:
+            return (rng.choice("ab"), 0, ())
+        parts, left = [], n - 1
+        while left:
+            k = rng.randint(1, left)
+            parts.append(grow(k))
+            left -= k
+        return (rng.choice("ab"), 0, tuple(parts))
+
+    def brute(x, y):
+        if x[0] != y[0]:
+            return 0
+
+        def lists(p, q):
+            return 0 if not p or not q else max(lists(p[1:], q), lists(p, q[1:]), lists(p[1:], q[1:]) + brute(p[0], q[0]))
+
+        return 1 + lists(x[2], y[2])
+
+    for _ in range(200):
+        a, b = grow(rng.randint(1, 9)), grow(rng.randint(1, 9))
+        assert len(wrappers.tree_match(a, b)) == brute(a, b)
+
+
 def test_tree_match_is_the_largest():
     a = ("r", 0, (("a", 0, ()), ("b", 0, (("c", 0, ()),)), ("a", 0, ())))
     b = ("r", 0, (("b", 0, (("c", 0, ()),)), ("a", 0, ())))
