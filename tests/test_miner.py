@@ -66,8 +66,8 @@ def test_miner_equals_definition(spark, seed, homophily, nulls):
     rows = graph(seed, nulls=nulls)
     cube = base(as_network(spark, rows, homophily))
     want = definition(rows, set(homophily), 2, 0.5, 3)
-    for dynamic in (True, False):
-        assert result(mine(cube, 2, 0.5, 3, dynamic=dynamic)) == want
+    for how in ({"lift_keys": 0}, {}, {"dynamic": False}):
+        assert result(mine(cube, 2, 0.5, 3, **how)) == want
     assert result(mine(cube, 2, 0.5, 3, allow_empty_lhs=False)) == definition(rows, set(homophily), 2, 0.5, 3, False)
 
 
@@ -82,13 +82,32 @@ def test_baselines_agree(spark):
 def test_pruning_examines_less(spark):
     cube = base(as_network(spark, graph(5, 120), "AB"))
     rising, fixed, wide = Report(), Report(), Report()
-    mine(cube, 3, 0.5, 2, report=rising).collect()
+    mine(cube, 3, 0.5, 2, report=rising, lift_keys=0).collect()
     mine(cube, 3, 0.5, 2, dynamic=False, report=fixed).collect()
     baselines.wide_iceberg(cube, 3, 0.5, 2, report=wide).collect()
     assert rising.examined <= fixed.examined <= wide.examined
     assert rising.threshold >= fixed.threshold == 0.5
 
 
+@pytest.mark.parametrize("seed", range(4))
+def test_rising_threshold_loses_nothing(spark, seed):
+    rng = random.Random(100 + seed)
+    domains = ("123", "12", "1234")
+    rows = []
+    for _ in range(300):
+        left = [rng.choice(d) for d in domains]
+        rows.append((*left, rng.choice("xy"), *[v if rng.random() < 0.3 else rng.choice(d) for v, d in zip(left, domains)]))
+    nodes = spark.createDataFrame([(2 * i, *r[:3]) for i, r in enumerate(rows)] + [(2 * i + 1, *r[4:]) for i, r in enumerate(rows)], "node_id long, A string, B string, C string")
+    edges = spark.createDataFrame([(2 * i, 2 * i + 1, r[3]) for i, r in enumerate(rows)], "src long, dst long, W string")
+    cube = base(Network(nodes, edges, NetworkSpec(("A", "B", "C"), ("W",), frozenset("ABC"[: seed % 4]))))
+    for threshold, k in ((0.2, 5), (0.35, 12)):
+        rising, fixed = Report(), Report()
+        want = result(mine(cube, 4, threshold, k, dynamic=False, report=fixed))
+        assert result(mine(cube, 4, threshold, k, report=rising, lift_keys=0)) == want
+        assert rising.examined <= fixed.examined and rising.threshold >= threshold
+        assert rising.stopped().keys() == {"rare", "weak"} and rising.fringe > 0
+
+
 def test_toy_counts(spark):
     single = toy.network(spark, mirrored=False)
     both = toy.network(spark)

@@ -4,20 +4,60 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tierules.cuboid import Cuboid, base
 from tierules.functions.metrics import CONF, NHP, Metric
+from tierules.layout import wide
 from tierules.model import Network, resolve_min_supp
 from tierules.plans.lattice import masks_by_size
 from tierules.plans.mine import KEY, LEFT, Report, covered, decode, mine, most_general, rank, score_columns
 from tierules.plans.store import materialize, ship_package
 
 
-def by_definition(source: Network | Cuboid, min_supp=50, threshold: float = 0.5, k: int | None = 100, **options) -> DataFrame:
-    """Every rule counted, then filtered: no pruning by score. For tests and small networks."""
-    return mine(source, min_supp, threshold, k, dynamic=False, prune=False, **options)
+def by_definition(source: Network | Cuboid, min_supp=50, threshold: float = 0.5, k: int | None = 100, allow_empty_lhs: bool = True) -> DataFrame:
+    """Every rule counted from the raw edges by grouping sets, scored by its definition and compared with each other
+    rule of its right side. Nothing of the miner's codes, counting, scoring or pruning is used. For small networks."""
+    net = source.net if isinstance(source, Cuboid) else source
+    spec, edges = net.spec, wide(net)
+    names = edges.columns
+    counted = edges.select(*[F.col(c).cast("string").alias(c) for c in names]).cube(*names).agg(F.count("*").alias("supp"), F.grouping_id().alias("gid"))
+    inside = {c: F.col("gid").bitwiseAND(F.lit(1 << (len(names) - 1 - i)).cast("long")) == 0 for i, c in enumerate(names)}
+    known = counted
+    for c in names:
+        known = known.where(~inside[c] | F.col(c).isNotNull())
+
+    def items(conditions: dict) -> Column:
+        """attribute:value of the columns whose condition holds, by name of attribute."""
+        return F.array_compact(F.array(*[F.when(conditions[c], F.concat(F.lit(c[2:] + ":"), F.col(c))) for c in sorted(conditions)])) if conditions else F.array().cast("array<string>")
+
+    def side(prefix: str) -> Column:
+        return items({c: inside[c] for c in names if c.startswith(prefix)})
+
+    conflict = {f"l_{a}": inside[f"l_{a}"] & inside[f"r_{a}"] & (F.col(f"l_{a}") != F.col(f"r_{a}")) for a in spec.node_attrs if a in spec.homophily}
+    trivial = F.lit(True)
+    for a in spec.node_attrs:
+        repeated = inside[f"l_{a}"] & (F.col(f"l_{a}") == F.col(f"r_{a}")) if a in spec.homophily else F.lit(False)
+        trivial = trivial & (~inside[f"r_{a}"] | repeated)
+    cells = known.select(side("l_").alias("l"), side("w_").alias("w"), side("r_").alias("r"), items(conflict).alias("beta"), trivial.alias("trivial"), "supp")
+    text = {c: F.array_join(c, ", ") for c in "lwr"}
+    cells = materialize(cells.withColumns({f"{c}_text": text[c] for c in "lwr"}), "cells")
+    supp = resolve_min_supp(min_supp, net.edges.count() if isinstance(min_supp, float) else 1)
+    of_left = cells.where(F.size("r") == 0).select("l_text", "w_text", F.col("supp").alias("supp_lw"))
+    of_beta = cells.where(F.size("r") > 0).select("l_text", "w_text", F.col("r_text").alias("beta_text"), F.col("supp").alias("same"))
+    rules = cells.where(F.size("r") > 0).withColumn("beta_text", F.array_join("beta", ", ")).join(of_left, ["l_text", "w_text"])
+    rules = rules.join(of_beta, ["l_text", "w_text", "beta_text"], "left").withColumn("heff", F.when(F.size("beta") == 0, F.lit(0).cast("long")).otherwise(F.coalesce("same", F.lit(0))))
+    rest = F.col("supp_lw") - F.col("heff")
+    rules = rules.withColumns({"conf": F.col("supp").cast("double") / F.col("supp_lw").cast("double"), "nhp": F.when(rest != 0, F.col("supp").cast("double") / rest.cast("double"))}).withColumn("score", F.col("nhp"))
+    arrow = F.when(F.size("w") == 0, F.lit(") -> (")).otherwise(F.concat(F.lit(") -["), F.col("w_text"), F.lit("]-> (")))
+    good = rules.where((F.col("supp") >= supp) & (F.col("score") >= threshold) & ~F.col("trivial")).withColumn("rule", F.concat(F.lit("("), F.col("l_text"), arrow, F.col("r_text"), F.lit(")")))
+    if not allow_empty_lhs:
+        good = good.where(F.size("l") > 0)
+    good = materialize(good, "good")
+    other = good.select(F.col("r_text").alias("r2"), F.col("l").alias("l2"), F.col("w").alias("w2"))
+    within = (F.size(F.array_except("l2", "l")) == 0) & (F.size(F.array_except("w2", "w")) == 0) & (F.size("l2") + F.size("w2") < F.size("l") + F.size("w"))
+    return rank(good.join(other, (F.col("r_text") == F.col("r2")) & within, "left_anti"), k)
 
 
 def _finish(cube: Cuboid, rules: DataFrame, supp: int, threshold: float, k: int | None, metric: Metric, allow_empty_lhs: bool) -> DataFrame:
@@ -32,7 +72,6 @@ def _frequent(cube: Cuboid, supp: int, report: Report | None) -> DataFrame:
     spec, codes = cube.spec, cube.codes
     n, m = len(spec.node_attrs), len(spec.edge_attrs)
     triples = [(a, b, c) for a in range(1 << n) for b in range(1 << m) for c in range(1 << n)]
-    spark = cube.rows.sparkSession
     found: list[DataFrame] = []
     rows = cube.rows.select("lcode", "wcode", "rcode", "lnn", "wnn", "rnn", "cnt")
     for level in range(2 * n + m + 1):
@@ -43,16 +82,19 @@ def _frequent(cube: Cuboid, supp: int, report: Report | None) -> DataFrame:
                 return a, b, c & (c - 1)
             return (a, b & (b - 1), 0) if b else (a & (a - 1), 0, 0)
 
-        table = spark.createDataFrame(
-            [(a, b, c, codes.node.bits(a), codes.edge.bits(b), codes.node.bits(c), p[0], p[1], p[2], codes.node.bits(p[0]), codes.edge.bits(p[1]), codes.node.bits(p[2])) for a, b, c in masks for p in [parent(a, b, c)]],
-            "lmask int, wmask int, rmask int, lbits long, wbits long, rbits long, plm int, pwm int, prm int, plb long, pwb long, prb long",
-        )
-        wide = rows.join(F.broadcast(table), covered(F.col("lnn"), F.col("lmask")) & covered(F.col("wnn"), F.col("wmask")) & covered(F.col("rnn"), F.col("rmask")))
+        names = ("lmask", "wmask", "rmask", "plm", "pwm", "prm"), ("lbits", "wbits", "rbits", "plb", "pwb", "prb")
+        picks = []
+        for a, b, c in masks:
+            x, y, z = parent(a, b, c)
+            sets, bits = (a, b, c, x, y, z), (codes.node.bits(a), codes.edge.bits(b), codes.node.bits(c), codes.node.bits(x), codes.edge.bits(y), codes.node.bits(z))
+            picks.append("named_struct(" + ", ".join([f"'{k}', {v}" for k, v in zip(names[0], sets)] + [f"'{k}', {v}L" for k, v in zip(names[1], bits)]) + ")")
+        spread = rows.withColumn("p", F.explode(F.expr(f"array({', '.join(picks)})"))).select(*rows.columns, "p.*")
+        spread = spread.where(covered(F.col("lnn"), F.col("lmask")) & covered(F.col("wnn"), F.col("wmask")) & covered(F.col("rnn"), F.col("rmask")))
         if found:
-            wide = wide.withColumns({"plk": F.col("lcode").bitwiseAND(F.col("plb")), "pwk": F.col("wcode").bitwiseAND(F.col("pwb")), "prk": F.col("rcode").bitwiseAND(F.col("prb"))})
+            spread = spread.withColumns({"plk": F.col("lcode").bitwiseAND(F.col("plb")), "pwk": F.col("wcode").bitwiseAND(F.col("pwb")), "prk": F.col("rcode").bitwiseAND(F.col("prb"))})
             alive = found[-1].select(F.col("lmask").alias("plm"), F.col("lkey").alias("plk"), F.col("wmask").alias("pwm"), F.col("wkey").alias("pwk"), F.col("rmask").alias("prm"), F.col("rkey").alias("prk"))
-            wide = wide.join(alive, ["plm", "plk", "pwm", "pwk", "prm", "prk"], "left_semi")
-        keyed = wide.select("lmask", F.col("lcode").bitwiseAND(F.col("lbits")).alias("lkey"), "wmask", F.col("wcode").bitwiseAND(F.col("wbits")).alias("wkey"), "rmask", F.col("rcode").bitwiseAND(F.col("rbits")).alias("rkey"), "cnt")
+            spread = spread.join(alive, ["plm", "plk", "pwm", "pwk", "prm", "prk"], "left_semi")
+        keyed = spread.select("lmask", F.col("lcode").bitwiseAND(F.col("lbits")).alias("lkey"), "wmask", F.col("wcode").bitwiseAND(F.col("wbits")).alias("wkey"), "rmask", F.col("rcode").bitwiseAND(F.col("rbits")).alias("rkey"), "cnt")
         counted = materialize(keyed.groupBy(*KEY).agg(F.sum("cnt").alias("supp")), "cells")
         part = counted.where(F.col("supp") >= supp)
         if report is not None:

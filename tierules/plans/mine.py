@@ -3,12 +3,16 @@
 1. Left waves: frequent (l, w) with their support and match histogram: edges by the homophily attributes of l that
    agree on both ends. The homophily effect of any rule is a sum over that histogram, however rare it is.
 2. Right waves: rules with 1, 2, ... right attributes. A key is counted only if its parent in the dynamic order may be
-   extended: it is frequent, and it reaches the threshold or is trivial with a homophily twin left to add.
+   extended: it is frequent, and it reaches the threshold or is trivial with a homophily twin left to add. A wave first
+   adds up the cuboid by the right values it needs, under right parents that are still open, and only then spreads it
+   over left patterns; both shrink from wave to wave.
 3. Rising threshold: after each wave the k best confirmed rules lift the threshold of extension (not of
-   generality). Rules below it, but above the user's, are looked up where generality needs them (look-back).
+   generality). A key below it, but above the user's, stays open only if it may lead to a more general rule of a right
+   side that others are extended to; so whatever could make a later rule redundant is counted, and there is nothing to
+   look up afterwards. What is open is always a part of what the fixed threshold leaves open.
 4. Redundant rules go: those with a more general rule of the same right side that meets the user's thresholds.
 
-The driver sees counters and, in look-back, batches of a few times k candidate rules; frontiers are tables.
+One job a wave, and with a rising threshold one more that brings at most k scores to the driver; frontiers are tables.
 """
 
 from __future__ import annotations
@@ -28,6 +32,8 @@ from tierules.plans.store import materialize
 KEY = ["lmask", "lkey", "wmask", "wkey", "rmask", "rkey"]
 LEFT = KEY[:4]
 FUSED_MASKS = 64
+#: open keys from which a job that lifts the threshold is worth its time; the answer is the same
+LIFT_KEYS = 10_000
 
 
 @dataclass
@@ -46,9 +52,13 @@ class Report:
         return sum(w.get("trivial", 0) for w in self.waves)
 
     @property
-    def failed(self) -> int:
-        """Non-trivial keys that were counted and miss a threshold: the fringe of the search."""
-        return sum(w.get("failed", 0) for w in self.waves)
+    def fringe(self) -> int:
+        """Keys that were counted and go no further: rare ones, weak ones and those without an attribute to add."""
+        return sum(w["examined"] - w.get("open", w["frequent"]) for w in self.waves)
+
+    def stopped(self) -> dict[str, int]:
+        """What ended at its own threshold: too few edges, or a score below the user's threshold."""
+        return {cause: sum(w.get(cause, 0) for w in self.waves) for cause in ("rare", "weak")}
 
     @property
     def peak_frontier(self) -> int:
@@ -172,10 +182,17 @@ def right_supports(cube: Cuboid, rmasks: list[int]) -> DataFrame:
 
 def spread_left(cube: Cuboid, lw: DataFrame, lw_masks: list[tuple[int, int]]) -> DataFrame:
     """(LEFT, rcode, rnn, cnt): the cuboid under every frequent left pattern."""
-    picks = _left_picks(cube, lw_masks)
-    spread = cube.rows.select("lcode", "wcode", "rcode", "lnn", "wnn", "rnn", "cnt", F.explode(picks).alias("p")).where(covered(F.col("lnn"), F.col("p.lmask")) & covered(F.col("wnn"), F.col("p.wmask")))
-    keyed = spread.select(F.col("p.lmask").alias("lmask"), F.col("lcode").bitwiseAND(F.col("p.lbits")).alias("lkey"), F.col("p.wmask").alias("wmask"), F.col("wcode").bitwiseAND(F.col("p.wbits")).alias("wkey"), "rcode", "rnn", "cnt")
-    return keyed.join(lw.select(*LEFT), LEFT, "left_semi")
+    rows = cube.rows.select("lcode", "wcode", "lnn", "wnn", "rcode", "rnn", "cnt")
+    return under_left(cube, rows, lw_masks, ["rcode", "rnn"]).join(lw.select(*LEFT), LEFT, "left_semi")
+
+
+def under_left(cube: Cuboid, rows: DataFrame, lw_masks: list[tuple[int, int]], kept: list[str]) -> DataFrame:
+    """rows(lcode, wcode, lnn, wnn, cnt, kept) once for each left pattern that they have."""
+    picked = rows.withColumn("p", F.explode(_left_picks(cube, lw_masks))).where(covered(F.col("lnn"), F.col("p.lmask")) & covered(F.col("wnn"), F.col("p.wmask")))
+    keys = (
+        F.col("p.lmask").alias("lmask"), F.col("lcode").bitwiseAND(F.col("p.lbits")).alias("lkey"), F.col("p.wmask").alias("wmask"), F.col("wcode").bitwiseAND(F.col("p.wbits")).alias("wkey")
+    )
+    return picked.select(*keys, *kept, "cnt")
 
 
 def mine(
@@ -193,6 +210,7 @@ def mine(
     keep_trivial: bool = False,
     prune: bool = True,
     report: Report | None = None,
+    lift_keys: int = LIFT_KEYS,
 ) -> DataFrame:
     """The k best most-general rules: rank, rule, supp, supp_lw, heff, supp_r where needed, conf, nhp, trivial, score.
 
@@ -205,147 +223,165 @@ def mine(
     report = report if report is not None else Report()
     supp = resolve_min_supp(min_supp, cube.n_edges)
     allowed = sides(cube, lhs_attrs, edge_attrs, rhs_attrs)
-    spec, codes = cube.spec, cube.codes
+    spec = cube.spec
     lw = left_patterns(cube, supp, allowed, report)
     if not allow_empty_lhs:
         lw = lw.where(F.col("lmask") != 0)
     lw_masks = [(a, b) for level in masks_by_size(len(spec.node_attrs), allowed.l) for a in level if a or allow_empty_lhs for wl in masks_by_size(len(spec.edge_attrs), allowed.w) for b in wl]
     prunable = prune and metric.prunable
+    rises = dynamic and prunable and k is not None and generality and not keep_trivial
+    wave_of = _Waves(cube, lw, lw_masks, allowed, supp, threshold, metric, prunable, report)
+    good = F.col("score") >= threshold
+    good = good if keep_trivial else good & ~F.col("trivial")
     found: list[DataFrame] = []
-    open_keys: DataFrame | None = None
+    best: list[float] = []
     bar = threshold
-    rises = dynamic and prunable and k is not None and generality and not keep_trivial
-    good = (F.col("score") >= threshold) if keep_trivial else (F.col("score") >= threshold) & ~F.col("trivial")
-    sizes = [m for m in masks_by_size(len(spec.node_attrs), allowed.r)[1:] if m]
-    if lw_masks:
-        spread = spread_left(cube, lw, lw_masks)
-        for at, rmasks in enumerate(sizes):
-            wave = _right_wave(cube, spread, lw, lw_masks, rmasks, open_keys, supp, metric, report, threshold)
-            rules = wave.where(good)
-            # rules compare with rules of the same right side only, so with rules of this wave
-            if generality:
-                rules = most_general(cube, rules) if bar == threshold else _look_back(cube, lw, rules.where(F.col("score") >= bar), supp, threshold, metric, k)
-            if rises and at + 1 < len(sizes):
-                rules = materialize(rules, "kept")
-            found.append(rules)
-            if at + 1 == len(sizes):
-                break
-            if rises:
-                best = reduce(DataFrame.unionByName, found).orderBy(F.desc("score")).limit(k).agg(F.count("*").alias("n"), F.min("score").alias("least")).first()
-                if best["n"] == k:
-                    bar = max(bar, best["least"])
-            if prunable:
-                tails = cube.rows.sparkSession.createDataFrame([(a, m, open_h2(spec, a, m, allowed.r)) for a in sorted({a for a, _ in lw_masks}) for m in rmasks], "lmask int, rmask int, h2_left boolean")
-                extend = wave.join(F.broadcast(tails), ["lmask", "rmask"]).where((F.col("score") >= bar) | (F.col("trivial") & F.col("h2_left")) if metric.uses_homophily else F.col("score") >= bar)
-                open_keys = extend.select(*KEY)
-            else:
-                open_keys = wave.select(*KEY)
+    sizes = [m for m in masks_by_size(len(spec.node_attrs), allowed.r)[1:] if m] if lw_masks else []
+    open_keys, combos = None, None
+    for at, rmasks in enumerate(sizes):
+        wave, combos = wave_of.count(rmasks, open_keys, combos)
+        found.append(wave.where(good))
+        if at + 1 == len(sizes) or not combos:
+            break
+        if rises and report.waves[-1]["open"] >= lift_keys:
+            # any k rules without a more general one lift the bar
+            general = most_general(cube, found[-1].where(F.col("score") >= bar), found[-1])
+            best = sorted(best + [r["score"] for r in general.select("score").orderBy(F.desc("score")).limit(k).collect()], reverse=True)[:k]
+            bar = max(bar, best[-1]) if len(best) == k else bar
+        open_keys = wave_of.extended(wave, rmasks, bar)
     report.threshold = bar
+    if generality:
+        # rules compare with rules of the same right side only, so with rules of one wave
+        found = [most_general(cube, rules.where(F.col("score") >= bar), rules) for rules in found]
     if not found:
         empty = cube.rows.sparkSession.createDataFrame([], "rule string, supp long, supp_lw long, heff long, conf double, nhp double, trivial boolean, score double")
         return rank(empty, k)
     return rank(decode(cube, reduce(DataFrame.unionByName, found)), k)
 
 
-def _right_wave(cube, spread, lw, lw_masks, rmasks, open_keys, supp, metric, report, threshold) -> DataFrame:
-    spec, codes = cube.spec, cube.codes
-    if open_keys is None:
-        picks = mask_rows(rmasks, codes.node.bits)
-        wide = spread.select(*LEFT, "rcode", "rnn", "cnt", F.explode(picks).alias("p")).where(covered(F.col("rnn"), F.col("p.mask")))
-        keyed = wide.select(*LEFT, F.col("p.mask").alias("rmask"), F.col("rcode").bitwiseAND(F.col("p.bits")).alias("rkey"), "cnt")
-    else:
-        spark = cube.rows.sparkSession
-        steps = [(a, m, p, codes.node.bits(m), codes.node.bits(p)) for a in sorted({a for a, _ in lw_masks}) for m in rmasks for p in [right_parent(spec, a, m)]]
-        table = spark.createDataFrame(steps, "lmask int, cmask int, rmask int, cbits long, bits long")
-        wide = spread.join(F.broadcast(table), "lmask").where(covered(F.col("rnn"), F.col("cmask")))
-        wide = wide.withColumn("rkey", F.col("rcode").bitwiseAND(F.col("bits"))).join(open_keys, KEY, "left_semi")
-        keyed = wide.select(*LEFT, F.col("cmask").alias("rmask"), F.col("rcode").bitwiseAND(F.col("cbits")).alias("rkey"), "cnt")
-    counted = keyed.groupBy(*KEY).agg(F.sum("cnt").alias("supp"))
-    counted = counted.join(lw, LEFT)
-    if metric.needs_r:
-        counted = counted.join(right_supports(cube, rmasks), ["rmask", "rkey"])
-    scored = score_columns(cube, counted, metric)
-    frequent = F.col("supp") >= supp
-    seen = Observation()
-    scored = scored.observe(
-        seen, F.count(F.lit(1)).alias("examined"), F.count(F.when(F.col("trivial"), 1)).alias("trivial"), F.count(F.when(frequent, 1)).alias("frequent"),
-        F.count(F.when(~F.col("trivial") & ~(frequent & (F.col("score") >= threshold)), 1)).alias("failed"),
+@dataclass
+class _Waves:
+    """Counts right waves and tells which of their keys go on."""
+
+    cube: Cuboid
+    lw: DataFrame
+    lw_masks: list[tuple[int, int]]
+    allowed: Sides
+    supp: int
+    threshold: float
+    metric: Metric
+    prunable: bool
+    report: Report
+
+    def _open(self, wave: DataFrame, rmasks: list[int], bar: float) -> Column:
+        """Whether a frequent key may be extended."""
+        if not self.prunable:
+            return F.lit(True)
+        above = F.col("score") >= bar
+        if not self.metric.uses_homophily:
+            return above
+        tails = [(a, m) for a in sorted({a for a, _ in self.lw_masks}) for m in rmasks if open_h2(self.cube.spec, a, m, self.allowed.r)]
+        if not tails:
+            return above
+        has_twin = (F.col("lmask") * (1 << len(self.cube.spec.node_attrs)) + F.col("rmask")).isin([(a << len(self.cube.spec.node_attrs)) + m for a, m in tails])
+        return above | (F.col("trivial") & has_twin)
+
+    def extended(self, wave: DataFrame, rmasks: list[int], bar: float) -> DataFrame:
+        """Keys of wave that go on at this threshold, and of those that go on at the user's the ones which may lead to
+        a more general rule of a right side that the former are extended to."""
+        keys = wave.where(self._open(wave, rmasks, self.threshold))
+        if bar == self.threshold:
+            return keys.select(*KEY)
+        spec, codes, spark = self.cube.spec, self.cube.codes, self.cube.rows.sparkSession
+        n, m = len(spec.node_attrs), len(spec.edge_attrs)
+        lmasks = sorted({a for a, _ in self.lw_masks})
+        longer = [r for r in range(1 << n) if r & ~self.allowed.r == 0 and r.bit_count() == rmasks[0].bit_count() + 1]
+        parents = {(a, r): right_parent(spec, a, r) for a in lmasks for r in longer}
+        ways = F.broadcast(spark.createDataFrame([(a, p, r) for (a, r), p in parents.items()], "lmask int, rmask int, longer int"))
+        back = F.broadcast(spark.createDataFrame([(a, r, p, codes.node.bits(p)) for (a, r), p in parents.items()], "lmask int, longer int, pmask int, pbits long"))
+        higher = keys.where(self._open(wave, rmasks, bar)).select(*KEY)
+        own = higher.join(ways, ["lmask", "rmask"]).withColumns({"olmask": F.col("lmask"), "owmask": F.col("wmask")})
+        general = sub_patterns(own, n, m, codes).where((F.col("lmask") != F.col("olmask")) | (F.col("wmask") != F.col("owmask"))).join(back, ["lmask", "longer"])
+        # what both parents of the longer right side have in common
+        needed = general.select(*LEFT, "pmask", F.col("rmask").bitwiseAND(F.col("pmask")).alias("cmask"), F.col("rkey").bitwiseAND(F.col("pbits")).alias("ckey")).distinct()
+        commons = F.explode(F.filter(F.expr("array(" + ", ".join(f"named_struct('mask', {x}, 'bits', {codes.node.bits(x)}L)" for x in range(1 << n)) + ")"), lambda c: covered(F.col("rmask"), c["mask"])))
+        lower = keys.where(~self._open(wave, rmasks, bar)).select(*KEY).withColumn("c", commons).where(F.bit_count(F.col("c.mask")) >= rmasks[0].bit_count() - 1)
+        lower = lower.withColumns({"pmask": F.col("rmask"), "cmask": F.col("c.mask"), "ckey": F.col("rkey").bitwiseAND(F.col("c.bits"))})
+        lower = lower.join(needed, [*LEFT, "pmask", "cmask", "ckey"], "left_semi").select(*KEY).distinct()
+        return higher.unionByName(lower)
+
+    def count(self, rmasks: list[int], open_keys: DataFrame | None, combos: set | None) -> tuple[DataFrame, set]:
+        """The frequent keys of a wave with scores, and the (left, edge, right) masks among those that may go on."""
+        cube, codes = self.cube, self.cube.codes
+        rows = cube.rows.select("lcode", "wcode", "lnn", "wnn", "rcode", "rnn", "cnt")
+        steps = None
+        if open_keys is not None:
+            spec = cube.spec
+            # a right mask is reached from the parent that the left mask makes it have
+            steps = [(a, b, m, p) for a, b in self.lw_masks for m in rmasks for p in [right_parent(spec, a, m)] if (a, b, p) in combos]
+            rmasks = sorted({m for _, _, m, _ in steps})
+        if not rmasks:
+            return cube.rows.sparkSession.createDataFrame([], self._schema()), set()
+        wide = rows.withColumn("q", F.explode(mask_rows(rmasks, codes.node.bits))).where(covered(F.col("rnn"), F.col("q.mask")))
+        summed = wide.groupBy("lcode", "wcode", "lnn", "wnn", F.col("q.mask").alias("rmask"), F.col("rcode").bitwiseAND(F.col("q.bits")).alias("rkey")).agg(F.sum("cnt").alias("cnt"))
+        if open_keys is None:
+            keyed = under_left(cube, summed, self.lw_masks, ["rmask", "rkey"])
+        else:
+            pick = "array(" + ", ".join(
+                f"named_struct('lmask', {a}, 'lbits', {codes.node.bits(a)}L, 'wmask', {b}, 'wbits', {codes.edge.bits(b)}L, 'rmask', {m}, 'pmask', {p}, 'pbits', {codes.node.bits(p)}L)" for a, b, m, p in steps
+            ) + ")"
+            spread = summed.withColumn("p", F.explode(F.filter(F.expr(pick), lambda x: x["rmask"] == F.col("rmask")))).where(covered(F.col("lnn"), F.col("p.lmask")) & covered(F.col("wnn"), F.col("p.wmask")))
+            keyed = spread.select(
+                F.col("p.lmask").alias("lmask"), F.col("lcode").bitwiseAND(F.col("p.lbits")).alias("lkey"), F.col("p.wmask").alias("wmask"), F.col("wcode").bitwiseAND(F.col("p.wbits")).alias("wkey"),
+                "rmask", "rkey", F.col("p.pmask").alias("pmask"), F.col("rkey").bitwiseAND(F.col("p.pbits")).alias("pkey"), "cnt",
+            )
+            parents = open_keys.withColumnsRenamed({"rmask": "pmask", "rkey": "pkey"})
+            keyed = keyed.join(parents, [*LEFT, "pmask", "pkey"], "left_semi").select(*KEY, "cnt")
+        counted = keyed.groupBy(*KEY).agg(F.sum("cnt").alias("supp")).join(self.lw, LEFT)
+        if self.metric.needs_r:
+            counted = counted.join(right_supports(cube, rmasks), ["rmask", "rkey"])
+        scored = score_columns(cube, counted, self.metric)
+        frequent = F.col("supp") >= self.supp
+        opened = frequent & self._open(scored, rmasks, self.threshold)
+        seen = Observation()
+        scored = scored.observe(
+            seen, F.count(F.lit(1)).alias("examined"), F.count(F.when(F.col("trivial"), 1)).alias("trivial"), F.count(F.when(frequent, 1)).alias("frequent"),
+            F.count(F.when(~frequent, 1)).alias("rare"), F.count(F.when(frequent & ~F.col("trivial") & ~(F.col("score") >= self.threshold), 1)).alias("weak"),
+            F.count(F.when(opened, 1)).alias("open"), F.collect_set(F.when(opened, F.struct("lmask", "wmask", "rmask"))).alias("combos"),
+        )
+        wave = materialize(scored.where(frequent), "right")
+        counts = ("examined", "trivial", "frequent", "rare", "weak", "open")
+        self.report.waves.append({"wave": f"right{rmasks[0].bit_count()}", **_observed(seen, counts)})
+        return wave, {(c["lmask"], c["wmask"], c["rmask"]) for c in seen.get["combos"]}
+
+    def _schema(self) -> str:
+        supp_r = ", supp_r long" if self.metric.needs_r else ""
+        return f"lmask int, lkey long, wmask int, wkey long, rmask int, rkey long, supp long, supp_lw long{supp_r}, beta int, heff long, trivial boolean, conf double, nhp double, score double"
+
+
+def sub_patterns(left: DataFrame, n: int, m: int, codes) -> DataFrame:
+    """Every (l, w) that is as general as one of left or more general, with left's other columns."""
+
+    def subs(size: int, bits, of: str) -> Column:
+        every = F.expr("array(" + ", ".join(f"named_struct('mask', {x}, 'bits', {bits(x)}L)" for x in range(1 << size)) + ")")
+        return F.explode(F.filter(every, lambda s: covered(F.col(of), s["mask"])))
+
+    spread = left.withColumn("sl", subs(n, codes.node.bits, "lmask")).withColumn("sw", subs(m, codes.edge.bits, "wmask"))
+    kept = [c for c in left.columns if c not in LEFT]
+    return spread.select(
+        F.col("sl.mask").alias("lmask"), F.col("lkey").bitwiseAND(F.col("sl.bits")).alias("lkey"), F.col("sw.mask").alias("wmask"), F.col("wkey").bitwiseAND(F.col("sw.bits")).alias("wkey"), *kept
     )
-    wave = materialize(scored.where(frequent), "right")
-    report.waves.append({"wave": f"right{rmasks[0].bit_count()}", **_observed(seen, ("examined", "trivial", "frequent", "failed"))})
-    return wave
-
-
-def sub_rules(rules: DataFrame, spec_l: int, spec_w: int, codes) -> DataFrame:
-    """Every strictly more general (l, w) of each rule, with the rule's own keys as olmask, olkey, owmask, owkey."""
-
-    def subs(n: int):
-        return F.expr("array(" + ", ".join(f"named_struct('mask', {m})" for m in range(1 << n)) + ")")
 
-    lbits = F.expr("array(" + ", ".join(f"{codes.node.bits(m)}L" for m in range(1 << spec_l)) + ")")
-    wbits = F.expr("array(" + ", ".join(f"{codes.edge.bits(m)}L" for m in range(1 << spec_w)) + ")")
-    own = rules.select(*[F.col(c).alias(f"o{c}") for c in LEFT], "rmask", "rkey")
-    spread = own.withColumn("sl", F.explode(F.filter(subs(spec_l), lambda s: s["mask"].bitwiseAND(F.col("olmask")) == s["mask"]))).withColumn("sw", F.explode(F.filter(subs(spec_w), lambda s: s["mask"].bitwiseAND(F.col("owmask")) == s["mask"])))
-    spread = spread.where((F.col("sl.mask") != F.col("olmask")) | (F.col("sw.mask") != F.col("owmask")))
-    return spread.select("olmask", "olkey", "owmask", "owkey", F.col("sl.mask").alias("lmask"), F.col("olkey").bitwiseAND(F.get(lbits, F.col("sl.mask"))).alias("lkey"), F.col("sw.mask").alias("wmask"), F.col("owkey").bitwiseAND(F.get(wbits, F.col("sw.mask"))).alias("wkey"), "rmask", "rkey")
 
-
-def most_general(cube: Cuboid, rules: DataFrame) -> DataFrame:
-    """rules without those that have a more general rule among them."""
-    general = sub_rules(rules, len(cube.spec.node_attrs), len(cube.spec.edge_attrs), cube.codes).join(rules.select(*KEY), KEY, "left_semi")
-    lost = general.select(F.col("olmask").alias("lmask"), F.col("olkey").alias("lkey"), F.col("owmask").alias("wmask"), F.col("owkey").alias("wkey"), "rmask", "rkey").distinct()
+def most_general(cube: Cuboid, rules: DataFrame, among: DataFrame | None = None) -> DataFrame:
+    """rules without those that have a more general rule among the others (by default among themselves)."""
+    own = rules.select(*LEFT, "rmask", "rkey", *[F.col(c).alias(f"o{c}") for c in LEFT])
+    subs = sub_patterns(own, len(cube.spec.node_attrs), len(cube.spec.edge_attrs), cube.codes).where((F.col("lmask") != F.col("olmask")) | (F.col("wmask") != F.col("owmask")))
+    general = subs.join((rules if among is None else among).select(*KEY), KEY, "left_semi")
+    lost = general.select(*[F.col(f"o{c}").alias(c) for c in LEFT], "rmask", "rkey").distinct()
     return rules.join(lost, KEY, "left_anti")
 
 
-def _qualifying_generals(cube, lw, candidates: DataFrame, supp, threshold, metric) -> DataFrame:
-    """Keys of candidates (few rows) that some more general rule makes redundant, counted anew from the cuboid."""
-    spec, codes = cube.spec, cube.codes
-    subs = sub_rules(candidates, len(spec.node_attrs), len(spec.edge_attrs), codes)
-    wanted = materialize(subs.select(*KEY).distinct().join(lw.select(*LEFT), LEFT, "left_semi"), "generals")
-    triples = [tuple(r) for r in wanted.select("lmask", "wmask", "rmask").distinct().collect()]
-    if not triples:
-        return candidates.select(*KEY).limit(0)
-    table = cube.rows.sparkSession.createDataFrame([(a, b, c, codes.node.bits(a), codes.edge.bits(b), codes.node.bits(c)) for a, b, c in triples], "lmask int, wmask int, rmask int, lbits long, wbits long, rbits long")
-    rows = cube.rows.join(F.broadcast(table), covered(F.col("lnn"), F.col("lmask")) & covered(F.col("wnn"), F.col("wmask")) & covered(F.col("rnn"), F.col("rmask")))
-    keyed = rows.select("lmask", F.col("lcode").bitwiseAND(F.col("lbits")).alias("lkey"), "wmask", F.col("wcode").bitwiseAND(F.col("wbits")).alias("wkey"), "rmask", F.col("rcode").bitwiseAND(F.col("rbits")).alias("rkey"), "cnt")
-    counted = keyed.join(F.broadcast(wanted), KEY, "left_semi").groupBy(*KEY).agg(F.sum("cnt").alias("supp")).join(lw, LEFT)
-    good = score_columns(cube, counted, metric).where((F.col("supp") >= supp) & (F.col("score") >= threshold) & ~F.col("trivial"))
-    lost = subs.join(good.select(*KEY), KEY, "left_semi")
-    return lost.select(F.col("olmask").alias("lmask"), F.col("olkey").alias("lkey"), F.col("owmask").alias("wmask"), F.col("owkey").alias("wkey"), "rmask", "rkey").distinct()
-
-
-def _batches(cube, rules: DataFrame, k: int):
-    """Rules in rank order, 4k at a time, until all are seen."""
-    ordered = decode(cube, rules)
-    last = None
-    while True:
-        todo = ordered
-        if last is not None:
-            s, n, t = F.lit(last["score"]), F.lit(last["supp"]), F.lit(last["rule"])
-            todo = ordered.where((F.col("score") < s) | ((F.col("score") == s) & ((F.col("supp") < n) | ((F.col("supp") == n) & (F.col("rule") > t)))))
-        batch = materialize(todo.orderBy(F.desc("score"), F.desc("supp"), "rule").limit(4 * k), "batch")
-        n = batch.count()
-        if not n:
-            return
-        yield batch
-        if n < 4 * k:
-            return
-        last = batch.orderBy("score", "supp", F.desc("rule")).first()
-
-
-def _look_back(cube, lw, rules, supp, threshold, metric, k) -> DataFrame:
-    """The best rules that no more general rule makes redundant: k at least, if there are as many."""
-    kept, n = None, 0
-    for batch in _batches(cube, rules, k):
-        lost = _qualifying_generals(cube, lw, batch, supp, threshold, metric)
-        part = materialize(batch.join(F.broadcast(lost), KEY, "left_anti"), "kept")
-        kept = part if kept is None else kept.unionByName(part)
-        n += part.count()
-        if n >= k:
-            break
-    return rules.limit(0) if kept is None else kept.select(*rules.columns)
-
-
 def decode(cube: Cuboid, rules: DataFrame) -> DataFrame:
     return rules.withColumn("rule", cube.codes.rule_text(*[F.col(c) for c in KEY]))
 
