@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierules import baselines, explore, layout, oracles, prepare
+from tierules import baselines, explore, layout, oracles, prepare, workloads
 from tierules.cuboid import Cuboid, base
 from tierules.encode import dictionary
 from tierules.operators import relational as ops
@@ -210,6 +210,7 @@ SELECT * FROM (SELECT event_id AS src, lead(event_id) OVER w AS dst, event_type
 
 for _name, (_f, _sql) in ops.QUERIES.items():
     add(_name, _f, _sql)
+workloads.register(add, cube_of)
 
 
 def queries() -> dict[str, Query]:
