@@ -68,24 +68,43 @@ class Fields:
                 unseen = True
         return mask, None if unseen else key
 
-    def text(self, mask: Column, key: Column) -> Column:
-        """Canonical text of a descriptor: attributes by name, comma-joined."""
+    def word(self, i: int, key: Column) -> Column:
+        """attribute:value of key's field i, with the values inlined."""
+        words = F.array(*[F.lit(f"{self.attrs[i]}:{v}") for v in self.values[i]]) if self.values[i] else F.array(F.lit(""))
+        return F.get(words, (self.get(key, i) - 1).cast("int"))
+
+    def text(self, mask: Column, key: Column, words: dict[int, Column] | None = None) -> Column:
+        """Canonical text of a descriptor: attributes by name, comma-joined; words replaces inlined values."""
         parts = []
         for i in sorted(range(len(self.attrs)), key=lambda i: self.attrs[i]):
-            words = F.array(*[F.lit(f"{self.attrs[i]}:{v}") for v in self.values[i]]) if self.values[i] else F.array(F.lit(""))
-            parts.append(F.when(mask.bitwiseAND(F.lit(1 << i)) != 0, F.get(words, (self.get(key, i) - 1).cast("int"))))
+            word = words[i] if words and i in words else self.word(i, key)
+            parts.append(F.when(mask.bitwiseAND(F.lit(1 << i)) != 0, word))
         return F.concat_ws(", ", *parts) if parts else F.lit("")
 
+    def with_text(self, df: DataFrame, mask: str, key: str, out: str) -> DataFrame:
+        """df with the text of a descriptor; values of wide domains come from a join with their table."""
+        words, gone = {}, []
+        for i, values in enumerate(self.values):
+            if len(values) > INLINE_VALUES:
+                code, word = f"_c_{out}_{i}", f"_w_{out}_{i}"
+                known = df.sparkSession.createDataFrame([(k + 1, f"{self.attrs[i]}:{v}") for k, v in enumerate(values)], f"`{code}` long, `{word}` string")
+                df = df.join(known, self.get(F.col(key), i) == F.col(code), "left")
+                words[i] = F.col(word)
+                gone += [code, word]
+        return df.withColumn(out, self.text(F.col(mask), F.col(key), words)).drop(*gone)
+
 
 @dataclass(frozen=True)
 class Encoding:
     node: Fields
     edge: Fields
 
-    def rule_text(self, lmask, lkey, wmask, wkey, rmask, rkey) -> Column:
-        edge = self.edge.text(wmask, wkey)
-        arrow = F.when(wmask == 0, F.lit(" -> ")).otherwise(F.concat(F.lit(" -["), edge, F.lit("]-> ")))
-        return F.concat(F.lit("("), self.node.text(lmask, lkey), F.lit(")"), arrow, F.lit("("), self.node.text(rmask, rkey), F.lit(")"))
+    def with_rule(self, df: DataFrame) -> DataFrame:
+        """df(lmask, lkey, wmask, wkey, rmask, rkey) with the canonical text of the rule."""
+        for fields, side in ((self.node, "l"), (self.edge, "w"), (self.node, "r")):
+            df = fields.with_text(df, f"{side}mask", f"{side}key", f"_{side}_text")
+        arrow = F.when(F.col("wmask") == 0, F.lit(") -> (")).otherwise(F.concat(F.lit(") -["), F.col("_w_text"), F.lit("]-> (")))
+        return df.withColumn("rule", F.concat(F.lit("("), F.col("_l_text"), arrow, F.col("_r_text"), F.lit(")"))).drop("_l_text", "_w_text", "_r_text")
 
     def rule_key(self, rule: TieRule):
         """((lmask, lkey), (wmask, wkey), (rmask, rkey))"""
@@ -123,7 +142,7 @@ def pack(df: DataFrame, fields: Fields, out: str) -> DataFrame:
             at = F.coalesce(F.array_position(F.array(*[F.lit(v) for v in fields.values[i]]), value), F.lit(0)) if fields.values[i] else F.lit(0)
         else:
             known = df.sparkSession.createDataFrame([(v, k + 1) for k, v in enumerate(fields.values[i])], f"`_v{i}` string, `_c{i}` long")
-            df = df.join(F.broadcast(known), value == F.col(f"_v{i}"), "left")
+            df = df.join(known, value == F.col(f"_v{i}"), "left")
             at = F.coalesce(F.col(f"_c{i}"), F.lit(0))
         code = code + F.shiftleft(at.cast("long"), fields.shifts[i])
     return df.withColumn(out, code)

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tierules.cuboid import Cuboid, base
-from tierules.functions.metrics import lift, ratio
+from tierules.functions.metrics import NHP, REGISTRY, lift, ratio
 from tierules.model import Network, TieRule
-from tierules.plans.mine import covered
+from tierules.plans.mine import covered, decode, left_patterns, right_supports, score_columns, sides
 
 
 def _cube(source: Network | Cuboid) -> Cuboid:
@@ -84,6 +86,37 @@ def variations(source: Network | Cuboid, rule: TieRule | str, kinds=("swap_left"
     return [r for r in out if r.text not in seen and not seen.add(r.text)]
 
 
+def scores(source: Network | Cuboid, lhs_attrs, rhs_attrs) -> DataFrame:
+    """Every rule with just these attributes: its keys, rule, supp, supp_lw, heff, beta, conf, nhp and trivial."""
+    cube = _cube(source)
+    node, lmask, rmask = cube.codes.node, cube.spec.mask(lhs_attrs), cube.spec.mask(rhs_attrs)
+    left = left_patterns(cube, 1, sides(cube, lhs_attrs, ())).where(F.col("lmask") == lmask)
+    both = cube.rows.where(covered(F.col("lnn"), F.lit(lmask)) & covered(F.col("rnn"), F.lit(rmask)))
+    keys = (F.col("lcode").bitwiseAND(F.lit(node.bits(lmask)).cast("long")).alias("lkey"), F.col("rcode").bitwiseAND(F.lit(node.bits(rmask)).cast("long")).alias("rkey"))
+    counted = both.groupBy(*keys).agg(F.sum("cnt").alias("supp")).withColumn("rmask", F.lit(rmask)).join(left, "lkey")
+    return decode(cube, score_columns(cube, counted, NHP))
+
+
+def measures(source: Network | Cuboid, lhs_attrs, rhs_attrs) -> DataFrame:
+    """Each measure of each rule with just these attributes."""
+    cube = _cube(source)
+    out = scores(cube, lhs_attrs, rhs_attrs).join(right_supports(cube, [cube.spec.mask(rhs_attrs)]), ["rmask", "rkey"])
+    return out.select("rule", "supp", "supp_lw", "supp_r", *[m.score(cube.n_edges).alias(name) for name, m in REGISTRY.items()])
+
+
+def rank_boost(by_nhp: DataFrame, by_conf: DataFrame) -> DataFrame:
+    """What taking homophily out of the denominator does for the rules found: difference of the scores, and the rank
+    that confidence gives them among by_conf (null beyond it)."""
+    ranks = by_conf.select("rule", F.col("rank").alias("conf_rank"))
+    return by_nhp.join(ranks, "rule", "left").select("rank", "rule", "nhp", "conf", (F.col("nhp") - F.col("conf")).alias("boost"), "conf_rank")
+
+
+def trivial_share(by_conf: DataFrame, tops) -> DataFrame:
+    """Share of trivial rules among the best j by confidence."""
+    parts = [by_conf.where(F.col("rank") <= j).agg(F.lit(j).alias("top"), F.count("*").alias("rules"), F.count(F.when(F.col("trivial"), 1)).alias("trivial")) for j in tops]
+    return reduce(DataFrame.unionByName, parts).withColumn("share", ratio(F.col("trivial"), F.col("rules")))
+
+
 def compare(measured: DataFrame, to: str) -> DataFrame:
     """Each probed rule beside the one named `to`: differences of conf and nhp, ratio of nhp."""
     one = measured.where(F.col("rule") == TieRule.parse(to).text).select(F.col("conf").alias("base_conf"), F.col("nhp").alias("base_nhp")).limit(1)

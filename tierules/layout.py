@@ -67,3 +67,9 @@ def edges_of(parts: Split, sources: DataFrame) -> DataFrame:
     spans = parts.source_side.join(sources.select("node_id").distinct(), "node_id", "left_semi").where(F.col("out_degree") > 0)
     at = spans.select(F.explode(F.sequence(F.col("start"), F.col("start") + F.col("out_degree") - 1)).alias("at"))
     return parts.edge_list.join(at, "at", "left_semi")
+
+
+def targets_of(parts: Split, sources: DataFrame) -> DataFrame:
+    """(src, node_id, attributes): the target side's rows at the ends of some sources' edges."""
+    ends = edges_of(parts, sources).select("src", F.col("dst").alias("node_id"))
+    return ends.join(parts.target_side, "node_id")

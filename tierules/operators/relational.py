@@ -62,11 +62,32 @@ def _t(spark, sf, name):
     return spark.read.parquet(f"{sf}/{name}.parquet")
 
 
+def compare_rule_sets(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Full outer join of two results by rule: in which of them it is, and its rank in each."""
+    left, right = a.select("rule", F.col("rank").alias("rank_a")), b.select("rule", F.col("rank").alias("rank_b"))
+    where = F.when(F.col("rank_b").isNull(), "a").when(F.col("rank_a").isNull(), "b").otherwise("both")
+    return left.join(right, "rule", "full_outer").withColumn("found", where)
+
+
+def attach_with(edges: DataFrame, nodes: DataFrame, strategy: str) -> DataFrame:
+    """Edges with the columns of their source; strategy is a join hint (broadcast, merge, shuffle_hash) or auto."""
+    side = nodes.withColumnRenamed("node_id", "src")
+    return edges.join(side if strategy == "auto" else side.hint(strategy), "src")
+
+
+def sample_edges(edges: DataFrame, share: float, seed: int = 0) -> DataFrame:
+    """A sample by hash of the edge: the same edges on every run and on any number of machines."""
+    return edges.where(F.pmod(F.xxhash64("src", "dst", F.lit(seed)), F.lit(1_000_000)) < int(share * 1_000_000))
+
+
+def distinct_counts(df: DataFrame, by: str, item: str) -> DataFrame:
+    return df.groupBy(by).agg(F.count_distinct(item).alias("n"), F.approx_count_distinct(item, 0.02).alias("about"))
+
+
 def _asof(spark, sf):
-    orders = _t(spark, sf, "orders").select(F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts"), "o_orderkey", "o_totalprice")
-    asked = orders.where(F.col("o_orderkey") % 7 == 0).select("k", "ts", "o_orderkey").dropDuplicates(["k", "ts"])
-    known = orders.groupBy("k", "ts").agg(F.max("o_totalprice").alias("price"))
-    return asof_attribute(asked.select("k", "ts"), known, "k", "ts", "price").select("k", "ts", "price")
+    orders = _t(spark, sf, "orders").select("o_orderkey", F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts"), "o_orderpriority", "o_totalprice")
+    known = orders.where(F.col("o_orderpriority") == "1-URGENT").groupBy("k", "ts").agg(F.max("o_totalprice").alias("price"))
+    return asof_attribute(orders.select("o_orderkey", "k", "ts"), known, "k", "ts", "price")
 
 
 def _asof_earlier(spark, sf):
@@ -76,8 +97,8 @@ def _asof_earlier(spark, sf):
 
 
 def _bands(spark, sf):
-    cuts = spark.createDataFrame([(0.0, 1000.0, "low"), (1000.0, 1500.0, "mid"), (1500.0, 1e9, "high")], "lo double, hi double, label string")
-    return band_join(_t(spark, sf, "part").select("p_retailprice"), "p_retailprice", cuts).groupBy("label").agg(F.count("*").alias("n"))
+    cuts = spark.createDataFrame([(5, 15, "low"), (15, 35, "mid"), (35, 1_000_000, "high")], "lo long, hi long, label string")
+    return band_join(_t(spark, sf, "part").select("p_size"), "p_size", cuts).groupBy("label").agg(F.count("*").alias("n"))
 
 
 def _places(spark, sf):
@@ -88,12 +109,12 @@ def _places(spark, sf):
 
 QUERIES = {
     "op_asof_attribute": (_asof, """
-SELECT k, ts, max(price) AS price FROM (
-  SELECT DISTINCT a.o_custkey AS k, a.o_orderdate AS ts, b.o_totalprice AS price FROM orders a JOIN orders b ON a.o_custkey = b.o_custkey AND b.o_orderdate = a.o_orderdate WHERE a.o_orderkey % 7 = 0) GROUP BY k, ts"""),
+SELECT a.o_orderkey, a.o_custkey AS k, a.o_orderdate AS ts, b.price FROM orders a
+ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders WHERE o_orderpriority = '1-URGENT' GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate >= b.ts"""),
     "op_asof_earlier": (_asof_earlier, """
 SELECT a.o_orderkey, a.o_custkey AS k, a.o_orderdate AS ts, b.price FROM orders a
 ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate > b.ts"""),
-    "op_range_band": (_bands, "SELECT CASE WHEN p_retailprice < 0 THEN NULL WHEN p_retailprice < 1000 THEN 'low' WHEN p_retailprice < 1500 THEN 'mid' ELSE 'high' END AS label, count(*) AS n FROM part GROUP BY 1"),
+    "op_range_band": (_bands, "SELECT CASE WHEN p_size < 5 THEN NULL WHEN p_size < 15 THEN 'low' WHEN p_size < 35 THEN 'mid' ELSE 'high' END AS label, count(*) AS n FROM part GROUP BY 1"),
     "op_rollup_geo": (lambda spark, sf: rollup_counts(_places(spark, sf), "r_name", "n_name"), "SELECT r_name, n_name, count(*) AS n, CAST(GROUPING(r_name) * 2 + GROUPING(n_name) AS BIGINT) AS level FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)"),
     "op_cube_flags": (lambda spark, sf: cube_counts(_t(spark, sf, "lineitem"), "l_returnflag", "l_linestatus"), "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag) * 2 + GROUPING(l_linestatus) AS BIGINT) AS level FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)"),
     "op_ntile": (lambda spark, sf: bands_by_ntile(_t(spark, sf, "customer").select("c_custkey", "c_mktsegment", "c_acctbal"), "c_mktsegment", ["c_acctbal", "c_custkey"], 4).select("c_custkey", "tile"), "SELECT c_custkey, CAST(ntile(4) OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey) AS INT) AS tile FROM customer"),

@@ -42,8 +42,16 @@ steps AS (SELECT conv_id * 1000 + turn AS src, lead(conv_id * 1000 + turn) OVER
 edges AS (SELECT src, dst, CASE WHEN turn < 2 THEN 'early' ELSE 'later' END AS "TURNBAND" FROM steps WHERE dst IS NOT NULL)""",
     "neardup": """
 nodes AS (SELECT d.doc_id AS node_id, lang AS "LANG", source AS "SOURCE", CAST(quality AS VARCHAR) AS "QUALITY" FROM documents d LEFT JOIN labels l ON d.doc_id = l.doc_id),
-keyed AS (SELECT doc_id, length(text) AS size, substr(regexp_replace(lower(text), '[^a-z]', '', 'g'), 1, 60) AS start FROM documents),
-edges AS (SELECT a.doc_id AS src, b.doc_id AS dst, CASE WHEN a.size = b.size THEN 'same' ELSE 'other' END AS "SAMELEN" FROM keyed a JOIN keyed b ON a.start = b.start WHERE a.doc_id <> b.doc_id)""",
+keyed AS (SELECT doc_id, length(text) AS size, regexp_replace(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^a-z]', '', 'g') AS letters FROM documents),
+firsts AS (SELECT letters, min(doc_id) AS first_id, arg_min(size, doc_id) AS first_size FROM keyed WHERE letters <> '' GROUP BY letters),
+star AS (SELECT first_id AS src, doc_id AS dst, CASE WHEN size = first_size THEN 'same' ELSE 'other' END AS "SAMELEN" FROM keyed JOIN firsts USING (letters) WHERE doc_id <> first_id),
+edges AS (SELECT * FROM star UNION ALL SELECT dst, src, "SAMELEN" FROM star)""",
+    "nearest": """
+vectors AS (SELECT vec_id, CAST(label AS VARCHAR) AS "LABEL", CAST(embedding AS DOUBLE[]) AS v FROM embeddings),
+norms AS (SELECT *, round(sqrt(list_sum(list_transform(v, lambda x: x * x))), 6) AS norm FROM vectors),
+nodes AS (SELECT vec_id AS node_id, "LABEL", CASE WHEN norm < 0.5 THEN '0' WHEN norm < 1.5 THEN '1' WHEN norm < 5 THEN '2' ELSE '3' END AS "NORMBAND" FROM norms),
+pairs AS (SELECT a.vec_id AS src, b.vec_id AS dst, round(list_cosine_similarity(a.v, b.v), 9) AS sim FROM vectors a JOIN vectors b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0),
+edges AS (SELECT src, dst, CASE WHEN sim < 0.3 THEN '0' WHEN sim < 0.6 THEN '1' WHEN sim < 0.9 THEN '2' ELSE '3' END AS "SIMBAND" FROM (SELECT *, row_number() OVER (PARTITION BY src ORDER BY sim DESC, dst) AS nth FROM pairs) WHERE nth <= 5)""",
 }
 NETWORK_SQL["follow_seeded"] = NETWORK_SQL["follow"].replace("edges AS (", "all_edges AS (") + """,
 edges AS (SELECT e.* FROM all_edges e JOIN nodes a ON e.src = a.node_id JOIN nodes b ON e.dst = b.node_id WHERE a."SEGMENT" = b."SEGMENT" OR (e.src + e.dst) % 3 = 0)"""
@@ -102,7 +110,7 @@ SCORES = {
 }
 
 
-def topk(net: str, node_attrs, edge_attrs, homophily, min_supp: int, threshold: float, k: int | None, metric: str = "nhp", allow_empty_lhs: bool = True, generality: bool = True, keep_trivial: bool = False, supp_r: bool = False) -> str:
+def topk(net: str, node_attrs, edge_attrs, homophily, min_supp: int, threshold: float, k: int | None, metric: str = "nhp", allow_empty_lhs: bool = True, generality: bool = True, keep_trivial: bool = False, supp_r: bool = False, where: str = "true") -> str:
     """Definition of the top-k query over the cube."""
     same = " AND ".join(f'(NOT o.{c}_in OR (g.{c}_in AND o."{c}" = g."{c}"))' for c in _columns(node_attrs, edge_attrs) if c[0] in "lw")
     general = f"WHERE NOT EXISTS (SELECT 1 FROM good o WHERE o.rtext = g.rtext AND (o.ltext <> g.ltext OR o.wtext <> g.wtext) AND {same})" if generality else ""
@@ -111,7 +119,7 @@ def topk(net: str, node_attrs, edge_attrs, homophily, min_supp: int, threshold:
     order = "row_number() OVER (ORDER BY score DESC, supp DESC, rule)"
     top = f"SELECT CAST({order} AS INT) AS rank, {columns} FROM kept ORDER BY rank LIMIT {k}" if k is not None else f"SELECT {columns} FROM kept"
     return f"""{rules_cte(net, node_attrs, edge_attrs, homophily)},
-good AS (SELECT * FROM (SELECT *, {SCORES[metric]} AS score FROM scored) WHERE supp >= {min_supp} AND score >= {threshold}{'' if keep_trivial else ' AND NOT trivial'}{'' if allow_empty_lhs else " AND ltext <> ''"}),
+good AS (SELECT * FROM (SELECT *, {SCORES[metric]} AS score FROM scored) WHERE supp >= {min_supp} AND score >= {threshold} AND {where}{'' if keep_trivial else ' AND NOT trivial'}{'' if allow_empty_lhs else " AND ltext <> ''"}),
 kept AS (SELECT g.* FROM good g {general})
 {top}"""
 
@@ -120,3 +128,14 @@ def edge_counts(net: str, node_attrs, edge_attrs) -> str:
     cols = _columns(node_attrs, edge_attrs)
     listed = ", ".join(f'"{c}"' for c in cols)
     return f"{_wide(net, node_attrs, edge_attrs)}\nSELECT {listed}, count(*) AS cnt FROM wide GROUP BY ALL"
+
+
+def only(node_attrs, lhs, rhs, edge_attrs=(), edge=()) -> str:
+    """The condition on `scored` that rules have just these attributes."""
+    return " AND ".join(("" if a in chosen else "NOT ") + f"{p}_{a}_in" for p, attrs, chosen in (("l", node_attrs, lhs), ("w", edge_attrs, edge), ("r", node_attrs, rhs)) for a in attrs)
+
+
+def value_text(prefix: str, attrs) -> str:
+    """attribute:value of the columns of `wide` that are not null, as rule texts have them."""
+    parts = ", ".join(f"""CASE WHEN "{prefix}_{a}" IS NOT NULL THEN '{a}:' || "{prefix}_{a}" END""" for a in sorted(attrs))
+    return f"concat_ws(', ', {parts})" if parts else "''"

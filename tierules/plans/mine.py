@@ -383,7 +383,7 @@ def most_general(cube: Cuboid, rules: DataFrame, among: DataFrame | None = None)
 
 
 def decode(cube: Cuboid, rules: DataFrame) -> DataFrame:
-    return rules.withColumn("rule", cube.codes.rule_text(*[F.col(c) for c in KEY]))
+    return cube.codes.with_rule(rules)
 
 
 RESULT = ["rule", "supp", "supp_lw", "heff", "conf", "nhp", "trivial", "score"]

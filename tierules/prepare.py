@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from tierules.model import Network
@@ -29,8 +29,11 @@ def prefer_listed(listed: Column, free_text: Column) -> Column:
     return F.coalesce(F.when(F.trim(listed) != "", listed), free_text)
 
 
-def text_category(df: DataFrame, key: str, col: str, min_profiles: int = 200, pick: str = "frequent", levels: list[str] | None = None, synonyms: dict[str, str] | None = None, stop_words=(), drop_invalid: bool = False, stemmed: bool = False) -> DataFrame:
-    """One category word for each key's free text: words that more than min_profiles keys use.
+def text_category(
+    df: DataFrame, key: str, col: str, min_profiles: int = 200, pick: str = "frequent", levels: list[str] | None = None, synonyms: dict[str, str] | None = None, stop_words=(),
+    drop_invalid: bool = False, stemmed: bool = False,
+) -> DataFrame:
+    """One category word for each key's free text: words that more than min_profiles keys use, then their synonyms.
 
     pick is "frequent" (the word most keys use; ties to the smallest) or "highest" (latest in levels). Keys without
     a valid word get null, or go if drop_invalid.
@@ -40,14 +43,15 @@ def text_category(df: DataFrame, key: str, col: str, min_profiles: int = 200, pi
         words = words.where(~F.col("word").isin(*stop_words))
     if stemmed:
         words = words.withColumn("word", stem_words(F.col("word"))).distinct()
+    # words are counted as they are written; rare ones are invalid whatever they mean
+    valid = words.join(words.groupBy("word").agg(F.count("*").alias("profiles")).where(F.col("profiles") > min_profiles).select("word"), "word", "left_semi")
     if synonyms:
         known = df.sparkSession.createDataFrame(list(synonyms.items()), "word string, meant string")
-        words = words.join(F.broadcast(known), "word", "left").select(key, F.coalesce("meant", "word").alias("word")).distinct()
-    used = words.groupBy("word").agg(F.count("*").alias("profiles")).where(F.col("profiles") > min_profiles)
-    valid = words.join(used, "word")
+        valid = valid.join(known, "word", "left").select(key, F.coalesce("meant", "word").alias("word")).distinct()
+    valid = valid.join(valid.groupBy("word").agg(F.count("*").alias("profiles")), "word")
     if pick == "highest":
         order = df.sparkSession.createDataFrame([(w, i) for i, w in enumerate(levels or [])], "word string, level int")
-        best = valid.join(F.broadcast(order), "word").groupBy(key).agg(F.max_by("word", "level").alias("category"))
+        best = valid.join(order, "word").groupBy(key).agg(F.max_by("word", "level").alias("category"))
     else:
         best = valid.groupBy(key).agg(F.min(F.struct((-F.col("profiles")).alias("m"), "word"))["word"].alias("category"))
     return df.select(key).distinct().join(best, key, "inner" if drop_invalid else "left")
@@ -85,7 +89,3 @@ def drop_isolated(net: Network) -> Network:
     """Without nodes that have no edge."""
     used = net.edges.select(F.explode(F.array("src", "dst")).alias("node_id")).distinct()
     return Network(net.nodes.join(used, "node_id", "left_semi"), net.edges, net.spec)
-
-
-def top_rank(df: DataFrame, key: str, order, k: int = 1) -> DataFrame:
-    return df.withColumn("_at", F.row_number().over(Window.partitionBy(key).orderBy(*order))).where(F.col("_at") <= k).drop("_at")

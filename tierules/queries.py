@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tierules import baselines, explore, layout, oracles, prepare, workloads
+from tierules import baselines, explore, inventory, layout, oracles, prepare, workloads
 from tierules.cuboid import Cuboid, base
 from tierules.encode import dictionary
 from tierules.operators import relational as ops
@@ -62,7 +62,7 @@ TOPK = {
     "rules_all_unfiltered": (TRADE, 1, 0.0, None, {"keep_trivial": True, "generality": False, "prune": False, "dynamic": False}),
     "rules_two_homophily": (ALL_H, 20, 0.0, None, {"keep_trivial": True, "generality": False, "prune": False, "dynamic": False}),
     "ablation_no_generality": (TRADE, 50, 0.30, 50, {"generality": False}),
-    "no_homophily_is_conf": (("trade", ("REGION", "BALANCE"), ("FLAG",), ()), 50, 0.30, 50, {}),
+    "no_homophily_is_conf": (("trade", ("REGION", "BALANCE"), ("FLAG",), ()), 50, 0.22, 50, {"allow_empty_lhs": False}),
 }
 
 
@@ -82,10 +82,6 @@ for _name, _f in {
     "baseline_frequent_sets": lambda c: baselines.frequent_sets(c, 50, 0.25, 20), "subtree_miner": lambda c: baselines.subtree(c, 50, 0.25, 20),
 }.items():
     add(_name, lambda spark, sf, f=_f: f(cube_of(spark, sf, *PARTS)), _PARTS_SQL)
-add(
-    "baseline_conf_then_filter", lambda spark, sf: baselines.conf_then_filter(cube_of(spark, sf, *ALL_H), 27, 0.15, 20, 100),
-    f"""SELECT CAST(row_number() OVER (ORDER BY score DESC, supp DESC, rule) AS INT) AS rank, * EXCLUDE (rank) FROM ({oracles.topk(*ALL_H, 27, 0.15, 100, "conf", keep_trivial=True, generality=False)}) WHERE NOT trivial ORDER BY rank LIMIT 20""",
-)
 
 
 def _edge_counts(net, node_attrs, edge_attrs) -> Query:
@@ -152,7 +148,6 @@ add("homophily_index", lambda spark, sf: explore.homophily_index(cube_of(spark,
     (SELECT CAST(sum(x.n * y.n) AS DOUBLE) / CAST((SELECT count(*) * count(*) FROM wide) AS DOUBLE) FROM (SELECT "l_{a}" AS v, count(*) AS n FROM wide GROUP BY 1) x JOIN (SELECT "r_{a}" AS v, count(*) AS n FROM wide GROUP BY 1) y USING (v)) AS chance_share)"""
     for a in ALL_H[1]
 ))
-add("audience", lambda spark, sf: explore.audience(NETWORKS["trade"](spark, sf), "(SEGMENT:BUILDING, REGION:AFRICA) -[FLAG:R]-> (REGION:ASIA)").select("node_id"), None)
 add("coverage", lambda spark, sf: explore.coverage(cube_of(spark, sf, *ALL_H), ["(SEGMENT:AUTOMOBILE) -> (SEGMENT:BUILDING)", "() -> (BALANCE:3)"]), oracles._wide("follow_seeded", *ALL_H[1:3]) + """
 SELECT count(*) FILTER (WHERE ("l_SEGMENT" = 'AUTOMOBILE' AND "r_SEGMENT" = 'BUILDING') OR "r_BALANCE" = '3') AS covered, count(*) AS edges, CAST(count(*) FILTER (WHERE ("l_SEGMENT" = 'AUTOMOBILE' AND "r_SEGMENT" = 'BUILDING') OR "r_BALANCE" = '3') AS DOUBLE) / count(*) AS share FROM wide""")
 add("mixing_matrix", lambda spark, sf: explore.mixing_matrix(NETWORKS["session"](spark, sf), "HOUR", ["0", "1", "2", "3"]), f"""WITH {oracles.NETWORK_SQL['session'].strip()}
@@ -188,13 +183,12 @@ def _stream(kind: str) -> Query:
         from tierules.plans.store import shared_dir, ship_package
 
         ship_package(spark)
-        name = f"tierules_{kind}_{uuid.uuid4().hex[:8]}"
         source = streams.events(spark, f"{sf}/events.parquet")
         made = {
             "tumbling": lambda: streams.tumbling_counts(source, "1 day"), "sliding": lambda: streams.tumbling_counts(source, "1 day", "6 hours"), "session": lambda: streams.session_counts(source),
             "edges": lambda: streams.user_edges(source),
         }[kind]()
-        return streams.collect_now(made, name, "append" if kind == "edges" else "complete", f"{shared_dir(spark)}/{name}")
+        return streams.collect_now(made, "append" if kind == "edges" else "complete", f"{shared_dir(spark)}/tierules-{kind}-{uuid.uuid4().hex}")
 
     return run
 
@@ -211,6 +205,7 @@ SELECT * FROM (SELECT event_id AS src, lead(event_id) OVER w AS dst, event_type
 for _name, (_f, _sql) in ops.QUERIES.items():
     add(_name, _f, _sql)
 workloads.register(add, cube_of)
+inventory.register(add, cube_of)
 
 
 def queries() -> dict[str, Query]:

@@ -109,21 +109,74 @@ def reply(spark: SparkSession, sf_dir: str) -> Network:
     return Network(nodes, edges, NetworkSpec(("ROLE", "LENBAND"), ("TURNBAND",), frozenset({"LENBAND"})))
 
 
+def plain_letters(text: Column) -> Column:
+    """The letters a-z of the whole text, lower-cased; null where there is none."""
+    letters = F.regexp_replace(F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), "[^a-z]", "")
+    return F.when(letters != "", letters)
+
+
 def neardup(spark: SparkSession, sf_dir: str) -> Network:
-    """Documents with the same first 60 letters; QUALITY is null for unlabelled ones."""
+    """Documents whose whole texts have the same letters, each linked both ways with the first of its group; texts
+    without letters have no link. QUALITY is null for unlabelled documents."""
     docs = _t(spark, sf_dir, "documents")
     labels = _t(spark, sf_dir, "labels").select(F.col("doc_id").alias("label_id"), F.col("quality").cast("string").alias("QUALITY"))
     nodes = docs.join(labels, F.col("doc_id") == F.col("label_id"), "left").select(F.col("doc_id").alias("node_id"), F.col("lang").alias("LANG"), F.col("source").alias("SOURCE"), "QUALITY")
-    keyed = docs.select("doc_id", F.length("text").alias("size"), F.substring(F.regexp_replace(F.lower("text"), "[^a-z]", ""), 1, 60).alias("start"))
-    a, b = keyed.withColumnsRenamed({"doc_id": "src", "size": "size_a"}), keyed.withColumnsRenamed({"doc_id": "dst", "size": "size_b"})
-    edges = a.join(b, "start").where(F.col("src") != F.col("dst")).select("src", "dst", F.when(F.col("size_a") == F.col("size_b"), "same").otherwise("other").alias("SAMELEN"))
-    return Network(nodes, edges, NetworkSpec(("LANG", "SOURCE", "QUALITY"), ("SAMELEN",), frozenset({"LANG"})))
-
-
-# The fourteen people of the worked example, and links of our own that give its counts.
-PEOPLE = [
-    (1, "M", "Asian", "Grad"), (2, "M", "Latino", "Grad"), (3, "M", "Latino", "Grad"), (4, "M", "Asian", "Grad"), (5, "M", "White", "Grad"),
-]
+    letters = plain_letters(F.col("text"))
+    keyed = docs.select("doc_id", F.length("text").alias("size"), F.sha2(letters, 256).alias("letters")).where(F.col("letters").isNotNull())
+    # one row a group; a hot group meets it in a join that Spark may split
+    first = keyed.groupBy("letters").agg(F.min(F.struct("doc_id", "size")).alias("first"), F.count("*").alias("n")).where(F.col("n") > 1)
+    star = keyed.join(first, "letters").where(F.col("doc_id") != F.col("first.doc_id"))
+    links = star.select(F.col("first.doc_id").alias("src"), F.col("doc_id").alias("dst"), F.when(F.col("size") == F.col("first.size"), "same").otherwise("other").alias("SAMELEN"))
+    return Network(nodes, mirror_undirected(links), NetworkSpec(("LANG", "SOURCE", "QUALITY"), ("SAMELEN",), frozenset({"LANG"})))
+
+
+QUERY_BLOCK_BYTES = 32 << 20
+
+
+def nearest(spark: SparkSession, sf_dir: str, k: int = 5, every: int = 100) -> Network:
+    """Vectors; those whose id is divisible by `every` lead to their k nearest by cosine among all others.
+
+    The query vectors go out in blocks of bounded size; each block is one scan of all vectors that keeps the k best of
+    every Arrow batch, and a window picks the best of these. Ties go to the smaller id.
+    """
+    vectors = _t(spark, sf_dir, "embeddings").select("vec_id", F.col("label").cast("string").alias("LABEL"), F.col("embedding").cast("array<double>").alias("v"))
+    norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
+    nodes = vectors.select(F.col("vec_id").alias("node_id"), "LABEL", bands(F.round(norm, 6), [0.5, 1.5, 5.0]).alias("NORMBAND"))
+    asked = vectors.where(F.col("vec_id") % every == 0).select("vec_id", "v")
+    sizes = asked.agg(F.sum(F.size("v") * 8).alias("bytes")).first()["bytes"] or 0
+    blocks = max(1, -(-int(sizes) // QUERY_BLOCK_BYTES))
+    found = None
+    for b in range(blocks):
+        rows = asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).collect()  # about QUERY_BLOCK_BYTES
+        part = vectors.select("vec_id", "v").mapInPandas(_best_of_batch([r["vec_id"] for r in rows], [r["v"] for r in rows], k), "src long, dst long, sim double")
+        found = part if found is None else found.unionByName(part)
+    best = Window.partitionBy("src").orderBy(F.desc("sim"), "dst")
+    ranked = found.withColumn("sim", F.round("sim", 9)).withColumn("at", F.row_number().over(best)).where(F.col("at") <= k)
+    edges = ranked.select("src", "dst", bands(F.col("sim"), [0.3, 0.6, 0.9]).alias("SIMBAND"))
+    return Network(nodes, edges, NetworkSpec(("LABEL", "NORMBAND"), ("SIMBAND",), frozenset({"LABEL"})))
+
+
+def _best_of_batch(ids: list[int], queries: list[list[float]], k: int):
+    import numpy as np
+    import pandas as pd
+
+    q = np.array(queries, np.float64).reshape(len(ids), -1)
+    q = q / np.maximum(np.sqrt((q * q).sum(axis=1, keepdims=True)), 1e-300)
+
+    def run(parts):
+        for pdf in parts:
+            if not len(pdf) or not len(ids):
+                continue
+            v = np.array(pdf["v"].tolist(), np.float64)
+            sims = q @ (v / np.maximum(np.sqrt((v * v).sum(axis=1, keepdims=True)), 1e-300)).T
+            at = pdf["vec_id"].to_numpy()
+            sims[np.array(ids)[:, None] == at[None, :]] = -np.inf
+            for i, row in enumerate(np.round(sims, 9)):
+                order = np.lexsort((at, -row))[:k]
+                order = order[np.isfinite(row[order])]
+                yield pd.DataFrame({"src": ids[i], "dst": at[order], "sim": row[order]})
+
+    return run
 
 
 def mirror_undirected(edges: DataFrame) -> DataFrame:
@@ -132,4 +185,4 @@ def mirror_undirected(edges: DataFrame) -> DataFrame:
     return edges.unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *others))
 
 
-NETWORKS = {"trade": trade, "follow": follow, "follow_seeded": follow_seeded, "copurchase": copurchase, "session": session, "reply": reply, "neardup": neardup}
+NETWORKS = {"trade": trade, "follow": follow, "follow_seeded": follow_seeded, "copurchase": copurchase, "session": session, "reply": reply, "neardup": neardup, "nearest": nearest}

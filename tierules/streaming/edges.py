@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
@@ -64,18 +64,37 @@ def user_edges(stream: DataFrame) -> DataFrame:
     return stream.groupBy("user_id").applyInPandasWithState(run, "src long, dst long, src_type string, dst_type string, gap_us long", "event_id long, at long, event_type string", "append", GroupStateTimeout.NoTimeout)
 
 
-def collect_now(stream: DataFrame, name: str, mode: str, checkpoint: str) -> DataFrame:
-    """Run a stream over all that is there, into an in-memory table of that name (small results)."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return stream.sparkSession.table(name)
+def collect_now(stream: DataFrame, mode: str, folder: str) -> DataFrame:
+    """Run a stream over all that is there, into Parquet under `folder` in the shared storage, and read the result.
+
+    "append" keeps what every batch adds; "complete" keeps the last batch's whole result.
+    """
+    out, spark, done = f"{folder}/rows", stream.sparkSession, []
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True)
+    if mode == "append":
+        writer.format("parquet").option("path", out).start().awaitTermination()
+        return spark.read.schema(stream.schema).parquet(out)
+
+    def keep(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/{batch_id}")
+        done.append(batch_id)
+
+    writer.foreachBatch(keep).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{out}/{done[-1]}") if done else spark.createDataFrame([], stream.schema)
+
+
+def top_of_window(counts: DataFrame, k: int) -> DataFrame:
+    """The k most frequent event types of each window of a result of tumbling_counts(); ties go to the smaller text."""
+    best = Window.partitionBy("window_start").orderBy(F.desc("n"), "event_type")
+    return counts.withColumn("at", F.row_number().over(best)).where(F.col("at") <= k)
 
 
-def mine_each_batch(edges: DataFrame, mine_one, path: str, checkpoint: str):
-    """Add each batch's edges to those stored under path, then call mine_one(all edges, batch id)."""
+def mine_each_batch(edges: DataFrame, mine_one, folder: str):
+    """Add each batch's edges to those stored under folder, then call mine_one(all edges, batch id)."""
 
     def step(batch: DataFrame, batch_id: int) -> None:
-        batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
-        mine_one(batch.sparkSession.read.parquet(path), batch_id)
+        batch.write.mode("overwrite").parquet(f"{folder}/edges/batch={batch_id}")
+        stored = batch.sparkSession.read.schema(batch.schema).parquet(*[f"{folder}/edges/batch={i}" for i in range(batch_id + 1)])
+        mine_one(stored, batch_id)
 
-    return edges.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    return edges.writeStream.foreachBatch(step).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
