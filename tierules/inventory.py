@@ -59,8 +59,8 @@ def measures_and_supports(add, cube_of) -> None:
     add("heff_pairs", scores(ALL_H, pair, pair, "heff"), _scored(ALL_H, of_pair, "rule, CAST(heff AS BIGINT) AS heff"))
     add("nhp_pairs", scores(ALL_H, pair, pair, "supp", "nhp"), _scored(ALL_H, of_pair, f"rule, CAST(supp AS BIGINT) AS supp, {SCORES['nhp']} AS nhp"))
     for name, n in (("nhp_two_homophily", 2), ("nhp_partial_beta", 1)):
-        add(name, scores(ALL_H, both, both, "heff", "nhp", where=F.bit_count("beta") == n), _scored(ALL_H, f"{of_both} AND n_beta = {n}", f"rule, CAST(heff AS BIGINT) AS heff, {SCORES['nhp']} AS nhp"))
-    add("trivial_rules", scores(ALL_H, both, both, "supp", "conf", where=F.col("trivial")), _scored(ALL_H, f"{of_both} AND trivial", f"rule, CAST(supp AS BIGINT) AS supp, {SCORES['conf']} AS conf"))
+        add(name, scores(ALL_H, both, both, "heff", "nhp", where=f"bit_count(beta) = {n}"), _scored(ALL_H, f"{of_both} AND n_beta = {n}", f"rule, CAST(heff AS BIGINT) AS heff, {SCORES['nhp']} AS nhp"))
+    add("trivial_rules", scores(ALL_H, both, both, "supp", "conf", where="trivial"), _scored(ALL_H, f"{of_both} AND trivial", f"rule, CAST(supp AS BIGINT) AS supp, {SCORES['conf']} AS conf"))
     add("most_general", lambda spark, sf: mine(cube_of(spark, sf, *SEEDED), 50, 0.27, None), topk(*SEEDED, 50, 0.27, None))
     for name in ("laplace", "gain", "leverage", "conviction", "lift"):
         add(

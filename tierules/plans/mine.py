@@ -33,7 +33,7 @@ KEY = ["lmask", "lkey", "wmask", "wkey", "rmask", "rkey"]
 LEFT = KEY[:4]
 FUSED_MASKS = 64
 #: open keys from which a job that lifts the threshold is worth its time; the answer is the same
-LIFT_KEYS = 10_000
+LIFT_KEYS = 50_000
 
 
 @dataclass
@@ -248,7 +248,7 @@ def mine(
             general = most_general(cube, found[-1].where(F.col("score") >= bar), found[-1])
             best = sorted(best + [r["score"] for r in general.select("score").orderBy(F.desc("score")).limit(k).collect()], reverse=True)[:k]
             bar = max(bar, best[-1]) if len(best) == k else bar
-        open_keys = wave_of.extended(wave, rmasks, bar)
+        open_keys = wave_of.extended(wave, rmasks, bar if report.waves[-1]["open"] >= lift_keys else threshold)
     report.threshold = bar
     if generality:
         # rules compare with rules of the same right side only, so with rules of one wave
@@ -292,23 +292,29 @@ class _Waves:
         keys = wave.where(self._open(wave, rmasks, self.threshold))
         if bar == self.threshold:
             return keys.select(*KEY)
-        spec, codes, spark = self.cube.spec, self.cube.codes, self.cube.rows.sparkSession
+        spec, codes = self.cube.spec, self.cube.codes
         n, m = len(spec.node_attrs), len(spec.edge_attrs)
-        lmasks = sorted({a for a, _ in self.lw_masks})
-        longer = [r for r in range(1 << n) if r & ~self.allowed.r == 0 and r.bit_count() == rmasks[0].bit_count() + 1]
-        parents = {(a, r): right_parent(spec, a, r) for a in lmasks for r in longer}
-        ways = F.broadcast(spark.createDataFrame([(a, p, r) for (a, r), p in parents.items()], "lmask int, rmask int, longer int"))
-        back = F.broadcast(spark.createDataFrame([(a, r, p, codes.node.bits(p)) for (a, r), p in parents.items()], "lmask int, longer int, pmask int, pbits long"))
+        size = rmasks[0].bit_count()
+        longer = [r for r in range(1 << n) if r & ~self.allowed.r == 0 and r.bit_count() == size + 1]
+        if not longer:
+            return keys.where(self._open(wave, rmasks, bar)).select(*KEY)
+        # the parent of every longer right mask under every left mask, by position
+        table = F.expr("array(" + ", ".join(str(right_parent(spec, a, r)) if r in longer else "0" for a in range(1 << n) for r in range(1 << n)) + ")")
+
+        def parent(left: Column, right: Column) -> Column:
+            return F.get(table, left * (1 << n) + right)
+
         higher = keys.where(self._open(wave, rmasks, bar)).select(*KEY)
-        own = higher.join(ways, ["lmask", "rmask"]).withColumns({"olmask": F.col("lmask"), "owmask": F.col("wmask")})
-        general = sub_patterns(own, n, m, codes).where((F.col("lmask") != F.col("olmask")) | (F.col("wmask") != F.col("owmask"))).join(back, ["lmask", "longer"])
+        children = F.filter(F.expr(f"array({', '.join(map(str, longer))})"), lambda r: parent(F.col("lmask"), r) == F.col("rmask"))
+        own = higher.withColumns({"longer": F.explode(children), "olmask": F.col("lmask"), "owmask": F.col("wmask")})
+        general = sub_patterns(own, n, m, codes).where((F.col("lmask") != F.col("olmask")) | (F.col("wmask") != F.col("owmask"))).withColumn("pmask", parent(F.col("lmask"), F.col("longer")))
         # what both parents of the longer right side have in common
-        needed = general.select(*LEFT, "pmask", F.col("rmask").bitwiseAND(F.col("pmask")).alias("cmask"), F.col("rkey").bitwiseAND(F.col("pbits")).alias("ckey")).distinct()
-        commons = F.explode(F.filter(F.expr("array(" + ", ".join(f"named_struct('mask', {x}, 'bits', {codes.node.bits(x)}L)" for x in range(1 << n)) + ")"), lambda c: covered(F.col("rmask"), c["mask"])))
-        lower = keys.where(~self._open(wave, rmasks, bar)).select(*KEY).withColumn("c", commons).where(F.bit_count(F.col("c.mask")) >= rmasks[0].bit_count() - 1)
-        lower = lower.withColumns({"pmask": F.col("rmask"), "cmask": F.col("c.mask"), "ckey": F.col("rkey").bitwiseAND(F.col("c.bits"))})
-        lower = lower.join(needed, [*LEFT, "pmask", "cmask", "ckey"], "left_semi").select(*KEY).distinct()
-        return higher.unionByName(lower)
+        bits = F.expr("array(" + ", ".join(f"{codes.node.bits(x)}L" for x in range(1 << n)) + ")")
+        needed = general.select(*LEFT, "pmask", F.col("rmask").bitwiseAND(F.col("pmask")).alias("cmask"), F.col("rkey").bitwiseAND(F.get(bits, F.col("pmask"))).alias("ckey")).distinct()
+        commons = F.filter(F.sequence(F.lit(0), F.lit((1 << n) - 1)), lambda c: covered(F.col("rmask"), c) & (F.bit_count(c) >= size - 1))
+        lower = keys.where(~self._open(wave, rmasks, bar)).select(*KEY).withColumns({"pmask": F.col("rmask"), "cmask": F.explode(commons)})
+        lower = lower.withColumn("ckey", F.col("rkey").bitwiseAND(F.get(bits, F.col("cmask"))))
+        return higher.unionByName(lower.join(needed, [*LEFT, "pmask", "cmask", "ckey"], "left_semi").select(*KEY).distinct())
 
     def count(self, rmasks: list[int], open_keys: DataFrame | None, combos: set | None) -> tuple[DataFrame, set]:
         """The frequent keys of a wave with scores, and the (left, edge, right) masks among those that may go on."""
