@@ -66,7 +66,7 @@ def test_miner_equals_definition(spark, seed, homophily, nulls):
     rows = graph(seed, nulls=nulls)
     cube = base(as_network(spark, rows, homophily))
     want = definition(rows, set(homophily), 2, 0.5, 3)
-    for how in ({"lift_keys": 0}, {}, {"dynamic": False}):
+    for how in ({"lift_keys": 0, "local_rows": 0}, {"local_rows": 0}, {"dynamic": False, "local_rows": 0}, {}):
         assert result(mine(cube, 2, 0.5, 3, **how)) == want
     assert result(mine(cube, 2, 0.5, 3, allow_empty_lhs=False)) == definition(rows, set(homophily), 2, 0.5, 3, False)
 
@@ -82,8 +82,8 @@ def test_baselines_agree(spark):
 def test_pruning_examines_less(spark):
     cube = base(as_network(spark, graph(5, 120), "AB"))
     rising, fixed, wide = Report(), Report(), Report()
-    mine(cube, 3, 0.5, 2, report=rising, lift_keys=0).collect()
-    mine(cube, 3, 0.5, 2, dynamic=False, report=fixed).collect()
+    mine(cube, 3, 0.5, 2, report=rising, lift_keys=0, local_rows=0).collect()
+    mine(cube, 3, 0.5, 2, dynamic=False, report=fixed, local_rows=0).collect()
     baselines.wide_iceberg(cube, 3, 0.5, 2, report=wide).collect()
     assert rising.examined <= fixed.examined <= wide.examined
     assert rising.threshold >= fixed.threshold == 0.5
@@ -101,9 +101,11 @@ def test_rising_threshold_loses_nothing(spark, seed):
     edges = spark.createDataFrame([(2 * i, 2 * i + 1, r[3]) for i, r in enumerate(rows)], "src long, dst long, W string")
     cube = base(Network(nodes, edges, NetworkSpec(("A", "B", "C"), ("W",), frozenset("ABC"[: seed % 4]))))
     for threshold, k in ((0.2, 5), (0.35, 12)):
-        rising, fixed = Report(), Report()
-        want = result(mine(cube, 4, threshold, k, dynamic=False, report=fixed))
-        assert result(mine(cube, 4, threshold, k, report=rising, lift_keys=0)) == want
+        rising, fixed, alone = Report(), Report(), Report()
+        want = result(mine(cube, 4, threshold, k, dynamic=False, report=fixed, local_rows=0))
+        assert result(mine(cube, 4, threshold, k, report=rising, lift_keys=0, local_rows=0)) == want
+        assert result(mine(cube, 4, threshold, k, report=alone)) == want
+        assert (alone.examined, alone.trivial_examined, alone.stopped()) == (fixed.examined, fixed.trivial_examined, fixed.stopped())
         assert rising.examined <= fixed.examined and rising.threshold >= threshold
         assert rising.stopped().keys() == {"rare", "weak"} and rising.fringe > 0
 

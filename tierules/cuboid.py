@@ -25,6 +25,7 @@ class Cuboid:
     codes: Encoding
     net: Network
     n_edges: int
+    n_rows: int
 
     @property
     def spec(self):
@@ -55,7 +56,7 @@ def base(net: Network) -> Cuboid:
     """One pass over the edges; domains of edge attributes come from the counted profiles."""
     node = Fields.of(net.spec.node_attrs, domains(net.nodes, net.spec.node_attrs))
     seen = Observation()
-    counted = attach_endpoints(net, node).groupBy("lcode", "rcode", *net.spec.edge_attrs).agg(F.count("*").alias("cnt")).observe(seen, F.sum("cnt").alias("n"))
+    counted = attach_endpoints(net, node).groupBy("lcode", "rcode", *net.spec.edge_attrs).agg(F.count("*").alias("cnt")).observe(seen, F.sum("cnt").alias("n"), F.count("*").alias("rows"))
     counted = materialize(counted, "profiles")
     codes = Encoding(node, Fields.of(net.spec.edge_attrs, domains(counted, net.spec.edge_attrs)))
     rows = pack(counted, codes.edge, "wcode").select(
@@ -64,7 +65,7 @@ def base(net: Network) -> Cuboid:
         match_mask(codes, net.spec.homophily_mask, F.col("lcode"), F.col("rcode")).alias("mm"),
         "cnt",
     )
-    return Cuboid(rows, codes, net, int(seen.get.get("n") or 0))
+    return Cuboid(rows, codes, net, int(seen.get.get("n") or 0), int(seen.get.get("rows") or 0))
 
 
 def partition_counts(df: DataFrame, attr: str) -> DataFrame:

@@ -12,11 +12,12 @@
    look up afterwards. What is open is always a part of what the fixed threshold leaves open.
 4. Redundant rules go: those with a more general rule of the same right side that meets the user's thresholds.
 
-One job a wave, and with a rising threshold one more that brings at most k scores to the driver; frontiers are tables.
+Small cuboids go through one task instead (plans/local.py). One job a wave, and with a rising threshold one more that brings at most k scores to the driver; frontiers are tables.
 """
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -26,8 +27,10 @@ from pyspark.sql import functions as F
 from tierules.cuboid import Cuboid, base
 from tierules.functions.metrics import NHP, REGISTRY, Metric, conf, nhp
 from tierules.model import Network, resolve_min_supp
+from tierules.plans import local
 from tierules.plans.lattice import masks_by_size, open_h2, right_parent
-from tierules.plans.store import materialize
+from tierules.plans.local import LOCAL_ROWS
+from tierules.plans.store import materialize, ship_package
 
 KEY = ["lmask", "lkey", "wmask", "wkey", "rmask", "rkey"]
 LEFT = KEY[:4]
@@ -211,19 +214,26 @@ def mine(
     prune: bool = True,
     report: Report | None = None,
     lift_keys: int = LIFT_KEYS,
+    local_rows: int = LOCAL_ROWS,
 ) -> DataFrame:
     """The k best most-general rules: rank, rule, supp, supp_lw, heff, supp_r where needed, conf, nhp, trivial, score.
 
     dynamic lifts the threshold to the k-th best confirmed rule while searching; the answer is the same. k=None
-    returns all. A metric that can rise with more right attributes is not pruned by score. prune=False counts by
+    returns all. A cuboid of at most local_rows rows is mined by one task, a larger one by waves; the answer is the
+    same. A metric that can rise with more right attributes is not pruned by score. prune=False counts by
     support alone.
     """
     cube = source if isinstance(source, Cuboid) else base(source)
     metric = REGISTRY[metric] if isinstance(metric, str) else metric
+    asked_report = report
     report = report if report is not None else Report()
     supp = resolve_min_supp(min_supp, cube.n_edges)
     allowed = sides(cube, lhs_attrs, edge_attrs, rhs_attrs)
     spec = cube.spec
+    if cube.n_rows <= local_rows and metric.name in local.METRICS:
+        bits = [tuple(f.bits(x) for x in f.masks()) for f in (cube.codes.node, cube.codes.edge)]
+        search = local.Search(spec, *bits, (allowed.l, allowed.w, allowed.r), supp, threshold, metric.name, prune and metric.prunable, allow_empty_lhs, generality, keep_trivial)
+        return rank(decode(cube, _in_one_task(cube, search, asked_report)), k)
     lw = left_patterns(cube, supp, allowed, report)
     if not allow_empty_lhs:
         lw = lw.where(F.col("lmask") != 0)
@@ -259,6 +269,18 @@ def mine(
     return rank(decode(cube, reduce(DataFrame.unionByName, found)), k)
 
 
+def _in_one_task(cube: Cuboid, search: local.Search, report: Report | None) -> DataFrame:
+    """The rules of a small cuboid; with a report the job runs at once, without one when its rows are asked for."""
+    ship_package(cube.rows.sparkSession)
+    found = cube.rows.select("lcode", "wcode", "rcode", "lnn", "wnn", "rnn", "mm", "cnt").coalesce(1).mapInPandas(search.run, local.SCHEMA)
+    if report is not None:
+        seen = Observation()
+        found = materialize(found.observe(seen, F.max("counts").alias("counts")), "local")
+        report.waves += json.loads(seen.get["counts"])
+        report.threshold = search.threshold
+    return found.where(F.col("counts").isNull()).drop("counts")
+
+
 @dataclass
 class _Waves:
     """Counts right waves and tells which of their keys go on."""

@@ -66,6 +66,12 @@ TOPK = {
 }
 
 
+#: mined by waves however small the cuboid is, so that both ways are compared with SQL
+BY_WAVES = ("topk_nhp_all_homophily", "topk_nhp_follow_seeded", "topk_nonempty_lhs", "topk_unlimited", "topk_by_conf", "rules_two_homophily", "ablation_no_generality")
+for _name in BY_WAVES:
+    TOPK[_name][4]["local_rows"] = 0
+
+
 def _topk(net, supp, threshold, k, options) -> Query:
     return lambda spark, sf: mine(cube_of(spark, sf, *net), supp, threshold, k, **options)
 
@@ -77,7 +83,7 @@ for _name, (_net, _supp, _thr, _k, _opts) in TOPK.items():
 
 _PARTS_SQL = oracles.topk(*PARTS, 50, 0.25, 20)
 for _name, _f in {
-    "topk_fixed": lambda c: mine(c, 50, 0.25, 20, dynamic=False), "topk_rising": lambda c: mine(c, 50, 0.25, 20), "definition_miner": lambda c: baselines.by_definition(c, 50, 0.25, 20),
+    "topk_fixed": lambda c: mine(c, 50, 0.25, 20, dynamic=False, local_rows=0), "topk_rising": lambda c: mine(c, 50, 0.25, 20, lift_keys=0, local_rows=0), "definition_miner": lambda c: baselines.by_definition(c, 50, 0.25, 20),
     "baseline_wide_iceberg": lambda c: baselines.wide_iceberg(c, 50, 0.25, 20), "baseline_split_iceberg": lambda c: baselines.split_iceberg(c, 50, 0.25, 20),
     "baseline_frequent_sets": lambda c: baselines.frequent_sets(c, 50, 0.25, 20), "subtree_miner": lambda c: baselines.subtree(c, 50, 0.25, 20),
 }.items():

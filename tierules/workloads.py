@@ -15,7 +15,8 @@ from pyspark.sql import functions as F
 
 from tierules import baselines, oracles
 from tierules.cuboid import Cuboid
-from tierules.plans.mine import Report, mine
+from tierules.plans.local import LOCAL_ROWS
+from tierules.plans.mine import LIFT_KEYS, Report, mine
 
 Setting = tuple[str, tuple[str, ...], tuple[str, ...], tuple[str, ...]]
 #: the widest four node attributes, eight dimensions
@@ -28,8 +29,8 @@ MIN_SUPP, THRESHOLD, K = 50, 0.25, 100
 
 Miner = Callable[[Cuboid, int, float, int | None, Report], DataFrame]
 ALGORITHMS: dict[str, Miner] = {
-    "rising": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, report=report),
-    "fixed": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, dynamic=False, report=report),
+    "rising": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, lift_keys=1_000 if cube.n_rows <= LOCAL_ROWS else LIFT_KEYS, local_rows=0, report=report),
+    "fixed": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, dynamic=False, local_rows=0, report=report),
     "wide": lambda cube, supp, threshold, k, report: baselines.wide_iceberg(cube, supp, threshold, k, report=report),
     "split": lambda cube, supp, threshold, k, report: baselines.split_iceberg(cube, supp, threshold, k, report=report),
 }
@@ -38,7 +39,7 @@ ABLATION: dict[str, Miner] = {
     "support": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, None, dynamic=False, generality=False, prune=False, report=report),
     "support, preference": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, None, dynamic=False, generality=False, report=report),
     "support, preference, generality": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, None, dynamic=False, report=report),
-    "support, preference, generality, k": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, lift_keys=0, report=report),
+    "support, preference, generality, k": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, lift_keys=0, local_rows=0, report=report),
 }
 
 
@@ -62,13 +63,13 @@ def points_sql(sweep: list[tuple]) -> str:
         parts = []
         for name in algorithms:
             options = {"generality": False} if name in ("support", "support, preference") else {}
-            most = k if name in ALGORITHMS or name.endswith(", k") else None
+            most = k if name not in ABLATION or name.endswith(", k") else None
             rules = oracles.topk(*setting, supp, threshold, most, **options)
             parts.append(
                 f"SELECT '{parameter}' AS parameter, CAST({value} AS DOUBLE) AS value, '{name}' AS algorithm, count(*) AS rules, max(score) AS best, min(score) AS least, CAST(sum(supp) AS BIGINT) AS supp FROM ({rules})"
             )
         # all algorithms of a point give the same rules; only the ablation differs
-        if set(algorithms) <= set(ALGORITHMS):
+        if not set(algorithms) & set(ABLATION):
             names = ", ".join(f"'{n}'" for n in algorithms)
             return f"SELECT * REPLACE (a.name AS algorithm) FROM ({parts[0]}) CROSS JOIN (SELECT unnest([{names}]) AS name) a"
         return " UNION ALL ".join(parts)
@@ -77,13 +78,14 @@ def points_sql(sweep: list[tuple]) -> str:
 
 
 RISING = {"rising": ALGORITHMS["rising"]}
+ONE_TASK: dict[str, Miner] = {"one task": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, report=report)}
 PRUNED = {n: ALGORITHMS[n] for n in ("rising", "fixed")}
 SWEEPS: dict[str, list[tuple]] = {
     "workload_support": [("min_supp", s, SMALL, ALGORITHMS, s, THRESHOLD, K) for s in (5, 50, 200)],
     "workload_threshold": [("threshold", t, SMALL, ALGORITHMS, MIN_SUPP, t, K) for t in (0.1, 0.25)],
     "workload_k": [(f"k at {t}", k, SMALL, RISING, MIN_SUPP, t, k) for t in (0.1, 0.25) for k in (1, 20, 100)],
     "workload_dims": [("node attributes", n, ("follow", ATTRIBUTES[:n], (), ATTRIBUTES[:n]), ALGORITHMS if n < 3 else PRUNED, MIN_SUPP, 0.2, K) for n in (2, 3)],
-    "workload_small": [(f"min_supp at {t}", s, PARTS, RISING, s, t, 20) for s in (20, 231) for t in (0.15, 0.25)],
+    "workload_small": [(f"min_supp at {t}", s, PARTS, ONE_TASK, s, t, 20) for s in (20, 231) for t in (0.15, 0.25)],
     "workload_ablation": [("constraints", 4, SMALL, ABLATION, MIN_SUPP, THRESHOLD, K)],
 }
 
@@ -119,7 +121,7 @@ FULL: dict[str, list[tuple]] = {
     "threshold": [("threshold", t, WIDE, ALGORITHMS, MIN_SUPP, t, K) for t in (0.0, 0.1, 0.25, 0.5, 0.75, 1.0)],
     "k": [(f"k at {t}", k, WIDE, RISING, MIN_SUPP, t, k) for t in (0.0, 0.1, 0.25, 0.5) for k in (1, 10, 100, 1000)],
     "dims": [("node attributes", n, ("follow", ATTRIBUTES[:n], (), ATTRIBUTES[:n]), ALGORITHMS if n < 5 else PRUNED, MIN_SUPP, THRESHOLD, K) for n in range(2, 7)],
-    "small": [(f"min_supp at {t}", s, PARTS, RISING, s, t, 20) for s in (20, 50, 231) for t in (0.15, 0.25, 0.5)],
+    "small": [(f"min_supp at {t}", s, PARTS, ONE_TASK, s, t, 20) for s in (20, 50, 231) for t in (0.15, 0.25, 0.5)],
     "ablation": [("constraints", 4, WIDE, ABLATION, MIN_SUPP, THRESHOLD, K)],
 }
 
