@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tierules.model import Network, NetworkSpec
 
-OPTIONS = {"csv": {"header": "true", "nullValue": "\\N", "emptyValue": ""}}
+OPTIONS = {"csv": {"header": "true", "nullValue": "\\N", "ignoreLeadingWhiteSpace": "false", "ignoreTrailingWhiteSpace": "false"}}
 
 
 def write_network(net: Network, path: str, fmt: str = "parquet") -> None:
