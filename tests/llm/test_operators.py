@@ -555,6 +555,26 @@ def test_empty_tables_and_clashing_columns(spark):
         assert made.collect() == []
 
 
+def test_very_long_texts_are_read_whole(spark):
+    rng = random.Random(30)
+    words = invented(rng, 60_000)
+    run = "k" * 1_200_000
+    item = invented(rng, 20)
+    texts = [words, words + " " + item, run, "", None, run + " " + item, "short"]
+    df = frame(spark, texts, extra=False)
+    found = {r["doc_id"]: r for r in neardup.find(df).collect()}
+    assert (found[0]["component_id"], found[1]["component_id"], found[2]["component_id"], found[5]["component_id"]) == (0, 0, 2, 5)
+    assert found[1]["n_shingles"] == len(brute_components([texts[1]])[0][0])
+    hits = {r["doc_id"]: r["n_hit"] for r in decontam.decide(decontam.find_hits(df, spark.createDataFrame([("a", item)], "item_id string, text string"))).collect()}
+    assert hits == {0: 0, 1: 20, 2: 0, 3: 0, 4: 0, 5: 20, 6: 0}
+    media_rows = {r["doc_id"]: r["payload_bytes"] for r in media.read_media(media.store_text(df)).collect()}
+    assert all(media_rows[i] >= len((t or "").encode()) for i, t in enumerate(texts))
+    model = toxicity.train([invented(rng, 30) + " vilescum" * (k % 2) for k in range(60)], [k % 2 for k in range(60)])
+    scored = {r["doc_id"]: r["score"] for r in toxicity.score(spark.createDataFrame([(0, words), (1, words + " vilescum vilescum"), (2, run)], "doc_id long, text string"), model).collect()}
+    # what stands at the end counts
+    assert scored[1] > scored[0] and 0 <= scored[2] <= 1
+
+
 def test_tree_match_beats_every_order_keeping_match():
     rng = random.Random(3)
 
