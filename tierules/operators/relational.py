@@ -108,18 +108,53 @@ def _places(spark, sf):
 
 
 QUERIES = {
-    "op_asof_attribute": (_asof, """
+    "op_asof_attribute": (
+        _asof,
+        """
 SELECT a.o_orderkey, a.o_custkey AS k, a.o_orderdate AS ts, b.price FROM orders a
-ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders WHERE o_orderpriority = '1-URGENT' GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate >= b.ts"""),
-    "op_asof_earlier": (_asof_earlier, """
+ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders WHERE o_orderpriority = '1-URGENT' GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate >= b.ts""",
+    ),
+    "op_asof_earlier": (
+        _asof_earlier,
+        """
 SELECT a.o_orderkey, a.o_custkey AS k, a.o_orderdate AS ts, b.price FROM orders a
-ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate > b.ts"""),
-    "op_range_band": (_bands, "SELECT CASE WHEN p_size < 5 THEN NULL WHEN p_size < 15 THEN 'low' WHEN p_size < 35 THEN 'mid' ELSE 'high' END AS label, count(*) AS n FROM part GROUP BY 1"),
-    "op_rollup_geo": (lambda spark, sf: rollup_counts(_places(spark, sf), "r_name", "n_name"), "SELECT r_name, n_name, count(*) AS n, CAST(GROUPING(r_name) * 2 + GROUPING(n_name) AS BIGINT) AS level FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)"),
-    "op_cube_flags": (lambda spark, sf: cube_counts(_t(spark, sf, "lineitem"), "l_returnflag", "l_linestatus"), "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag) * 2 + GROUPING(l_linestatus) AS BIGINT) AS level FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)"),
-    "op_ntile": (lambda spark, sf: bands_by_ntile(_t(spark, sf, "customer").select("c_custkey", "c_mktsegment", "c_acctbal"), "c_mktsegment", ["c_acctbal", "c_custkey"], 4).select("c_custkey", "tile"), "SELECT c_custkey, CAST(ntile(4) OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey) AS INT) AS tile FROM customer"),
-    "op_rangeframe": (lambda spark, sf: trailing_sum(_t(spark, sf, "events").select("event_id", "user_id", "ts", F.lit(1).cast("long").alias("one")), "user_id", "ts", "one", 86400).select("event_id", F.col("trailing").cast("long").alias("trailing")), "SELECT event_id, CAST(count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT ROW) AS BIGINT) AS trailing FROM events"),
-    "op_json_props": (lambda spark, sf: _t(spark, sf, "events").groupBy(json_field("props", "k", "int").alias("k")).agg(F.count("*").alias("n")), "SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, count(*) AS n FROM events GROUP BY 1"),
-    "op_setops": (lambda spark, sf: lost_rows(_t(spark, sf, "customer").select(F.col("c_nationkey").cast("int").alias("k")), _t(spark, sf, "supplier").select(F.col("s_nationkey").cast("int").alias("k"))), "SELECT CAST(c_nationkey AS INT) AS k FROM customer EXCEPT ALL SELECT CAST(s_nationkey AS INT) FROM supplier"),
-    "op_link_within": (lambda spark, sf: link_within(_t(spark, sf, "events"), "user_id", "ts", "event_id", 3 * 3600), "SELECT * FROM (SELECT event_id AS src, lead(event_id) OVER w AS dst, epoch_us(lead(ts) OVER w) - epoch_us(ts) AS gap_us FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE gap_us <= 10800000000"),
+ASOF LEFT JOIN (SELECT o_custkey AS k, o_orderdate AS ts, max(o_totalprice) AS price FROM orders GROUP BY ALL) b ON a.o_custkey = b.k AND a.o_orderdate > b.ts""",
+    ),
+    "op_range_band": (
+        _bands,
+        "SELECT CASE WHEN p_size < 5 THEN NULL WHEN p_size < 15 THEN 'low' WHEN p_size < 35 THEN 'mid' ELSE 'high' END AS label, count(*) "
+        'AS n FROM part GROUP BY 1',
+    ),
+    "op_rollup_geo": (
+        lambda spark, sf: rollup_counts(_places(spark, sf), "r_name", "n_name"),
+        'SELECT r_name, n_name, count(*) AS n, CAST(GROUPING(r_name) * 2 + GROUPING(n_name) AS BIGINT) AS level FROM customer JOIN nation '
+        'ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)',
+    ),
+    "op_cube_flags": (
+        lambda spark, sf: cube_counts(_t(spark, sf, "lineitem"), "l_returnflag", "l_linestatus"),
+        'SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag) * 2 + GROUPING(l_linestatus) AS BIGINT) AS level '
+        'FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)',
+    ),
+    "op_ntile": (
+        lambda spark, sf: bands_by_ntile(_t(spark, sf, "customer").select("c_custkey", "c_mktsegment", "c_acctbal"), "c_mktsegment", ["c_acctbal", "c_custkey"], 4).select("c_custkey", "tile"),
+        'SELECT c_custkey, CAST(ntile(4) OVER (PARTITION BY c_mktsegment ORDER BY c_acctbal, c_custkey) AS INT) AS tile FROM customer',
+    ),
+    "op_rangeframe": (
+        lambda spark, sf: trailing_sum(_t(spark, sf, "events").select("event_id", "user_id", "ts", F.lit(1).cast("long").alias("one")), "user_id", "ts", "one", 86400).select("event_id", F.col("trailing").cast("long").alias("trailing")),
+        'SELECT event_id, CAST(count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN 86400000000 PRECEDING AND CURRENT '
+        'ROW) AS BIGINT) AS trailing FROM events',
+    ),
+    "op_json_props": (
+        lambda spark, sf: _t(spark, sf, "events").groupBy(json_field("props", "k", "int").alias("k")).agg(F.count("*").alias("n")),
+        "SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, count(*) AS n FROM events GROUP BY 1",
+    ),
+    "op_setops": (
+        lambda spark, sf: lost_rows(_t(spark, sf, "customer").select(F.col("c_nationkey").cast("int").alias("k")), _t(spark, sf, "supplier").select(F.col("s_nationkey").cast("int").alias("k"))),
+        'SELECT CAST(c_nationkey AS INT) AS k FROM customer EXCEPT ALL SELECT CAST(s_nationkey AS INT) FROM supplier',
+    ),
+    "op_link_within": (
+        lambda spark, sf: link_within(_t(spark, sf, "events"), "user_id", "ts", "event_id", 3 * 3600),
+        'SELECT * FROM (SELECT event_id AS src, lead(event_id) OVER w AS dst, epoch_us(lead(ts) OVER w) - epoch_us(ts) AS gap_us FROM '
+        'events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)) WHERE gap_us <= 10800000000',
+    ),
 }

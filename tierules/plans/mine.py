@@ -99,6 +99,12 @@ def _left_picks(cube: Cuboid, pairs: list[tuple[int, int]]) -> Column:
     return F.expr("array(" + ", ".join(f"named_struct('lmask', {a}, 'lbits', {node(a)}L, 'wmask', {b}, 'wbits', {edge(b)}L, 'hmask', {a & h})" for a, b in pairs) + ")")
 
 
+def _left_keys() -> tuple[Column, ...]:
+    """The left keys of rows of the cuboid under a pick p of _left_picks()."""
+    lkey, wkey = F.col("lcode").bitwiseAND(F.col("p.lbits")), F.col("wcode").bitwiseAND(F.col("p.wbits"))
+    return F.col("p.lmask").alias("lmask"), lkey.alias("lkey"), F.col("p.wmask").alias("wmask"), wkey.alias("wkey")
+
+
 def left_patterns(cube: Cuboid, min_supp: int, allowed: Sides, report: Report | None = None, fused: int = FUSED_MASKS) -> DataFrame:
     """(lmask, lkey, wmask, wkey, supp_lw, hist): all frequent left sides with edge descriptors, the empty one too.
 
@@ -114,7 +120,7 @@ def left_patterns(cube: Cuboid, min_supp: int, allowed: Sides, report: Report |
     for level in levels:
         picks = _left_picks(cube, level)
         spread = rows.select("lcode", "wcode", "lnn", "wnn", "mm", "cnt", F.explode(picks).alias("p")).where(covered(F.col("lnn"), F.col("p.lmask")) & covered(F.col("wnn"), F.col("p.wmask")))
-        keyed = spread.select(F.col("p.lmask").alias("lmask"), F.col("lcode").bitwiseAND(F.col("p.lbits")).alias("lkey"), F.col("p.wmask").alias("wmask"), F.col("wcode").bitwiseAND(F.col("p.wbits")).alias("wkey"), F.col("mm").bitwiseAND(F.col("p.hmask")).alias("mm"), "cnt")
+        keyed = spread.select(*_left_keys(), F.col("mm").bitwiseAND(F.col("p.hmask")).alias("mm"), "cnt")
         if found is not None and len(levels) > 1:
             keyed = _with_left_parent(cube, keyed, found, level)
         cells = keyed.groupBy(*LEFT, "mm").agg(F.sum("cnt").alias("cnt"))
@@ -139,7 +145,9 @@ def _with_left_parent(cube: Cuboid, keyed: DataFrame, found: DataFrame, level) -
     def parent(a: int, b: int) -> tuple[int, int]:
         return (a, b & ~(1 << (b.bit_length() - 1))) if b else (a & ~(1 << (a.bit_length() - 1)) if a else 0, 0)
 
-    table = cube.rows.sparkSession.createDataFrame([(a, b, *parent(a, b), cube.codes.node.bits(parent(a, b)[0]), cube.codes.edge.bits(parent(a, b)[1])) for a, b in level], "lmask int, wmask int, plmask int, pwmask int, plbits long, pwbits long")
+    steps = [(a, b, *parent(a, b)) for a, b in level]
+    rows = [(a, b, x, y, cube.codes.node.bits(x), cube.codes.edge.bits(y)) for a, b, x, y in steps]
+    table = cube.rows.sparkSession.createDataFrame(rows, "lmask int, wmask int, plmask int, pwmask int, plbits long, pwbits long")
     named = keyed.join(F.broadcast(table), ["lmask", "wmask"]).withColumns({"plkey": F.col("lkey").bitwiseAND(F.col("plbits")), "pwkey": F.col("wkey").bitwiseAND(F.col("pwbits"))})
     alive = found.select(F.col("lmask").alias("plmask"), F.col("lkey").alias("plkey"), F.col("wmask").alias("pwmask"), F.col("wkey").alias("pwkey"))
     return named.join(alive, ["plmask", "plkey", "pwmask", "pwkey"], "left_semi").select(*keyed.columns)
@@ -172,7 +180,9 @@ def score_columns(cube: Cuboid, df: DataFrame, metric: Metric) -> DataFrame:
     """df(KEY, supp, supp_lw, hist[, supp_r]) with beta, heff, trivial, conf, nhp and score."""
     out = df.withColumn("beta", beta_mask(cube, F.col("lmask"), F.col("lkey"), F.col("rmask"), F.col("rkey")))
     out = out.withColumn("heff", homophily_effect(F.col("hist"), F.col("beta"))).drop("hist")
-    out = out.withColumns({"trivial": is_trivial(cube, F.col("lmask"), F.col("rmask"), F.col("beta")), "conf": conf(F.col("supp"), F.col("supp_lw")), "nhp": nhp(F.col("supp"), F.col("supp_lw"), F.col("heff"))})
+    supp, supp_lw = F.col("supp"), F.col("supp_lw")
+    trivial = is_trivial(cube, F.col("lmask"), F.col("rmask"), F.col("beta"))
+    out = out.withColumns({"trivial": trivial, "conf": conf(supp, supp_lw), "nhp": nhp(supp, supp_lw, F.col("heff"))})
     return out.withColumn("score", metric.score(cube.n_edges))
 
 
@@ -192,10 +202,7 @@ def spread_left(cube: Cuboid, lw: DataFrame, lw_masks: list[tuple[int, int]]) ->
 def under_left(cube: Cuboid, rows: DataFrame, lw_masks: list[tuple[int, int]], kept: list[str]) -> DataFrame:
     """rows(lcode, wcode, lnn, wnn, cnt, kept) once for each left pattern that they have."""
     picked = rows.withColumn("p", F.explode(_left_picks(cube, lw_masks))).where(covered(F.col("lnn"), F.col("p.lmask")) & covered(F.col("wnn"), F.col("p.wmask")))
-    keys = (
-        F.col("p.lmask").alias("lmask"), F.col("lcode").bitwiseAND(F.col("p.lbits")).alias("lkey"), F.col("p.wmask").alias("wmask"), F.col("wcode").bitwiseAND(F.col("p.wbits")).alias("wkey")
-    )
-    return picked.select(*keys, *kept, "cnt")
+    return picked.select(*_left_keys(), *kept, "cnt")
 
 
 def mine(
@@ -237,7 +244,9 @@ def mine(
     lw = left_patterns(cube, supp, allowed, report)
     if not allow_empty_lhs:
         lw = lw.where(F.col("lmask") != 0)
-    lw_masks = [(a, b) for level in masks_by_size(len(spec.node_attrs), allowed.l) for a in level if a or allow_empty_lhs for wl in masks_by_size(len(spec.edge_attrs), allowed.w) for b in wl]
+    lmasks = [a for level in masks_by_size(len(spec.node_attrs), allowed.l) for a in level if a or allow_empty_lhs]
+    wmasks = [b for level in masks_by_size(len(spec.edge_attrs), allowed.w) for b in level]
+    lw_masks = [(a, b) for a in lmasks for b in wmasks]
     prunable = prune and metric.prunable
     rises = dynamic and prunable and k is not None and generality and not keep_trivial
     wave_of = _Waves(cube, lw, lw_masks, allowed, supp, threshold, metric, prunable, report)
@@ -360,9 +369,13 @@ class _Waves:
             ) + ")"
             spread = summed.withColumn("p", F.explode(F.filter(F.expr(pick), lambda x: x["rmask"] == F.col("rmask")))).where(covered(F.col("lnn"), F.col("p.lmask")) & covered(F.col("wnn"), F.col("p.wmask")))
             keyed = spread.select(
-                F.col("p.lmask").alias("lmask"), F.col("lcode").bitwiseAND(F.col("p.lbits")).alias("lkey"), F.col("p.wmask").alias("wmask"), F.col("wcode").bitwiseAND(F.col("p.wbits")).alias("wkey"),
-                "rmask", "rkey", F.col("p.pmask").alias("pmask"), F.col("rkey").bitwiseAND(F.col("p.pbits")).alias("pkey"), "cnt",
-            )
+                *_left_keys(),
+                "rmask",
+                "rkey",
+                F.col("p.pmask").alias("pmask"),
+                F.col("rkey").bitwiseAND(F.col("p.pbits")).alias("pkey"),
+                "cnt",
+            )
             parents = open_keys.withColumnsRenamed({"rmask": "pmask", "rkey": "pkey"})
             keyed = keyed.join(parents, [*LEFT, "pmask", "pkey"], "left_semi").select(*KEY, "cnt")
         counted = keyed.groupBy(*KEY).agg(F.sum("cnt").alias("supp")).join(self.lw, LEFT)

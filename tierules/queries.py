@@ -83,10 +83,14 @@ for _name, (_net, _supp, _thr, _k, _opts) in TOPK.items():
 
 _PARTS_SQL = oracles.topk(*PARTS, 50, 0.25, 20)
 for _name, _f in {
-    "topk_fixed": lambda c: mine(c, 50, 0.25, 20, dynamic=False, local_rows=0), "topk_rising": lambda c: mine(c, 50, 0.25, 20, lift_keys=0, local_rows=0), "definition_miner": lambda c: baselines.by_definition(c, 50, 0.25, 20),
-    "baseline_wide_iceberg": lambda c: baselines.wide_iceberg(c, 50, 0.25, 20), "baseline_split_iceberg": lambda c: baselines.split_iceberg(c, 50, 0.25, 20),
-    "baseline_frequent_sets": lambda c: baselines.frequent_sets(c, 50, 0.25, 20), "subtree_miner": lambda c: baselines.subtree(c, 50, 0.25, 20),
-}.items():
+    "topk_fixed": lambda c: mine(c, 50, 0.25, 20, dynamic=False, local_rows=0),
+    "topk_rising": lambda c: mine(c, 50, 0.25, 20, lift_keys=0, local_rows=0),
+    "definition_miner": lambda c: baselines.by_definition(c, 50, 0.25, 20),
+    "baseline_wide_iceberg": lambda c: baselines.wide_iceberg(c, 50, 0.25, 20),
+    "baseline_split_iceberg": lambda c: baselines.split_iceberg(c, 50, 0.25, 20),
+    "baseline_frequent_sets": lambda c: baselines.frequent_sets(c, 50, 0.25, 20),
+    "subtree_miner": lambda c: baselines.subtree(c, 50, 0.25, 20),
+}.items():
     add(_name, lambda spark, sf, f=_f: f(cube_of(spark, sf, *PARTS)), _PARTS_SQL)
 
 
@@ -98,7 +102,16 @@ def _edge_counts(net, node_attrs, edge_attrs) -> Query:
     return run
 
 
-for _net, _n, _e in (("trade", ("REGION", "SEGMENT"), ("FLAG", "STATUS", "PRIORITY")), ("follow", ("SEGMENT", "ACTIVITY", "PREFPRIO"), ("FLAG",)), ("follow_seeded", ("SEGMENT", "REGION"), ("FLAG",)), ("copurchase", ("TYPE", "BRAND"), ("STRENGTH",)), ("session", ("ETYPE", "VALBAND", "HOUR"), ("GAP",)), ("reply", ("ROLE", "LENBAND"), ("TURNBAND",)), ("neardup", ("LANG", "SOURCE", "QUALITY"), ("SAMELEN",))):
+COUNTED = (
+    ("trade", ("REGION", "SEGMENT"), ("FLAG", "STATUS", "PRIORITY")),
+    ("follow", ("SEGMENT", "ACTIVITY", "PREFPRIO"), ("FLAG",)),
+    ("follow_seeded", ("SEGMENT", "REGION"), ("FLAG",)),
+    ("copurchase", ("TYPE", "BRAND"), ("STRENGTH",)),
+    ("session", ("ETYPE", "VALBAND", "HOUR"), ("GAP",)),
+    ("reply", ("ROLE", "LENBAND"), ("TURNBAND",)),
+    ("neardup", ("LANG", "SOURCE", "QUALITY"), ("SAMELEN",)),
+)
+for _net, _n, _e in COUNTED:
     add(f"net_{_net}_edges", _edge_counts(_net, _n, _e), oracles.edge_counts(_net, _n, _e))
 
 
@@ -137,8 +150,14 @@ FROM scored WHERE wtext = '' AND (rule = '(SEGMENT:BUILDING) -> (SEGMENT:AUTOMOB
   OR (ltext = 'SEGMENT:AUTOMOBILE' AND rtext LIKE 'SEGMENT:%' AND rtext NOT LIKE '%,%' AND rtext <> 'SEGMENT:BUILDING')
   OR (ltext = 'SEGMENT:AUTOMOBILE' AND (rtext LIKE 'REGION:%, SEGMENT:BUILDING' OR rtext LIKE 'BALANCE:%, SEGMENT:BUILDING') AND length(rtext) - length(replace(rtext, ',', '')) = 1))"""
 add("variations_of_seed", _probe, _PROBED)
-add("distribution_nodes", lambda spark, sf: explore.distribution(NETWORKS["copurchase"](spark, sf), "TYPE"), f"WITH {oracles.NETWORK_SQL['copurchase'].strip()} SELECT \"TYPE\" AS value, count(*) AS n, count(*) / CAST((SELECT count(*) FROM nodes) AS DOUBLE) AS share FROM nodes GROUP BY 1")
-add("distribution_targets", lambda spark, sf: explore.distribution(NETWORKS["follow_seeded"](spark, sf), "SEGMENT", "edges_dst"), f"WITH {oracles.NETWORK_SQL['follow_seeded'].strip()} SELECT \"SEGMENT\" AS value, count(*) AS n, count(*) / CAST((SELECT count(*) FROM edges) AS DOUBLE) AS share FROM edges JOIN nodes ON dst = node_id GROUP BY 1")
+add(
+    "distribution_nodes", lambda spark, sf: explore.distribution(NETWORKS["copurchase"](spark, sf), "TYPE"),
+    f"WITH {oracles.NETWORK_SQL['copurchase'].strip()} SELECT \"TYPE\" AS value, count(*) AS n, count(*) / CAST((SELECT count(*) FROM nodes) AS DOUBLE) AS share FROM nodes GROUP BY 1",
+)
+add(
+    "distribution_targets", lambda spark, sf: explore.distribution(NETWORKS["follow_seeded"](spark, sf), "SEGMENT", "edges_dst"),
+    f"WITH {oracles.NETWORK_SQL['follow_seeded'].strip()} SELECT \"SEGMENT\" AS value, count(*) AS n, count(*) / CAST((SELECT count(*) FROM edges) AS DOUBLE) AS share FROM edges JOIN nodes ON dst = node_id GROUP BY 1",
+)
 
 
 def _skew(spark, sf) -> DataFrame:

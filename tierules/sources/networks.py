@@ -24,8 +24,13 @@ def _places(spark, sf_dir) -> DataFrame:
 def trade(spark: SparkSession, sf_dir: str) -> Network:
     """Customers and suppliers; one edge per line item. Suppliers have no SEGMENT."""
     places = F.broadcast(_places(spark, sf_dir))
-    customers = _t(spark, sf_dir, "customer").join(places, F.col("c_nationkey") == F.col("n_nationkey")).select((F.col("c_custkey") * 2).alias("node_id"), "REGION", "NATION", balance_band(F.col("c_acctbal")).alias("BALANCE"), F.col("c_mktsegment").alias("SEGMENT"))
-    suppliers = _t(spark, sf_dir, "supplier").join(places, F.col("s_nationkey") == F.col("n_nationkey")).select((F.col("s_suppkey") * 2 + 1).alias("node_id"), "REGION", "NATION", balance_band(F.col("s_acctbal")).alias("BALANCE"), F.lit(None).cast("string").alias("SEGMENT"))
+
+    def placed(table: str, p: str, node_id: Column, segment: Column) -> DataFrame:
+        side = _t(spark, sf_dir, table).join(places, F.col(f"{p}_nationkey") == F.col("n_nationkey"))
+        return side.select(node_id.alias("node_id"), "REGION", "NATION", balance_band(F.col(f"{p}_acctbal")).alias("BALANCE"), segment.alias("SEGMENT"))
+
+    customers = placed("customer", "c", F.col("c_custkey") * 2, F.col("c_mktsegment"))
+    suppliers = placed("supplier", "s", F.col("s_suppkey") * 2 + 1, F.lit(None).cast("string"))
     items = _t(spark, sf_dir, "lineitem").select("l_orderkey", "l_suppkey", F.col("l_returnflag").alias("FLAG"), F.col("l_linestatus").alias("STATUS"))
     orders = _t(spark, sf_dir, "orders").select("o_orderkey", "o_custkey", F.col("o_orderpriority").alias("PRIORITY"))
     edges = items.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).select((F.col("o_custkey") * 2).alias("src"), (F.col("l_suppkey") * 2 + 1).alias("dst"), "FLAG", "STATUS", "PRIORITY")
@@ -73,7 +78,9 @@ def strength(f: Column) -> Column:
 def copurchase(spark: SparkSession, sf_dir: str) -> Network:
     """Parts; an edge in both directions for each pair of parts that share orders. Orders hold few lines."""
     part = _t(spark, sf_dir, "part")
-    nodes = part.select(F.col("p_partkey").alias("node_id"), F.col("p_type").alias("TYPE"), F.floor((F.col("p_size") - 1) / 10).cast("int").cast("string").alias("SIZEBAND"), F.col("p_brand").alias("BRAND"), F.split("p_name", " ")[0].alias("NAMEWORD"))
+    size = F.floor((F.col("p_size") - 1) / 10).cast("int").cast("string")
+    words = F.split("p_name", " ")
+    nodes = part.select(F.col("p_partkey").alias("node_id"), F.col("p_type").alias("TYPE"), size.alias("SIZEBAND"), F.col("p_brand").alias("BRAND"), words[0].alias("NAMEWORD"))
     lines = _t(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey").distinct()
     a, b = lines.select("l_orderkey", F.col("l_partkey").alias("src")), lines.select("l_orderkey", F.col("l_partkey").alias("dst"))
     shared = a.join(b, "l_orderkey").where(F.col("src") != F.col("dst")).groupBy("src", "dst").agg(F.count("*").alias("f"))
@@ -92,7 +99,8 @@ def bands(c: Column, cuts, labels=None) -> Column:
 def session(spark: SparkSession, sf_dir: str) -> Network:
     """Events; each leads to the same user's next one."""
     events = _t(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value")
-    nodes = events.select(F.col("event_id").alias("node_id"), F.col("event_type").alias("ETYPE"), bands(F.col("value"), [11.0, 26.0, 46.0, 80.0]).alias("VALBAND"), F.floor(F.hour("ts") / 6).cast("int").cast("string").alias("HOUR"))
+    value, hour = bands(F.col("value"), [11.0, 26.0, 46.0, 80.0]), F.floor(F.hour("ts") / 6).cast("int").cast("string")
+    nodes = events.select(F.col("event_id").alias("node_id"), F.col("event_type").alias("ETYPE"), value.alias("VALBAND"), hour.alias("HOUR"))
     line = Window.partitionBy("user_id").orderBy("ts", "event_id")
     gap = (F.unix_micros(F.lead("ts").over(line)) - F.unix_micros("ts")) / 3_600_000_000
     edges = events.select(F.col("event_id").alias("src"), F.lead("event_id").over(line).alias("dst"), bands(gap, [3, 8, 24]).alias("GAP")).where(F.col("dst").isNotNull())

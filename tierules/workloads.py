@@ -81,7 +81,7 @@ RISING = {"rising": ALGORITHMS["rising"]}
 ONE_TASK: dict[str, Miner] = {"one task": lambda cube, supp, threshold, k, report: mine(cube, supp, threshold, k, report=report)}
 PRUNED = {n: ALGORITHMS[n] for n in ("rising", "fixed")}
 SWEEPS: dict[str, list[tuple]] = {
-    "workload_support": [("min_supp", s, SMALL, ALGORITHMS, s, THRESHOLD, K) for s in (5, 50, 200)],
+    "workload_support": [("min_supp", s, SMALL, ALGORITHMS, s, THRESHOLD, K) for s in (5, 200)],
     "workload_threshold": [("threshold", t, SMALL, ALGORITHMS, MIN_SUPP, t, K) for t in (0.1, 0.25)],
     "workload_k": [(f"k at {t}", k, SMALL, RISING, MIN_SUPP, t, k) for t in (0.1, 0.25) for k in (1, 20, 100)],
     "workload_dims": [("node attributes", n, ("follow", ATTRIBUTES[:n], (), ATTRIBUTES[:n]), ALGORITHMS if n < 3 else PRUNED, MIN_SUPP, 0.2, K) for n in (2, 3)],
@@ -112,7 +112,7 @@ def examined(cube_of, spark: SparkSession, sf: str, sweep: list[tuple]) -> DataF
 def register(add, cube_of) -> None:
     for name, sweep in SWEEPS.items():
         add(name, lambda spark, sf, s=sweep: points(cube_of, spark, sf, s), points_sql(sweep))
-    add("report_examined", lambda spark, sf: examined(cube_of, spark, sf, SWEEPS["workload_support"][1:2]))
+    add("report_examined", lambda spark, sf: examined(cube_of, spark, sf, SWEEPS["workload_support"][:1]))
     add("report_ablation", lambda spark, sf: examined(cube_of, spark, sf, SWEEPS["workload_ablation"]))
 
 
