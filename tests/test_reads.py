@@ -9,7 +9,7 @@ from tierules import queries
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem".split()
-ANEW = "base_cuboid baseline_conf_then_filter metric_conviction metric_laplace metric_leverage side_restriction".split()
+ANEW = "base_cuboid baseline_conf_then_filter metric_conviction metric_laplace metric_leverage side_restriction topk_unlimited".split()
 
 
 def answers(spark, sf, name):
