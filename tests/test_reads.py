@@ -5,11 +5,12 @@ import shutil
 import duckdb
 import pytest
 
-from tierules import queries
+from tierules import explore, queries
+from tierules.model import Network, NetworkSpec
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem".split()
-ANEW = "base_cuboid baseline_conf_then_filter metric_conviction metric_laplace metric_leverage side_restriction topk_unlimited".split()
+ANEW = "base_cuboid baseline_conf_then_filter metric_conviction metric_laplace metric_leverage side_restriction topk_unlimited lattice_walk".split()
 
 
 def answers(spark, sf, name):
@@ -39,3 +40,16 @@ def test_changed_tables_are_counted_anew(spark, tmp_path, name):
     duckdb.sql(f"COPY ({more}) TO '{sf}/lineitem.parquet' (FORMAT parquet)")
     after, want = answers(spark, sf, name)
     assert after == want and after != before
+
+
+def test_walk_counts_what_edges_have(spark):
+    nodes = spark.createDataFrame([(1, "a", "x"), (2, "b", "x"), (3, None, "x"), (4, "c", None)], "node_id long, A string, B string")
+    edges = spark.createDataFrame([(1, 2, "w"), (1, 2, "w"), (1, 3, "v"), (3, 4, None), (2, 9, "w")], "src long, dst long, W string")
+    spec = NetworkSpec(("A", "B"), ("W",), frozenset({"A", "B"}))
+    got = {r["path"]: (r["visit"], r["patterns"], r["edges"]) for r in explore.walked(Network(nodes, edges, spec)).collect()}
+    # B has fewer values, so it is added last; the edge to an unknown node is none
+    assert len(got) == 31 and [got[p] for p in ("r:B", "r:A", "r:A r:B", "w:W")] == [(1, 1, 3), (2, 2, 3), (3, 1, 2), (4, 2, 3)]
+    assert got["l:A l:B w:W r:A r:B"] == (31, 1, 2)
+    # all ends unknown: every set is still visited
+    none = explore.walked(Network(nodes, edges.where("dst = 9"), spec)).collect()
+    assert sorted(r["visit"] for r in none) == list(range(1, 32)) and {(r["patterns"], r["edges"]) for r in none} == {(0, 0)}
