@@ -53,3 +53,15 @@ def test_walk_counts_what_edges_have(spark):
     # all ends unknown: every set is still visited
     none = explore.walked(Network(nodes, edges.where("dst = 9"), spec)).collect()
     assert sorted(r["visit"] for r in none) == list(range(1, 32)) and {(r["patterns"], r["edges"]) for r in none} == {(0, 0)}
+
+
+def test_sub_masks_of_the_lines_of_orders(spark, tmp_path):
+    lines = "VALUES (1, 'A', 'F'), (1, 'N', 'F'), (2, 'R', NULL), (3, 'A', 'F'), (3, 'N', 'F'), (9, 'R', 'O')"
+    for t in TABLES:
+        shutil.copy(f"{SF}/{t}.parquet", tmp_path)
+    for t, rows in (("orders", "SELECT unnest([1, 2, 3, 4]) AS o_orderkey"), ("lineitem", f"SELECT * FROM ({lines}) t(l_orderkey, l_returnflag, l_linestatus)")):
+        (tmp_path / f"{t}.parquet").unlink()
+        duckdb.sql(f"COPY ({rows}) TO '{tmp_path}/{t}.parquet' (FORMAT parquet)")
+    got, want = answers(spark, str(tmp_path), "op_udtf_submasks")
+    # orders 1 and 3 have A, N and F, order 2 has R, order 4 has no line; columns are mask, n, size, sub
+    assert got == want == sorted([("11", "2", str(x.bit_count()), str(x)) for x in (0, 1, 2, 3, 8, 9, 10, 11)] + [("4", "1", "1", "4"), ("4", "1", "0", "0"), ("0", "1", "0", "0")])
